@@ -36,7 +36,7 @@ REMEMBERED = 400_000
 #: Words above this many bytes are merged through a heap.
 LONG = 80
 #: The code points with Unicode's property White_Space, as a class body.
-BLANK = "\t-\r \x85\xa0  -     　"
+BLANK = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 #: No word of _tokenizer_assets.PATTERN crosses these bounds, so such chunks can be encoded apart.
 CHUNK = re.compile(f" ?[^{BLANK}]+|[{BLANK}]+(?![^{BLANK}])|[{BLANK}]+")
 
