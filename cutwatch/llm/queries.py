@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cutwatch.llm import byte_bpe, near_dedup, packing, quality_rules
+from cutwatch.llm import byte_bpe, line_dedup, near_dedup, packing, quality_rules, url_filters
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,10 +23,21 @@ def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), width=2)
 
 
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return line_dedup.dedup_lines(docs, removed="n_removed")
+
+
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(_table(spark, sf_dir, "documents"))
 
 
+def op9_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = _table(spark, sf_dir, "pages").select("page_id", "url")
+    labels = _table(spark, sf_dir, "labels").select(F.col("doc_id").alias("page_id"), ((F.col("toxic") == 1) | (F.col("quality") == 0)).alias("bad"))
+    return url_filters.judge(pages, url_filters.mine(pages.join(labels, "page_id"))).select("page_id", "host", "path", "rule", "verdict")
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), with_ids=False)
 
@@ -34,8 +45,31 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality_rules": op2_quality_rules,
     "op3_near_dedup": op3_near_dedup,
+    "op6_line_dedup": op6_line_dedup,
     "op7_byte_bpe": op7_byte_bpe,
+    "op9_url_filters": op9_url_filters,
     "op10_packing": op10_packing,
 }
 
-ORACLES: dict[str, str] = {}
+_BLANK = r"[ \t\n\x0b\f\r]"
+
+ORACLES: dict[str, str] = {
+    "op6_line_dedup": rf"""
+with lines as (
+  select doc_id, i, ls[i] as line, regexp_replace(ls[i], '^{_BLANK}+|{_BLANK}+$', '', 'g') as bare
+  from (select doc_id, string_split(text, chr(10)) as ls, unnest(range(1, len(string_split(text, chr(10))) + 1)) as i from documents where text is not null)
+), held as (
+  select doc_id, i, lead(i, 2) over d as upto, bare as a, lead(bare) over d as b, lead(bare, 2) over d as c
+  from lines where bare <> '' window d as (partition by doc_id order by i)
+), numbered as (
+  select doc_id, i, upto, row_number() over (partition by a, b, c order by doc_id, i) as nth from held where upto is not null
+), gone as (
+  select distinct l.doc_id, l.i from lines l join numbered n on l.doc_id = n.doc_id and l.i between n.i and n.upto where n.nth > 1
+), left_over as (
+  select l.doc_id, string_agg(l.line, chr(10) order by l.i) filter (where g.i is null) as text, count(g.i) as n
+  from lines l left join gone g on l.doc_id = g.doc_id and l.i = g.i group by l.doc_id
+)
+select d.doc_id, case when d.text is null then null else coalesce(r.text, '') end as text, coalesce(r.n, 0) as n_removed
+from documents d left join left_over r on d.doc_id = r.doc_id
+""",
+}
