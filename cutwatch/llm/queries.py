@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cutwatch.llm import byte_bpe, line_dedup, near_dedup, packing, quality_rules, url_filters
+from cutwatch.llm import byte_bpe, line_dedup, near_dedup, packing, quality_rules, token_counts, url_filters, vector_search
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,6 +23,16 @@ def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), width=2)
 
 
+def op4_vector_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = _table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    asked = vectors.filter(F.col("vec_id") % 50 == 0).select(F.col("vec_id").alias("_id"))
+    return vector_search.Index(vectors).search(asked, 5)
+
+
+def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.token_counts(_table(spark, sf_dir, "documents"))
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
     return line_dedup.dedup_lines(docs, removed="n_removed")
@@ -45,6 +55,8 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_quality_rules": op2_quality_rules,
     "op3_near_dedup": op3_near_dedup,
+    "op4_vector_search": op4_vector_search,
+    "op5_token_counts": op5_token_counts,
     "op6_line_dedup": op6_line_dedup,
     "op7_byte_bpe": op7_byte_bpe,
     "op9_url_filters": op9_url_filters,
@@ -54,6 +66,19 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 _BLANK = r"[ \t\n\x0b\f\r]"
 
 ORACLES: dict[str, str] = {
+    "op4_vector_search": op4_vector_search,
+    "op5_token_counts": op5_token_counts,
+    "op4_vector_search": """
+with v as (
+  select vec_id, [cast(floor(256 * cast(x as double)) as bigint) for x in embedding] as v from embeddings
+), scores as (
+  select q.vec_id as query_id, c.vec_id, cast(list_sum([a * c.v[i] for a, i in q.v]) as bigint) as score
+  from v q join v c on q.vec_id <> c.vec_id where q.vec_id % 50 = 0
+), ranked as (
+  select query_id, cast(row_number() over (partition by query_id order by score desc, vec_id) as integer) as rank, vec_id, score from scores
+)
+select query_id, rank, vec_id, score from ranked where rank <= 5
+""",
     "op6_line_dedup": rf"""
 with lines as (
   select doc_id, i, ls[i] as line, regexp_replace(ls[i], '^{_BLANK}+|{_BLANK}+$', '', 'g') as bare
