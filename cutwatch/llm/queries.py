@@ -7,13 +7,19 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cutwatch.llm import byte_bpe, line_dedup, near_dedup, packing, quality_rules, token_counts, url_filters, vector_search
+from cutwatch.llm import byte_bpe, line_dedup, near_dedup, packing, quality_rules, sharding, token_counts, url_filters, vector_search
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    placed = sharding.shard(_table(spark, sf_dir, "documents"))
+    law = [F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard")]
+    return placed.select("doc_id", "size", "text_crc32", *law)
+
+
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
     return quality_rules.score(_table(spark, sf_dir, "documents")).select(*kept)
@@ -53,6 +59,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_sharding": op1_sharding,
     "op2_quality_rules": op2_quality_rules,
     "op3_near_dedup": op3_near_dedup,
     "op4_vector_search": op4_vector_search,
