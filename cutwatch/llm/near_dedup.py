@@ -27,6 +27,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from cutwatch.llm.components import components
 from cutwatch.llm.words import LOWER, utf8
@@ -203,3 +204,13 @@ def near_duplicates(docs: DataFrame, id: str = "doc_id", text: str = "text", wid
     component = F.when(F.col("_id").isNull(), F.lit(None)).otherwise(F.coalesce("component_id", "_id"))
     out = out.select("_id", F.col("n").alias("n_shingles"), component.alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("_id") == F.col("component_id"), F.lit(True))).withColumnRenamed("_id", id)
+
+
+def keep_one(docs: DataFrame, id: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
+    """``docs`` with one row of each group of near-duplicates: that of the smallest id, of the least text if rows
+    share it. Rows with a null id have no links and stay."""
+    found = near_duplicates(docs.select(id, text), id, text, width, percent)
+    kept = found.filter(F.col("kept") & F.col(id).isNotNull()).select(F.col(id).alias("_kept")).distinct()
+    nth = F.row_number().over(W.partitionBy("_kept").orderBy(text))
+    one = docs.join(kept, F.col(id) == F.col("_kept")).withColumn("_nth", nth).filter("_nth = 1")
+    return one.select(*(F.col(f"`{c}`") for c in docs.columns)).union(docs.filter(F.col(id).isNull()))
