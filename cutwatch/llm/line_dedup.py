@@ -76,12 +76,13 @@ def dedup_lines(docs: DataFrame, id: str = "doc_id", text: str = "text", width:
 
     place = F.struct("_id", "_r1", "_r2", "first")
     earliest = found.groupBy("k1", "k2").agg(F.min(place).alias("at"), F.max(place).alias("end")).filter("at <> end").select("k1", "k2", "at")
-    later = found.join(earliest, ["k1", "k2"]).filter(place != F.col("at")).select("_r1", "_r2", "first", "last").distinct()
+    later = found.join(earliest.hint("merge"), ["k1", "k2"]).filter(place != F.col("at")).select("_r1", "_r2", "first", "last").distinct()
     covers = later.groupBy("_r1", "_r2").agg(F.collect_list(F.struct("first", "last")).alias("_covers"))
     covers = scratch.save(covers, "covers")
 
     names = [F.col(f"`{c}`") for c in docs.columns if c != text]
-    joined = docs.withColumns({"_r1": r1, "_r2": r2}).join(covers, ["_r1", "_r2"], "left")
+    # covers grow with the documents: always a sorted join, never a broadcast of what happens to be small
+    joined = docs.withColumns({"_r1": r1, "_r2": r2}).join(covers.hint("merge"), ["_r1", "_r2"], "left")
     touched = F.when(F.col("_covers").isNotNull(), F.col(text))
     cut = joined.withColumn("_cut", F.pandas_udf(_cut, "text string, n long")(touched, "_covers"))
     shown = {c: F.col(f"`{c}`") for c in docs.columns} | {text: F.coalesce("_cut.text", F.col(text)).alias(text)}
