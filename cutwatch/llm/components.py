@@ -13,25 +13,31 @@ def components(links: DataFrame, scratch: Scratch, name: str = "cc") -> DataFram
     and loops allowed, nulls ignored); nodes without a link to another are not listed.
 
     Each round points every node of an edge at the least node its neighbourhood knows (first the larger neighbours,
-    then the smaller), so trees halve in height; only tables cross rounds, none is collected.
+    then the smaller), so trees halve in height; only tables cross rounds, none is collected. Both halves of a round
+    aggregate and join over one partitioning, so a round shuffles the edges three times.
     """
     edges = links.filter("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     edges = scratch.save(edges, f"{name}-0")
-    turn = 0
+    turn, before = 0, _sum(edges)
     while True:
         # larger neighbours of a node follow the node's least neighbour
-        both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).repartition("u")
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-        wide = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        wide = wide.union(least.filter("m < u").select("u", F.col("m").alias("v"))).distinct()
+        wide = both.filter("v > u").join(least.hint("merge"), "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        wide = wide.union(least.filter("m < u").select("u", F.col("m").alias("v"))).repartition("u")
         # then its smaller neighbours, and itself, follow the least of them
         small = wide.groupBy("u").agg(F.min("v").alias("m"))
-        narrow = wide.join(small, "u").filter("v > m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        after = scratch.save(narrow.union(small.select("u", F.col("m").alias("v"))).distinct(), f"{name}-{turn + 1}")
-        same = after.join(edges, ["u", "v"], "left_anti").isEmpty() and edges.join(after, ["u", "v"], "left_anti").isEmpty()
-        scratch.drop(f"{name}-{turn}") if turn or not same else None
-        edges, turn = after, turn + 1
-        if same:
+        narrow = wide.join(small.hint("merge"), "u").filter("v > m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        edges = scratch.save(narrow.union(small.select("u", F.col("m").alias("v"))).distinct(), f"{name}-{turn + 1}")
+        scratch.drop(f"{name}-{turn}")
+        turn, was, before = turn + 1, before, _sum(edges)
+        if was == before:
             break
     found = edges.select(F.col("u").alias("node"), F.col("v").alias("component"))
     return found.union(edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+
+
+def _sum(edges: DataFrame) -> tuple:
+    """Count and hash sums of a table of edges: equal for equal tables."""
+    h = lambda seed: F.sum(F.xxhash64("u", "v", F.lit(seed)).cast("decimal(20,0)"))
+    return tuple(edges.agg(F.count(F.lit(1)), h(1), h(2)).first())

@@ -7,9 +7,8 @@ their similarity, so bands over values of both kinds keep an unbiased estimate.
 a band are candidates, and every candidate pair is confirmed on the full sets.
 
 Scale: equal sets are folded to one representative first, by digest. In a band's bucket no pairs are spread out:
-each member is compared with the bucket's centre, the member of highest hash priority, and priorities differ between
-bands, so a member meets several centres. Links found so far are closed to components; buckets that still hold several
-components then get their remaining pairs, those across components only. With the default 40 bands of 5 values, a
+each member is compared with the bucket's centre, the member that meets most others over its own buckets. Links found so far are closed to components; buckets that still hold several
+components then get their remaining pairs, those across components only, of which bounds on the overlap leave few. With the default 40 bands of 5 values, a
 pair of similarity 0.8 shares no bucket with probability 1.2e-7.
 
 Nulls: a null text has an empty set and no links; a row with a null id keeps a null component and is kept. Repeated
@@ -34,10 +33,10 @@ from cutwatch.llm.words import LOWER, utf8
 from cutwatch.sources.scratch import Scratch
 
 BANDS, ROWS, SEED = 40, 5, 20240607
-#: Different centre priorities over the bands.
-PRIORITIES = 8
 #: A pair whose 200 one-byte values agree on less than this share cannot plausibly reach 0.8: six deviations below.
 SLACK = 0.17
+#: Members up to which a bucket's pairs are simply listed; documents up to which a shingle is rare in a cloud.
+SMALL, RARE = 48, 16
 #: Words whose hashes a worker remembers.
 REMEMBERED = 400_000
 
@@ -148,31 +147,37 @@ def _confirm(a: Column, b: Column, percent: int) -> Column:
 
 
 def _sets(docs: DataFrame, nodes: DataFrame, id: str, text: str, width: int) -> DataFrame:
-    """(_id, items) of the documents that are ``nodes``: their full sets."""
+    """(_id, items) of the documents that are ``nodes`` (_id): their full sets. The only step that shuffles texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingles(x, width).tobytes() for x in b.column(1).to_pylist()], pa.binary())], ["_id", "items"])
 
-    given = docs.select(F.col(id).alias("_id"), utf8(text).alias("_text")).join(nodes, "_id", "left_semi")
+    given = docs.select(F.col(id).alias("_id"), utf8(text).alias("_text")).join(nodes.hint("merge"), "_id", "left_semi")
     return given.mapInArrow(run, f"_id {given.schema['_id'].dataType.simpleString()}, items binary")
 
 
 def links(reps: DataFrame, sets, scratch: Scratch, percent: int) -> DataFrame:
     """Confirmed links (a, b) among representatives ``reps`` (rep, n, bands, sig), enough of them to connect all
     that are similar and share a bucket. ``sets`` maps a table of ids to their full sets."""
-    each = F.explode(F.transform("bands", lambda k, i: F.struct(k.alias("key"), (i % PRIORITIES).alias("p")))).alias("m")
-    members = reps.select("rep", "n", each).select("rep", "n", "m.*")
-    ranked = F.struct(F.xxhash64("rep", "p").alias("rank"), F.col("rep").alias("centre"), F.col("n").alias("centre_n"))
-    buckets = members.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.max(ranked).alias("c")).filter("size > 1").select("key", "c.centre", "c.centre_n")
-    shared = scratch.save(members.join(buckets, "key"), "shared")
+    members = reps.select("rep", "n", F.explode("bands").alias("key"))
+    buckets = members.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter("size > 1")
+    shared = scratch.save(members.join(buckets.hint("merge"), "key"), "members")
+    # a document that meets many others is near the middle of its group: the centre of its buckets
+    degree = shared.groupBy("rep").agg(F.sum("size").alias("degree"))
+    ranked = shared.join(degree.hint("merge"), "rep")
+    best = F.max(F.struct("degree", F.col("rep").alias("centre"), F.col("n").alias("centre_n"))).alias("c")
+    centres = ranked.groupBy("key").agg(best).select("key", "c.centre", "c.centre_n")
+    shared = scratch.save(shared.drop("size").join(centres.hint("merge"), "key"), "shared")
+    wanted = scratch.save(shared.select("rep").distinct(), "wanted")
+    sigs = scratch.save(reps.select("rep", "sig").join(wanted.hint("merge"), "rep", "left_semi"), "sigs")
+    full = scratch.save(sets(wanted.withColumnRenamed("rep", "_id")), "sets")
 
     def confirmed(pairs: DataFrame, name: str) -> DataFrame:
-        sigs = reps.select("rep", "sig")
-        near = pairs.join(sigs.toDF("a", "sa"), "a").join(sigs.toDF("b", "sb"), "b").filter(_agree(F.col("sa"), F.col("sb"), percent)).select("a", "b")
-        near = scratch.save(near, f"{name}-near")
-        full = scratch.save(sets(near.select(F.col("a").alias("_id")).union(near.select(F.col("b").alias("_id"))).distinct()), f"{name}-sets")
-        met = near.join(full.toDF("a", "xa"), "a").join(full.toDF("b", "xb"), "b")
+        # the joins' sides grow with the documents, so each is sorted, whatever its size
+        near = pairs.join(sigs.toDF("a", "sa").hint("merge"), "a").join(sigs.toDF("b", "sb").hint("merge"), "b")
+        near = scratch.save(near.filter(_agree(F.col("sa"), F.col("sb"), percent)).select("a", "b"), f"{name}-near")
+        met = near.join(full.toDF("a", "xa").hint("merge"), "a").join(full.toDF("b", "xb").hint("merge"), "b")
         return scratch.save(met.filter(_confirm(F.col("xa"), F.col("xb"), percent)).select("a", "b"), f"{name}-links")
 
     stars = shared.filter("rep <> centre").filter(_fits(F.col("n"), F.col("centre_n"), percent))
@@ -180,15 +185,61 @@ def links(reps: DataFrame, sets, scratch: Scratch, percent: int) -> DataFrame:
 
     # what is left: pairs in one bucket whose ends the stars have not connected
     known = components(first, scratch, "stars")
-    placed = shared.select("key", "rep", "n").join(known.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    placed = shared.select("key", "centre", "rep", "n").join(known.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo <> hi and size > 2").select("key")
     rest = scratch.save(placed.join(mixed, "key", "left_semi"), "rest")
-    x, y = rest.alias("x"), rest.alias("y")
-    across = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")) & _fits(F.col("x.n"), F.col("y.n"), percent))
-    across = across.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).distinct()
+    large = scratch.save(rest.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter(F.col("size") > SMALL).select("key"), "large")
+    bound, common = rest.withColumns({"cloud": F.lit(None).cast(rest.schema["rep"].dataType), "f": F.col("n")}), None
+    if not large.isEmpty():
+        reach, common = _reach(rest.join(large, "key", "left_semi"), first, full, scratch, percent)
+        bound = scratch.save(rest.join(reach, "rep", "left").withColumn("f", F.coalesce("f", "n")), "bounded")
+    x, y = (bound.select("key", "rep", "n", "component", "cloud", "f").alias(a) for a in "xy")
+    apart = F.coalesce(F.col("x.cloud") != F.col("y.cloud"), F.lit(True))
+    enough = apart | (F.least("x.f", "y.f") * (100 + percent) >= (F.col("x.n") + F.col("y.n")) * percent)
+    across = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")) & _fits(F.col("x.n"), F.col("y.n"), percent) & enough)
+    across = across.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b"))
+    across = (across.union(common) if common is not None else across).distinct()
     return first.union(confirmed(across, "rest"))
 
 
+def _reach(rest: DataFrame, first: DataFrame, full: DataFrame, scratch: Scratch, percent: int) -> tuple[DataFrame, DataFrame]:
+    """What bounds the overlap of documents in large buckets, so that their pairs need not be listed.
+
+    A cloud is a set of documents chained by buckets of more than ``SMALL`` members. The shingles that a document does
+    not share with the cloud's centre are listed; those in at most ``RARE`` documents of the cloud are rare. Two
+    documents of a cloud overlap in at most min(f, f) shingles, f being a document's shingles that are not rare, plus
+    the rare ones they share. Returns (rep, cloud, f), and the pairs (a, b) that share rare shingles and may be similar.
+    """
+    chained = components(rest.select(F.col("rep").alias("a"), F.col("centre").alias("b")), scratch, "clouds")
+    docs = rest.select("rep", "n", "component").distinct().join(chained.select(F.col("node").alias("rep"), F.col("component").alias("cloud")), "rep")
+    links_of = first.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count(F.lit(1)).alias("links"))
+    docs = docs.join(links_of, "rep", "left")
+    docs = scratch.save(docs.withColumn("links", F.coalesce("links", F.lit(0))), "clouds")
+    centres = docs.groupBy("cloud").agg(F.max(F.struct("links", "rep")).alias("c")).select("cloud", F.col("c.rep").alias("centre"))
+    core = centres.join(full.toDF("centre", "core"), "centre").select("cloud", "core")
+    both = docs.join(full.toDF("rep", "items").hint("merge"), "rep").join(core, "cloud").select("cloud", "rep", "n", "component", "items", "core")
+
+    def beyond(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            own = [np.setdiff1d(np.frombuffer(x, np.uint64), np.frombuffer(c, np.uint64), assume_unique=True).view(np.int64) for x, c in zip(b.column("items").to_pylist(), b.column("core").to_pylist(), strict=True)]
+            at = pa.array(np.repeat(np.arange(len(own)), [len(o) for o in own]))
+            kept = [b.column(c).take(at) for c in ("cloud", "rep", "n", "component")]
+            yield pa.RecordBatch.from_arrays([*kept, pa.array(np.concatenate(own) if own else np.empty(0, np.int64), pa.int64())], ["cloud", "rep", "n", "component", "shingle"])
+
+    kind = docs.schema["rep"].dataType.simpleString()
+    listed = scratch.save(both.mapInArrow(beyond, f"cloud {kind}, rep {kind}, n long, component {kind}, shingle long"), "beyond")
+    rare = listed.groupBy("cloud", "shingle").agg(F.count(F.lit(1)).alias("times")).filter(F.col("times") <= RARE)
+    rare = scratch.save(listed.join(rare, ["cloud", "shingle"]), "rare")
+    f = rare.groupBy("rep").agg((F.first("n") - F.count(F.lit(1))).alias("f"))
+    f = scratch.save(docs.select("rep", "n", "cloud").join(f, "rep", "left").select("rep", "cloud", F.coalesce("f", "n").alias("f")), "reach")
+    some = rare.filter("times > 1").join(f.select("rep", "f"), "rep").select("cloud", "shingle", "rep", "n", "component", "f")
+    x, y = some.alias("x"), some.alias("y")
+    met = x.join(y, (F.col("x.cloud") == F.col("y.cloud")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")))
+    need = (F.first("x.n") + F.first("y.n")) * percent
+    pairs = met.groupBy(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).agg(((F.least(F.first("x.f"), F.first("y.f")) + F.count(F.lit(1))) * (100 + percent) >= need).alias("may"))
+    return f, pairs.filter("may").select("a", "b")
+
+
 def near_duplicates(docs: DataFrame, id: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
     """(id, n_shingles, component_id, kept): documents are linked where ``100 * intersection >= percent * union`` of
     their shingle sets; component_id is the smallest id reachable over links, and that document is kept."""
