@@ -53,7 +53,7 @@ def _round(blocks: DataFrame, free: list[int], turn: int) -> DataFrame:
     wants = (F.col("to") != F.col("shard")) & (F.col("here") <= F.col("most"))
     # gains in classes of powers of two: blocks that most of their group pulls move first
     gain = F.when(wants, -F.floor(F.log2(F.col("most").cast("double"))))
-    moving = moving.withColumn("gain", gain.cast("int")).withColumn("cell", F.pmod(F.xxhash64("g", F.lit(turn)), F.lit(1024)).cast("int"))
+    moving = moving.withColumn("gain", gain.cast("int")).withColumn("cell", F.pmod(F.xxhash64("g", "home", F.lit(turn)), F.lit(1024)).cast("int"))
     cells = moving.filter("gain is not null").groupBy("to", "gain", "cell").agg(F.sum("n").alias("mass"))
     upto = F.sum("mass").over(W.partitionBy("to").orderBy("gain", "cell"))
     passed = cells.withColumn("upto", upto).filter(F.col("upto") <= F.get(room, F.col("to"))).select("to", "gain", "cell", F.lit(True).alias("moved"))
