@@ -3,8 +3,9 @@
 Every text gets integer statistics in one Arrow pass. Rates (per mille of words or letters) are summarised per
 (language, source) by a logarithmic-bucket quantile sketch: bucket ``ceil(log_g(rate))`` and a count. Such sketches
 merge by adding counts, so a stratum with too few texts uses the merged sketch of its language, and a language with
-too few that of the corpus. A text is rejected where a rate passes the upper fence ``q75 + spread * (q75 - q25)`` of
-its stratum, or the rate's least fence where the stratum is (nearly) free of that defect.
+too few that of the corpus. A text is rejected where a rate passes the fence of its stratum: the median and ``SPREAD``
+times its distance to the lower quartile, twice the median at least, so up to half of a stratum may be bad without
+moving it; and never below the rate's least fence, for strata that are (nearly) free of that defect.
 
 Nulls: a null text counts as empty; null language or source is the stratum ''. Repeated rows count and return as often
 as they occur. An empty table gives an empty result. Columns beside those named are never touched.
@@ -29,8 +30,8 @@ SYMBOLS = "#*$%&|<>"
 GAMMA = 1.02
 #: Texts that a stratum needs to be judged by its own sketch.
 MIN_TEXTS = 30
-#: Width of the fence in interquartile ranges.
-SPREAD = 3
+#: Width of the fence in distances between the median and the lower quartile.
+SPREAD = 6
 #: Least fence of each rate, per mille.
 LEAST = {"symbol_rate": 100, "dup_line_rate": 500, "repeat_rate": 200, "echo_rate": 150, "shout_rate": 400}
 
@@ -113,9 +114,9 @@ def fences(leaf: DataFrame, keys: list[str]) -> DataFrame:
         ranked = merged.withColumn("upto", F.sum("n").over(w.orderBy("bucket"))).withColumn("total", F.sum("n").over(w))
         value = F.when(F.col("bucket") < 0, 0.0).otherwise(F.pow(F.lit(GAMMA), F.col("bucket")))
         at = lambda q: F.min(F.when(F.col("upto") >= F.lit(q) * F.col("total"), value))
-        quartiles = ranked.groupBy(*level, "rate").agg(at(0.25).alias("q25"), at(0.75).alias("q75"), F.max("total").alias("total"))
+        quartiles = ranked.groupBy(*level, "rate").agg(at(0.25).alias("q25"), at(0.5).alias("q50"), F.max("total").alias("total"))
         least = F.element_at(F.create_map(*(F.lit(x) for kv in LEAST.items() for x in kv)), F.col("rate"))
-        fence = F.greatest(F.col("q75") + SPREAD * (F.col("q75") - F.col("q25")), least.cast("double"))
+        fence = F.greatest(2 * F.col("q50"), F.col("q50") + SPREAD * (F.col("q50") - F.col("q25")), least.cast("double"))
         wide = quartiles.groupBy(*level).agg(*(F.max(F.when(F.col("rate") == r, fence)).alias(r) for r in RATES), F.max("total").alias("total"))
         wide = wide.filter((F.col("total") >= MIN_TEXTS) | F.lit(depth == 0)).select(*level, F.struct(*RATES).alias(f"f{depth}"))
         out = strata if out is None else out
