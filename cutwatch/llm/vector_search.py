@@ -30,9 +30,8 @@ from cutwatch.sources.scratch import Scratch
 
 #: Pivots of each vector length, the rows of least hash: a bounded sample.
 PIVOTS = 32
-#: Rows of an annulus block, and of a block of queries; query blocks that are broadcast at once (at most 2 MB each
-#: at 512 components).
-BLOCK, QUERY_BLOCK, PASS = 1024, 512, 16
+#: Rows of an annulus block, and of a block of queries; query blocks that are broadcast at once.
+BLOCK, QUERY_BLOCK, PASS = 256, 512, 16
 _BLOCK = "dim int, pivot int, lo double, hi double, ids binary, vectors binary"
 
 
@@ -126,59 +125,52 @@ class Index:
         asked = self.scratch.save(asked.join(turn, "no"), "passes")
         n_passes = asked.agg(F.max("pass") + 1).first()[0] or 0
 
-        def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                for r in b.to_pylist():
-                    hits = list(_hits(own, r, k))
-                    if hits:
-                        q, i, s = (np.concatenate(x) for x in zip(*hits, strict=True))
-                        yield pa.RecordBatch.from_arrays([pa.array(q), pa.array(i), pa.array(s)], ["query_id", "vec_id", "score"])
-
-        types = "query_id long, vec_id long, score long"
-        best = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-        out = None
+        types, best = "query_id long, vec_id long, score long", W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+        top = lambda df: df.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k)
+        sc, out = self.rows.sparkSession.sparkContext, None
         for p in range(n_passes):
-            chunk = F.broadcast(asked.filter(F.col("pass") == p).drop("pass", "no"))
-            own_annuli = (F.col("pivot") == F.col("q_pivot")) & (F.col("hi") >= F.col("q_lo")) & (F.col("lo") <= F.col("q_hi"))
-            met = self.blocks.join(chunk, "dim").withColumn("own", own_annuli)
-            seen = met.filter("own").mapInArrow(visit, types)
-            seen = self.scratch.save(seen.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k), f"own-{p}")
-            floors = seen.filter(F.col("rank") == k).select("query_id", "score")
-            bounded = F.broadcast(self._floors(asked.filter(F.col("pass") == p).drop("pass", "no"), floors))
-            rest = self.blocks.join(bounded, "dim").filter(~own_annuli).mapInArrow(visit, types)
-            found = seen.drop("rank").union(rest).withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k)
+            # at most PASS * QUERY_BLOCK queries and, after the first visit, as many scores
+            asking = sc.broadcast([r.asDict() for r in asked.filter(F.col("pass") == p).collect()])
+            near = self.scratch.save(top(self.blocks.mapInArrow(_visit(own, asking, None, k), types)), f"own-{p}")
+            floors = sc.broadcast({r.query_id: r.score for r in near.filter(F.col("rank") == k).select("query_id", "score").collect()})
+            found = top(near.drop("rank").union(self.blocks.mapInArrow(_visit(own, asking, floors, k), types)))
             out = found if out is None else out.union(found)
         if out is None:
             out = self.rows.sparkSession.createDataFrame([], types + ", rank int")
         return out.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
-    def _floors(self, chunk: DataFrame, floors: DataFrame) -> DataFrame:
-        """``chunk`` with a column floor: the k-th scores of its queries, in their order, least long if unknown."""
-        def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                for no, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                    ids = np.frombuffer(raw, np.int64)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), no)), pa.array(ids), pa.array(np.arange(len(ids)))], ["no", "query_id", "at"])
 
-        keyed = chunk.withColumn("no", F.xxhash64("q_ids"))
-        each = keyed.select("no", "q_ids").mapInArrow(spread, "no long, query_id long, at long").join(floors, "query_id", "left")
-        by = each.groupBy("no").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", F.coalesce("score", F.lit(-(1 << 63))).alias("s")))), lambda x: x["s"]).alias("floors"))
-        return keyed.join(by, "no").drop("no")
+def _visit(index: Index, asking, floors, k: int):
+    """Task that meets its blocks of rows with the queries asked: in their own annuli without ``floors``, the k-th
+    scores known, else in all others that the bounds leave."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(b.num_rows):
+                row, hits = b.slice(at, 1).to_pylist()[0], []
+                for q in asking.value:
+                    own = row["pivot"] == q["q_pivot"] and row["hi"] >= q["q_lo"] and row["lo"] <= q["q_hi"]
+                    if row["dim"] == q["dim"] and own == (floors is None):
+                        hits += _hits(index, row, q, floors.value if floors else {}, k)
+                if hits:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*hits, strict=True)], ["query_id", "vec_id", "score"])
+
+    return run
 
 
-def _hits(index: Index, r: dict, k: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def _hits(index: Index, r: dict, q: dict, floors: dict[int, int], k: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """Top k of one block of rows for each query of one block of queries that the bounds let in."""
-    d = r["dim"]
+    d, least = r["dim"], -(1 << 63)
     ids, v = np.frombuffer(r["ids"], np.int64), np.frombuffer(r["vectors"], np.int64).reshape(-1, d)
-    q_ids, q = np.frombuffer(r["q_ids"], np.int64), np.frombuffer(r["q_vectors"], np.int64).reshape(-1, d)
-    floor = np.full(len(q), -(1 << 63), np.int64) if r.get("floors") is None else np.array(r["floors"], np.int64)
+    q_ids, asked = np.frombuffer(q["q_ids"], np.int64), np.frombuffer(q["q_vectors"], np.int64).reshape(-1, d)
+    floor = np.array([floors.get(i, least) for i in q_ids.tolist()], np.int64)
     m, pivot = index.largest[d], index.pivots[d][r["pivot"] : r["pivot"] + 1]
-    away = _distances(q, np.zeros(len(q)), pivot, index._lift(pivot))[:, 0]
+    away = _distances(asked, np.zeros(len(asked)), pivot, index._lift(pivot))[:, 0]
     gap = np.maximum(0, np.maximum(r["lo"] - away, away - r["hi"]))
-    reach = ((q.astype(np.float64) ** 2).sum(1) + m - gap**2) / 2
+    reach = ((asked.astype(np.float64) ** 2).sum(1) + m - gap**2) / 2
     into = np.flatnonzero(reach * (1 + 1e-9) + 1 >= floor)
-    exact = m * 4 < 2.0**52
-    scores = (q[into].astype(np.float64) @ v.T.astype(np.float64)).astype(np.int64) if exact else q[into] @ v.T
+    exact = m * 4 < 2.0**52  # doubles then hold every product and sum
+    scores = (asked[into].astype(np.float64) @ v.T.astype(np.float64)).astype(np.int64) if exact else asked[into] @ v.T
     for row, s in zip(into, scores, strict=True):
         there = np.flatnonzero((s >= floor[row]) & (ids != q_ids[row]))
         if len(there) > k:
