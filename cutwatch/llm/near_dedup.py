@@ -186,12 +186,12 @@ def links(reps: DataFrame, sets, scratch: Scratch, percent: int) -> DataFrame:
     # what is left: pairs in one bucket whose ends the stars have not connected
     known = components(first, scratch, "stars")
     placed = shared.select("key", "centre", "rep", "n").join(known.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo <> hi and size > 2").select("key")
-    rest = scratch.save(placed.join(mixed, "key", "left_semi"), "rest")
-    large = scratch.save(rest.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter(F.col("size") > SMALL).select("key"), "large")
+    mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo <> hi and size > 2").select("key", "size")
+    rest = scratch.save(placed.join(mixed.hint("merge"), "key"), "rest")
+    large = rest.filter(F.col("size") > SMALL)
     bound, common = rest.withColumns({"cloud": F.lit(None).cast(rest.schema["rep"].dataType), "f": F.col("n")}), None
     if not large.isEmpty():
-        reach, common = _reach(rest.join(large, "key", "left_semi"), first, full, scratch, percent)
+        reach, common = _reach(large, first, full, scratch, percent)
         bound = scratch.save(rest.join(reach, "rep", "left").withColumn("f", F.coalesce("f", "n")), "bounded")
     x, y = (bound.select("key", "rep", "n", "component", "cloud", "f").alias(a) for a in "xy")
     apart = F.coalesce(F.col("x.cloud") != F.col("y.cloud"), F.lit(True))
