@@ -17,6 +17,8 @@ from cutwatch.plans import sqltext as q
 from cutwatch.plans import workloads
 from cutwatch.sources import stores
 from cutwatch.sources import tables as t
+from cutwatch.sources.scratch import Scratch
+from cutwatch.streaming import tracker
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -232,6 +234,11 @@ def b7(spark, d):
     return exact.conductance(t.reply(spark, d), daily(spark, d), TW, hint="merge").select(*TW, "n_members", r6("phi_exact"))
 
 
+@query("b2_exact_daily", f"with {q.G1}, {q.DAILY} {q.exact('g1', 'dr', TW)}")
+def b2(spark, d):
+    return exact.conductance(t.order_succession(spark, d), daily(spark, d), TW).select(*TW, "n_members", r6("phi_exact"))
+
+
 @query("b3_exact_hourly_reply_graph", f"with {q.G2}, {q.HOURLY} {q.exact('g2', 'hr', TW)}")
 def b3(spark, d):
     return exact.hourly(t.reply(spark, d), types(spark, d)).select(*TW, "n_members", r6("phi_exact"))
@@ -633,6 +640,13 @@ def w11(spark, d):
     return workloads.walk_accuracy(spark, d, sizes=(100, 200, 400, 800), runs=3, ms=(1024, 4096, 10_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
 
 
+@query("w11_walk_accuracy_40k")
+def w11b(spark, d):
+    n = t.basket(spark, d).select("src").distinct().count()
+    sizes = [s for s in (1000, 3000, 10_000) if s < n] or [n // 2]
+    return workloads.walk_accuracy(spark, d, sizes=sizes, runs=2, ms=(10_000, 40_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
+
+
 @query("w12_overlap", "with n as (select date_trunc('day', ts) as day, user_id, count(distinct event_type) as n_topics from events group by all) select n_topics, count(*) as n_users from n group by 1")
 def w12(spark, d):
     own = types(spark, d).groupBy(F.date_trunc("day", "ts").alias("day"), "user").agg(F.countDistinct("topic").alias("n_topics"))
@@ -661,6 +675,34 @@ def w16(spark, d):
     return workloads.over_seeds(t.order_succession(spark, d), daily(spark, d), TW, 256, range(1, 6)).select(*TW, r6("mean_est"), r6("phi_exact"))
 
 
+# the live tracker, fed by the event file and drained
+
+
+def _live(spark: SparkSession, d: str, method: str) -> DataFrame:
+    """What the tracker has emitted when the feed is drained; windows the watermark has not passed stay open."""
+    name = f"cutwatch_live_{method}"
+    schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+    feed = spark.readStream.schema(schema).parquet(f"{d}/events*.parquet")
+    live = tracker.track(t.by_topic(t.as_activations(feed), ""), t.order_succession(spark, d), method, m=2048)
+    scratch = Scratch(spark, name)
+    out = f"{scratch.root}/out"
+    keep = lambda df, _: df.write.mode("append").parquet(out)
+    run = live.writeStream.outputMode("update").option("checkpointLocation", f"{scratch.root}/state").foreachBatch(keep).trigger(availableNow=True).start()
+    run.awaitTermination()
+    got = spark.read.schema("topic string, window_end timestamp, n_members long, phi_est double").parquet(out)
+    return got.select("topic", F.col("window_end").cast("timestamp_ntz").alias("window_end"), "n_members", r6("phi_est"))
+
+
+@query("m12_live_triple")
+def m12(spark, d):
+    return _live(spark, d, "triple")
+
+
+@query("m13_live_rank")
+def m13(spark, d):
+    return _live(spark, d, "rank")
+
+
 # operators around the methods
 
 @query("o_text_topics", r"select word, count(*) as n, count(distinct doc_id) as n_docs from (select doc_id, unnest([x for x in regexp_split_to_array(lower(text), '[^\p{L}]+') if x <> '']) as word from documents) group by word having count(*) >= 50")
