@@ -38,7 +38,7 @@ PARTS = 16
 #: Partial sums of a part that meet in the last step.
 SALTS = 64
 #: Tokens that are counted at once in a worker.
-CHUNK = 1 << 17
+CHUNK = 1 << 20
 REMEMBERED = 500_000
 TOKEN = re.compile(rb"[0-9A-Za-z\x80-\xff]+|[^0-9A-Za-z\x80-\xff\x20\x09-\x0D]+")
 
