@@ -42,21 +42,24 @@ CHUNK = 1 << 20
 REMEMBERED = 500_000
 TOKEN = re.compile(rb"[0-9A-Za-z\x80-\xff]+|[^0-9A-Za-z\x80-\xff\x20\x09-\x0D]+")
 
-_slots: dict[bytes, int] = {}
 
+class _Slots(dict):
+    """Row number of each token seen by this worker."""
+
+    def __missing__(self, token: bytes) -> int:
+        kind = b"A" if len(token) > 1 and token.isupper() else b"9" if token.isdigit() else token.lower()[:40]
+        h = self[token] = zlib.crc32(kind) % SLOTS
+        return h
 
-def _slot(token: bytes) -> int:
-    if len(_slots) > REMEMBERED:
-        _slots.clear()
-    kind = b"A" if len(token) > 1 and token.isupper() else b"9" if token.isdigit() else token.lower()[:40]
-    h = _slots[token] = zlib.crc32(kind) % SLOTS
-    return h
+
+_slots = _Slots()
 
 
 def token_slots(raw: bytes) -> np.ndarray:
     """Row numbers of a text's tokens, in order."""
-    known = _slots
-    return np.array([known[t] if t in known else _slot(t) for t in TOKEN.findall(raw)], dtype=np.int32)
+    if len(_slots) > REMEMBERED:
+        _slots.clear()
+    return np.array(list(map(_slots.__getitem__, TOKEN.findall(raw))), dtype=np.int32)
 
 
 def index_vectors() -> tuple[np.ndarray, np.ndarray]:
@@ -149,7 +152,9 @@ def pooled(raw: bytes, words: np.ndarray, index: np.ndarray) -> np.ndarray:
     n = len(slots)
     if n == 0:
         return np.zeros(2 * DIM + 4, dtype=np.float32)
-    own, times = np.unique(slots, return_counts=True)
+    times = np.bincount(slots, minlength=SLOTS)
+    own = np.flatnonzero(times)
+    times = times[own]
     weight = (times / n).astype(np.float32)
     ratios = [np.log1p(n) / 10, len(own) / n, float((slots[1:] == slots[:-1]).mean()) if n > 1 else 0.0, (times.max() / n)]
     return np.concatenate([weight @ words[own], weight @ index[own] * 4, np.array(ratios, dtype=np.float32)])
