@@ -131,6 +131,10 @@ def test_triple_algebra_on_random_sets():
         assert shape.count(whole.inner) == pytest.approx(len(inside))
         gone = triples.minus(shape, whole, triples.triple_of(shape, [_ids(pairs, v) for v in b]))
         want = triples.triple_of(shape, [_ids(pairs, v) for v in a])
+        slow = triples.empty(shape)
+        for v in a:
+            slow = triples.union(shape, slow, triples.single(shape, *_ids(pairs, v)))
+        assert all((getattr(slow, n) == getattr(want, n)).all() for n in ("inner", "into", "outof"))
         assert all((getattr(gone, n) == getattr(want, n)).all() for n in ("inner", "into", "outof"))
 
 
