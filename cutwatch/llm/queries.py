@@ -81,7 +81,46 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 
 _BLANK = r"[ \t\n\x0b\f\r]"
 
+_WORD = r"[^\x20\x09-\x0D]"
+_LEAST = ", ".join(f"('{r}', {v}.0)" for r, v in quality_rules.LEAST.items())
+_RATES = " union all ".join(f"select rid, l, s, '{r}' as rate, floor({part} * 1000 / greatest({whole}, 1)) as v from st" for r, (part, whole) in quality_rules.RATES.items())
+
 ORACLES: dict[str, str] = {
+    "op2_quality_rules": rf"""
+with d as (
+  select row_number() over () as rid, doc_id, coalesce(text, '') as t, coalesce(lang, '') as l, coalesce(source, '') as s from documents
+), w as (
+  select *, regexp_extract_all(t, '{_WORD}+') as ws, [x for x in string_split(t, chr(10)) if regexp_matches(x, '{_WORD}')] as ls from d
+), starts as (
+  select rid, i, count(*) over (partition by rid, key) as times from
+    (select rid, i, list_slice(ws, i, i + 4) as key from (select rid, ws, unnest(range(1, len(ws) - 3)) as i from w where len(ws) > 4))
+), repeated as (
+  select rid, sum(least(5, gap)) as n from (select rid, i - lag(i, 1, -5) over (partition by rid order by i) as gap from starts where times > 1) group by rid
+), st as (
+  select w.rid, doc_id, l, s, len(ws) as n_words, length(array_to_string(ws, '')) as word_chars, length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')) as n_symbols,
+    len(ls) - len(list_distinct(ls)) as n_dup_lines, coalesce(n, 0) as n_repeat_words, len(ls) as n_lines,
+    len([i for i in range(1, len(ws)) if ws[i] = ws[i + 1]]) as n_echo_words, length(t) - length(regexp_replace(t, '[A-Z]', '', 'g')) as n_capitals
+  from w left join repeated r on r.rid = w.rid
+), rates as ({_RATES}),
+leaf as (select l, s, rate, case when v <= 0 then -1 else ceil(ln(v) / ln({quality_rules.GAMMA}::double)) end as bucket, count(*) as n from rates group by all),
+merged as (select 2 as lvl, * from leaf union all select 1, l, '', rate, bucket, sum(n) from leaf group by all union all select 0, '', '', rate, bucket, sum(n) from leaf group by all),
+ranked as (
+  select *, sum(n) over (partition by lvl, l, s, rate order by bucket) as upto, sum(n) over (partition by lvl, l, s, rate) as total,
+    case when bucket < 0 then 0.0 else pow({quality_rules.GAMMA}::double, bucket) end as x from merged
+), quartiles as (
+  select lvl, l, s, rate, min(case when upto >= 0.25 * total then x end) as q25, min(case when upto >= 0.5 * total then x end) as q50, max(total) as total from ranked group by all
+), fences as (
+  select lvl, l, s, q.rate, greatest(2 * q50, q50 + {quality_rules.SPREAD} * (q50 - q25), least_fence) as fence from quartiles q
+  join (values {_LEAST}) f(rate, least_fence) on f.rate = q.rate where lvl = 0 or total >= {quality_rules.MIN_TEXTS}
+), over as (
+  select r.rid, bool_or(r.v > coalesce(a.fence, b.fence, c.fence)) as bad from rates r
+  left join fences a on a.lvl = 2 and a.l = r.l and a.s = r.s and a.rate = r.rate
+  left join fences b on b.lvl = 1 and b.l = r.l and b.rate = r.rate
+  left join fences c on c.lvl = 0 and c.rate = r.rate group by r.rid
+), base as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from st)
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, cast(n_repeat_words as bigint) as n_repeat_words, base_failed, not base_failed and not bad as kept
+from base join over on base.rid = over.rid
+""",
     "op4_vector_search": op4_vector_search,
     "op5_token_counts": op5_token_counts,
     "op4_vector_search": """
