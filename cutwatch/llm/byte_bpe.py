@@ -28,7 +28,6 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cutwatch.llm.words import utf8
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 #: Chunks that a Python worker remembers before it starts afresh: bounds its memory, never its results.
