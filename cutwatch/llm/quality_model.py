@@ -219,8 +219,10 @@ def fit(docs: DataFrame, labels: DataFrame, id: str = "doc_id", text: str = "tex
     """Learns word vectors from all of ``docs``, and the network from the labelled among them (``labels``: id, label)."""
     model = Model(word_vectors(docs, text), None)
     known = labels.filter(F.col(id).isNotNull() & F.col(label).isin(0, 1)).select(F.col(id).alias("_id"), F.col(label).cast("double").alias("_y"))
-    given = docs.select(F.col(id).alias("_id"), utf8(text).alias("_text")).join(known, "_id")
-    few = given.orderBy(F.xxhash64("_id", F.lit(SEED)), "_id", F.xxhash64("_text"), "_y").limit(max_labelled)
+    # ids alone are shuffled to draw the sample; its rows, at most max_labelled, then meet the texts where they lie
+    there = known.join(docs.select(F.col(id).alias("_id")), "_id", "left_semi")
+    few = there.orderBy(F.xxhash64("_id", F.lit(SEED)), "_id", "_y").limit(max_labelled)
+    given = docs.select(F.col(id).alias("_id"), utf8(text).alias("_text")).join(F.broadcast(few), "_id")
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,7 +230,8 @@ def fit(docs: DataFrame, labels: DataFrame, id: str = "doc_id", text: str = "tex
             x = shared.value.features(b.column("_text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("_h"), b.column("_y"), pa.array(list(x), pa.list_(pa.float32()))], ["_h", "_y", "x"])
 
-    rows = few.withColumn("_h", F.xxhash64("_id", "_text")).select("_h", "_text", "_y").repartition(F.col("_h")).mapInArrow(run, "_h long, _y double, x array<float>").toPandas()
+    rows = given.withColumn("_h", F.xxhash64("_id", "_text")).select("_h", "_text", "_y").mapInArrow(run, "_h long, _y double, x array<float>")
+    rows = rows.orderBy("_h", "_y").limit(max_labelled).toPandas()
     rows = rows.sort_values(["_h", "_y"])
     model.network = Network(np.stack(rows["x"].to_list()).astype(np.float64) if len(rows) else np.zeros((0, 2 * DIM + 4)), rows["_y"].to_numpy())
     return model
