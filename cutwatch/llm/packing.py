@@ -14,6 +14,8 @@ repeated document ids pass through. Empty partitions give nothing.
 from __future__ import annotations
 
 import base64
+import json
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -24,9 +26,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cutwatch.llm.byte_bpe import chunks_of, texts_of
+from cutwatch.llm.byte_bpe import Chunks, chunks_of, texts_of
 
-#: The same vocabulary in two formats; both give the same ids for whole texts (see tests), the second faster.
+#: The same vocabulary in two formats; both give the same ids (see tests), the second faster. Only the first lists the
+#: added tokens, which are looked for in a text before its other parts are encoded.
 VOCABULARY, RANKS = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken"
 END = np.array([0], dtype="<u4").tobytes()
 
@@ -139,13 +142,32 @@ def _encoder(path: str):
     return tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
 
 
+def added_tokens(path: str) -> dict[str, int]:
+    """The added tokens of a vocabulary file and their ids."""
+    with open(path, encoding="utf-8") as f:
+        tokens = json.load(f)["added_tokens"]
+    if any(x["single_word"] or x["lstrip"] or x["rstrip"] for x in tokens):
+        raise ValueError("added tokens that depend on their surroundings are not supported")
+    return {x["content"]: x["id"] for x in tokens}
+
+
+def whole_ids(table: Chunks, text: str, added: dict[str, int]) -> bytes:
+    """Packed ids of a text: its added tokens (the leftmost, and the longest there) by their ids, the parts between apart."""
+    if not any(x in text for x in added):
+        return table.ids(text)
+    cut = re.split("(" + "|".join(map(re.escape, sorted(added, key=len, reverse=True))) + ")", text)
+    return b"".join(np.array([added[x]], dtype="<u4").tobytes() if i % 2 else table.ids(x) for i, x in enumerate(cut))
+
+
 def pack(docs: DataFrame, id: str = "doc_id", text: str = "text", size: int = 1024, max_open: int = 1024, ranks_path: str | None = None, with_ids: bool = True) -> DataFrame:
     """Pieces (id, start, length, ids_crc32, doc_tokens, sequence_id, offset[, ids array<int>]) of all documents.
 
-    A document is its text's ids, special tokens' strings being ordinary text, and the end id 0. ``max_open`` bounds
-    a task's open windows, and so its memory, to ``max_open * size`` ids.
+    A document is its text's ids and the end id 0; strings of the vocabulary's added tokens get those tokens' ids, while
+    a vocabulary given by ``ranks_path`` has none. ``max_open`` bounds a task's open windows, and so its memory, to
+    ``max_open * size`` ids.
     """
     path = ranks_path or _tokenizer_assets.path(RANKS)
+    added = {} if ranks_path else added_tokens(_tokenizer_assets.path(VOCABULARY))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, packer = chunks_of((path, "pack"), lambda: _encoder(path)), Packer(size, max_open)
@@ -162,7 +184,7 @@ def pack(docs: DataFrame, id: str = "doc_id", text: str = "text", size: int = 10
         for b in batches:
             kind = b.column(0).type
             for row, t in zip(b.column(0).to_pylist(), texts_of(b), strict=True):
-                done += packer.add(row, table.ids(t) + END)
+                done += packer.add(row, whole_ids(table, t, added) + END)
                 if len(done) >= 4096:
                     yield rows(done)
                     done = []

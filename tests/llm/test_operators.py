@@ -383,6 +383,16 @@ def test_packing_covers_all_ids(docs, edge, none):
     assert packing.pack(none).count() == 0
 
 
+def test_packing_finds_added_tokens(spark):
+    lib = Tokenizer.from_file(P.path(packing.VOCABULARY))
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|>  y\n", "<|endoftext|", "<|<|endoftext|>|>", "don't  <|endoftext|>s", "plain text"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    spread = {}
+    for r in sorted(packing.pack(df.coalesce(1)).collect(), key=lambda r: r.start):
+        spread[r.doc_id] = spread.get(r.doc_id, []) + list(r.ids)
+    assert spread == {i: lib.encode(t, add_special_tokens=False).ids + [0] for i, t in enumerate(texts)}
+
+
 def test_packing_levels_follow_the_sum_of_squares():
     p = packing.Packer(10, 100)
     draw = random.Random(2)
