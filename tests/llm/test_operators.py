@@ -108,6 +108,20 @@ def test_quality_fences_follow_the_stratum(spark):
     assert {r[0] for r in clean} <= kept and not {r[0] for r in junk} & kept and {r[0] for r in code} <= kept
 
 
+def test_upper_fences_are_set_by_the_stratum(spark):
+    """A text far outside its stratum but under the fixed floors goes; the same text stays where it is usual."""
+    draw = random.Random(3)
+    shout = lambda n, k: " ".join(x.upper() if i < k else x for i, x in enumerate(f"word{draw.randint(100, 999)}" for _ in range(n)))
+    calm = [(i, shout(200, draw.randint(0, 4)), "en", "calm", 1) for i in range(100)]
+    loud = [(1000 + i, shout(200, draw.randint(30, 90)), "en", "loud", 1) for i in range(100)]
+    odd = [(2000, shout(200, 80), "en", "calm", 1), (2001, shout(200, 80), "en", "loud", 1), (2002, shout(12, 1), "en", "calm", 1)]
+    df = spark.createDataFrame(calm + loud + odd, SCHEMA)
+    kept = {r.doc_id for r in quality_rules.keep(df).collect()}
+    assert kept == {r[0] for r in calm + loud + odd} - {2000}
+    told = {r.rule: r for r in quality_rules.decisions(df).filter("rate = 'shout_rate'").collect()}
+    assert (told["floors"].strata, told["floors"].rejected_by_sketch, told["upper"].by_sketch, told["upper"].rejected_by_sketch) == (2, 0, 2, 1)
+
+
 def test_sketches_merge(spark):
     df = spark.createDataFrame([(i % 2, i, 100, 1, 1, 1, 1, 1, i) for i in range(400)], "k int, n_symbols long, n_words long, n_dup_lines long, n_lines long, n_repeat_words long, n_echo_words long, n_capitals long, word_chars long")
     parts = quality_rules.sketch(df, ["k"]).groupBy("rate", "bucket").agg(F.sum("n").alias("n"))
