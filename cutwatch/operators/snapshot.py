@@ -7,6 +7,7 @@ stands for its true rank; a join and a maximum replace the scan of the set.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame
@@ -16,6 +17,7 @@ from pyspark.sql import Window as W
 from cutwatch.functions import filters
 from cutwatch.functions.hashing import slots
 from cutwatch.operators import exact, windows
+from cutwatch.sources.scratch import Scratch
 
 MODES = ("adjacency", "universe", "members", "fill_log", "fill_linear", "inclusion")
 
@@ -42,7 +44,8 @@ def apparent_rank(candidates: DataFrame, firsts: DataFrame, by: Sequence[str], m
 
 
 def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", max_universe: int = 100_000) -> DataFrame:
-    """(by, rank, ahat): the estimated edges between a member and the members before it, in one of six ways."""
+    """(by, rank, ahat): the estimated edges between a member and the members before it, in one of six ways. 'universe'
+    tests every vertex against every set, in blocks of about ``max_universe`` vertices."""
     if mode not in MODES:
         raise ValueError(f"unknown mode {mode}")
     firsts = first_ranks(ranked, by, m, n_hashes, seed)
@@ -53,14 +56,20 @@ def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_h
 
     bits = long_store(edges.filter("src <> dst"), m, n_hashes, seed)
     if mode == "universe":
+        scratch = Scratch(edges.sparkSession, "universe")
         everyone = edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
-        if everyone.count() > max_universe:
-            raise ValueError("universe tests every vertex against every set: raise max_universe to allow it")
-        probes = probe(bits, everyone, m, n_hashes, seed)  # (u, dir, v): v tests positive in u's filter
-        sets = ranked.select(*by).distinct()
-        seen = apparent_rank(sets.join(F.broadcast(everyone), F.lit(True)), firsts, by, m, n_hashes, seed)
-        met = ranked.select(*by, "user", "rank").join(probes, F.col("user") == F.col("u")).join(seen, [*by, "v"])
-        return met.filter((F.col("rhat") < F.col("rank")) & (F.col("v") != F.col("user"))).groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
+        n_blocks = max(1, math.ceil(everyone.count() / max_universe))
+        sets, out = ranked.select(*by).distinct(), None
+        everyone = scratch.save(everyone, "everyone") if n_blocks > 1 else everyone
+        for block in range(n_blocks):
+            some = everyone.filter(F.pmod(F.xxhash64("v"), F.lit(n_blocks)) == block) if n_blocks > 1 else everyone
+            probes = probe(bits, some, m, n_hashes, seed)  # (u, dir, v): v tests positive in u's filter
+            seen = apparent_rank(sets.join(F.broadcast(some), F.lit(True)), firsts, by, m, n_hashes, seed)
+            met = ranked.select(*by, "user", "rank").join(probes, F.col("user") == F.col("u")).join(seen, [*by, "v"])
+            one = met.filter((F.col("rhat") < F.col("rank")) & (F.col("v") != F.col("user"))).groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
+            one = scratch.save(one, f"block-{block}") if n_blocks > 1 else one
+            out = one if out is None else out.union(one)
+        return out.groupBy(*by, "rank").agg(F.sum("ahat").alias("ahat")) if n_blocks > 1 else out
     if mode == "members":
         users = ranked.select(F.col("user").alias("v")).distinct()
         probes = probe(bits.join(users.withColumnRenamed("v", "u"), "u", "left_semi"), users, m, n_hashes, seed)

@@ -637,14 +637,13 @@ def w10(spark, d):
 
 @query("w11_sample_phi")
 def w11(spark, d):
-    return workloads.walk_accuracy(spark, d, sizes=(100, 200, 400, 800), runs=3, ms=(1024, 4096, 10_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
+    sizes = [*range(100, 1000, 100), *range(1000, 10_001, 1000)]
+    return workloads.walk_accuracy(spark, d, sizes=sizes, runs=5, ms=(1024, 4096, 10_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
 
 
 @query("w11_walk_accuracy_40k")
 def w11b(spark, d):
-    n = t.basket(spark, d).select("src").distinct().count()
-    sizes = [s for s in (1000, 3000, 10_000) if s < n] or [n // 2]
-    return workloads.walk_accuracy(spark, d, sizes=sizes, runs=2, ms=(10_000, 40_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
+    return workloads.walk_accuracy(spark, d, sizes=range(1000, 10_001, 1000), runs=5, ms=(10_000, 40_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
 
 
 @query("w12_overlap", "with n as (select date_trunc('day', ts) as day, user_id, count(distinct event_type) as n_topics from events group by all) select n_topics, count(*) as n_users from n group by 1")

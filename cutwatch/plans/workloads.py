@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator, Sequence
+import hashlib
+from array import array
+from collections.abc import Generator, Iterable, Iterator, Sequence
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -104,37 +106,78 @@ def memory(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
     return n.select("topics", measures.state_bytes(F.col("topics"), m, kind="vertex").alias("vertex_bytes"), measures.state_bytes(F.col("topics"), m).alias("triple_bytes"))
 
 
-def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1) -> DataFrame:
+def walk(size: int, run: int, starts: Sequence[int], seed: int = 1) -> Generator[int, Sequence[int], dict[int, int]]:
+    """One walk over out-edges, until ``size`` distinct vertices are met: asks for the out-edges of a vertex by yielding
+    it and is sent them, in order; returns vertex -> rank. ``starts`` are the vertices with out-edges, in order.
+
+    A dead end, or 1,000 steps without a new vertex, goes on from a vertex met before; 2,000, from any. Draws are by
+    hash, so they do not depend on how out-edges are looked up.
+    """
+    step, seen, idle = 0, {}, 0
+
+    def draw(among: Sequence[int]) -> int:
+        return among[int(hashlib.md5(f"{seed}/{size}/{run}/{step}".encode()).hexdigest()[:15], 16) % len(among)]
+
+    at, met = draw(starts), []
+    while len(seen) < min(size, len(starts)):
+        idle = 0 if at not in seen else idle + 1
+        if at not in seen:
+            met.append(at)
+            seen[at] = len(met)
+        step += 1
+        out = (yield at) if idle < 1000 else ()
+        at = draw(out if out else met if idle < 2000 else starts)
+    return seen
+
+
+def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1, max_edges: int = 2_000_000) -> DataFrame:
     """(size, run, user, rank): connected samples, the first ``size`` distinct vertices of a walk over out-edges.
 
-    A walk is a chain, so each is one task over the adjacency, which a sample of this kind presumes to be small; walks
-    run side by side. For graphs beyond one machine, ``walk_steps`` moves many walks by one join a step.
+    Walks run side by side. A graph of up to ``max_edges`` edges is broadcast, and each walk is a task; a larger one
+    stays where it is: the driver holds eight bytes a vertex and what its walks have met, and a join brings the out-edges
+    of the vertices that they stand on, one join for all walks. Both give the same samples.
     """
-    spark = edges.sparkSession
-    adjacency = edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("out"))
-    if adjacency.count() > 200_000:
-        raise ValueError("the adjacency is too large for one task: use walk_steps")
-    links = {r.src: list(r.out) for r in adjacency.collect()}  # at most 200,000 vertices, checked above
-    shared = spark.sparkContext.broadcast(links)
-    jobs = spark.createDataFrame([(s, r) for s in sizes for r in range(runs)], "size int, run int").repartition(max(1, len(sizes) * runs))
-
-    def walk(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import random
-
-        links, rows = shared.value, []
+    spark, scratch = edges.sparkSession, Scratch(edges.sparkSession, "random-walks")
+    jobs, names = [(s, r) for s in sizes for r in range(runs)], "size int, run int, user long, rank int"
+    adjacency = scratch.save(edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("out")), "adjacency")
+    if adjacency.agg(F.sum(F.size("out"))).first()[0] > max_edges:
+        return scratch.save(spark.createDataFrame(_far_walks(adjacency, jobs, seed), names), "samples")
+    shared = spark.sparkContext.broadcast({r.src: list(r.out) for r in adjacency.collect()})  # at most max_edges, checked above
+
+    def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        starts = sorted(shared.value)
         for pdf in batches:
-            for size, run in zip(pdf["size"], pdf["run"], strict=True):
-                draw = random.Random(f"{seed}/{size}/{run}")
-                starts = sorted(links)
-                at, seen, idle = draw.choice(starts), {}, 0
-                while len(seen) < min(size, len(starts)):
-                    idle = 0 if at not in seen else idle + 1
-                    seen.setdefault(at, len(seen) + 1)
-                    at = draw.choice(links[at]) if at in links and idle < 1000 else draw.choice(list(seen) if idle < 2000 else starts)
-                rows += [(size, run, v, r) for v, r in seen.items()]
-        yield pd.DataFrame(rows, columns=["size", "run", "user", "rank"])
-
-    return jobs.mapInPandas(walk, "size int, run int, user long, rank int")
+            for size, run in zip(pdf["size"].tolist(), pdf["run"].tolist(), strict=True):
+                one = walk(size, run, starts, seed)
+                at = next(one)
+                while True:
+                    try:
+                        at = one.send(shared.value.get(at, ()))
+                    except StopIteration as end:
+                        yield pd.DataFrame([(size, run, v, r) for v, r in end.value.items()], columns=["size", "run", "user", "rank"])
+                        break
+
+    return spark.createDataFrame(jobs, "size int, run int").repartition(max(1, len(jobs))).mapInPandas(near, names)
+
+
+def _far_walks(adjacency: DataFrame, jobs: Sequence[tuple[int, int]], seed: int) -> list[tuple[int, int, int, int]]:
+    spark = adjacency.sparkSession
+    starts = array("q", (r.src for r in adjacency.select("src").orderBy("src").toLocalIterator()))
+    known: dict[int, Sequence[int]] = {}
+    going, rows = {j: (w := walk(*j, starts, seed), next(w)) for j in jobs}, []
+    while going:
+        asked = {at for _, at in going.values()} - known.keys()
+        there = adjacency.join(F.broadcast(spark.createDataFrame([(v,) for v in asked], "src long")), "src").collect() if asked else []
+        known |= dict.fromkeys(asked, ()) | {r.src: list(r.out) for r in there}  # of vertices that a walk stands on
+        for job, (one, at) in list(going.items()):
+            try:
+                while at in known:
+                    at = one.send(known[at])
+                going[job] = (one, at)
+            except StopIteration as end:
+                del going[job]
+                rows += [(*job, v, r) for v, r in end.value.items()]
+    return rows
 
 
 def walk_steps(edges: DataFrame, starts: DataFrame, n_steps: int, seed: int = 1, every: int = 10) -> DataFrame:

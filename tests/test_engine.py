@@ -222,6 +222,20 @@ def test_store_metadata_is_checked(spark, tmp_path):
     assert es.filter("size(in_cf) = 0 and in_deg > 0").count() == 0
 
 
+def test_walks_do_not_depend_on_the_size_of_the_graph(spark):
+    e = spark.createDataFrame([(i, j) for i in range(30) for j in ((3 * i + 1) % 30, (i + 7) % 33)] + [(40, 41), (41, 40)], "src long, dst long")
+    near = workloads.random_walks(e, (5, 32, 100), 2).collect()
+    far = workloads.random_walks(e, (5, 32, 100), 2, max_edges=10).collect()
+    assert sorted(near) == sorted(far)
+    assert all(sum(r.size == s and r.run == n for r in near) == min(s, 32) for s in (5, 32, 100) for n in range(2))
+
+
+def test_universe_in_blocks(spark, sf):
+    e, own = t.order_succession(spark, sf), q.daily(spark, sf)
+    one, many = (snapshot.overlaps(e, own, q.TW, 256, mode="universe", max_universe=n) for n in (100_000, 60))
+    assert sorted(map(tuple, one.collect())) == sorted(map(tuple, many.collect()))
+
+
 def test_walks_by_joins_are_connected(spark):
     e = edges_of(spark, [(i, (i * 7 + j) % 30) for i in range(30) for j in range(3)]).distinct()
     starts = spark.range(5).select(F.col("id").alias("walk"), F.col("id").alias("v"))
