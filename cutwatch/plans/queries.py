@@ -669,6 +669,12 @@ def w15(spark, d):
     return snapshot.rank_filter_conductance(t.basket(spark, d), brands(spark, d), ["brand"], 256).select("brand", "n_members", r6("phi_exact"), r6("phi_est"))
 
 
+@query("w15_order_pathology")
+def w15p(spark, d):
+    """Every order of M6 that needs no times, over the brands: values and the rate of steps without a certain trend."""
+    return workloads.order_ablation(spark, d, ("outdegree_desc", "outdegree_asc", "id"), (256, 1024, 4096)).select("order", "brand", "m", "n_members", r6("phi_exact"), r6("phi_est"), "n_steps", "n_pathological", r6("rate"))
+
+
 @query("w16_seeds", "select topic, window_end, round(avg(phi_est), 6) as mean_est, round(max(phi_exact), 6) as phi_exact from (" + "\nunion all\n".join(f"select * from (with {q.G1}, {q.DAILY}, {q.adjacency('g1', 'dr', TW, 256, seed)}, {q.steps('g1', 'dr', TW)} {q.whole(TW, 9)})" for seed in range(1, 6)) + ") group by all")
 def w16(spark, d):
     return workloads.over_seeds(t.order_succession(spark, d), daily(spark, d), TW, 256, range(1, 6)).select(*TW, r6("mean_est"), r6("phi_exact"))

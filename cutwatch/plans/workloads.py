@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from cutwatch.functions import measures
-from cutwatch.operators import exact, snapshot, triples, windows
+from cutwatch.operators import exact, graph, snapshot, triples, windows
 from cutwatch.sources import tables as t
 from cutwatch.sources.scratch import Scratch
 
@@ -210,6 +210,24 @@ def walk_accuracy(spark: SparkSession, sf_dir: str, sizes: Sequence[int], runs:
     return out.groupBy("size", "m").agg(F.count(F.lit(1)).alias("n_runs"), F.avg("phi_exact").alias("phi_exact"), F.avg("phi_est").alias("phi_est"), F.avg(err).alias("rel_err"))
 
 
+def order_ablation(spark: SparkSession, sf_dir: str, orders: Sequence[str], ms: Sequence[int]) -> DataFrame:
+    """(order, brand, m, n_members, phi_exact, phi_est, n_steps, n_pathological, rate): the brands of the part graph,
+    scanned in each order."""
+    edges, by, scratch = t.basket(spark, sf_dir), ["order", "brand"], Scratch(spark, "orders")
+    own = t.table(spark, sf_dir, "part").select(F.col("p_brand").alias("brand"), F.col("p_partkey").alias("user"), F.lit(None).cast("timestamp_ntz").alias("first_ts"))
+    degrees, ranked, out = graph.degrees(edges), None, None
+    for order in orders:
+        one = windows.rank_members(own, ["brand"], order, degrees).select(F.lit(order).alias("order"), "brand", "user", "rank")
+        ranked = one if ranked is None else ranked.union(one)
+    ranked = scratch.save(ranked, "ranked")
+    for m in ms:
+        steps = scratch.save(snapshot.prefix_conductance(edges, ranked, by, m), f"steps-{m}")
+        whole = steps.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"), F.max_by("phi_exact", "rank").alias("phi_exact"), F.max_by("phi_est", "rank").alias("phi_est"))
+        one = whole.join(measures.pathology(steps, by, by), by, "left").withColumn("m", F.lit(m))
+        out = one if out is None else out.unionByName(one)
+    return out.withColumn("rate", F.try_divide("n_pathological", "n_steps")).select(*by, "m", "n_members", "phi_exact", "phi_est", "n_steps", "n_pathological", "rate")
+
+
 def over_seeds(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, seeds: Iterable[int]) -> DataFrame:
     """(by, mean_est, phi_exact) over hash seeds."""
     out = None

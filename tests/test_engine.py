@@ -230,6 +230,14 @@ def test_walks_do_not_depend_on_the_size_of_the_graph(spark):
     assert all(sum(r.size == s and r.run == n for r in near) == min(s, 32) for s in (5, 32, 100) for n in range(2))
 
 
+def test_order_ablation_runs_every_order(spark, sf):
+    got = q.QUERIES["w15_order_pathology"](spark, sf).collect()
+    assert {r["order"] for r in got} == {"outdegree_desc", "outdegree_asc", "id"}
+    by_id = {r.brand: (r.n_members, r.phi_exact, r.phi_est) for r in q.QUERIES["w15_order_ablation"](spark, sf).collect()}
+    assert {r.brand: (r.n_members, r.phi_exact, r.phi_est) for r in got if r["order"] == "id" and r.m == 256} == by_id
+    assert len({(r.brand, r.phi_exact) for r in got}) == len(by_id) and all(r.n_pathological <= r.n_steps for r in got if r.n_steps)
+
+
 def test_universe_in_blocks(spark, sf):
     e, own = t.order_succession(spark, sf), q.daily(spark, sf)
     one, many = (snapshot.overlaps(e, own, q.TW, 256, mode="universe", max_universe=n) for n in (100_000, 60))
