@@ -361,6 +361,20 @@ def m9(spark, d):
     return brute.graph_conductance(toy).select(r6("phi"), "mask", "n_vertices")
 
 
+_TOY_WHOLE = "ny as (select n_nationkey as v from nation join region on r_regionkey = n_regionkey where r_name in ('AFRICA', 'EUROPE')), toy as (select src, dst from g7 where src in (select v from ny) and dst in (select v from ny) and src <> dst)"
+
+
+@query("m9_graph_conductance_whole", f"""with {q.G7}, {_TOY_WHOLE}, ids as (select v, row_number() over (order by v) - 1 as b from (select src as v from toy union select dst from toy)),
+e as (select s.b as s, d.b as d from toy join ids s on s.v = src join ids d on d.v = dst),
+p as (select mask, count(case when (mask >> d) & 1 = 0 then 1 end) / count(*) as phi from range(1, (1 << (select cast(count(*) as integer) from ids)) - 1) m(mask) join e on (mask >> s) & 1 = 1 group by mask)
+select round(phi, 6) as phi, mask, cast(bit_count(mask) as integer) as n_vertices from p order by p.phi, mask limit 1""")
+def m9_whole(spark, d):
+    """The smallest conductance of all trade between nations of two regions."""
+    nation, region = t.table(spark, d, "nation"), t.table(spark, d, "region")
+    some = nation.join(region.filter(F.col("r_name").isin("AFRICA", "EUROPE")), nation.n_regionkey == region.r_regionkey).select(F.col("n_nationkey").cast("long").alias("v"))
+    return brute.graph_conductance(graph.restrict(t.nation_trade(spark, d), some).filter("src <> dst")).select(r6("phi"), "mask", "n_vertices")
+
+
 @query("m11_induced_edges", f"with {q.G1}, {q.DAILY} select x.topic, x.window_end, e.src, e.dst from dr x join g1 e on e.src = x.u join dr y on y.u = e.dst and y.topic = x.topic and y.window_end = x.window_end")
 def m11(spark, d):
     return graph.induced(t.order_succession(spark, d), daily(spark, d), TW)
@@ -778,6 +792,13 @@ def o_sets(spark, d):
     return of("click").intersect(of("purchase")).subtract(of("signup"))
 
 
+@query("o_setops_all", "(select user_id as \"user\" from events where event_type = 'click' intersect select user_id from events where event_type = 'purchase') except select user_id from events where event_type = 'signup'")
+def o_sets_all(spark, d):
+    """``o_setops`` over whole events; both may be empty where every user has signed up."""
+    of = lambda k: t.by_topic(t.activations(spark, d, [k]), "").select("user")
+    return of("click").intersect(of("purchase")).subtract(of("signup"))
+
+
 @query("o_topk_per_topic", "select topic, \"user\", n from (select event_type as topic, user_id as \"user\", count(*) as n, row_number() over (partition by event_type order by count(*) desc, user_id) as nth from events group by 1, 2) where nth <= 3")
 def o_topk(spark, d):
     n = types(spark, d).groupBy("topic", "user").agg(F.count(F.lit(1)).alias("n"))

@@ -238,6 +238,19 @@ def test_order_ablation_runs_every_order(spark, sf):
     assert len({(r.brand, r.phi_exact) for r in got}) == len(by_id) and all(r.n_pathological <= r.n_steps for r in got if r.n_steps)
 
 
+def test_set_operations_and_toy_take_whole_tables(spark, sf):
+    of = lambda k: {r.user for r in t.by_topic(t.activations(spark, sf, [k]), "").select("user").collect()}
+    assert {r.user for r in q.QUERIES["o_setops_all"](spark, sf).collect()} == (of("click") & of("purchase")) - of("signup")
+    names = {r.n_nationkey for r in spark.read.parquet(f"{sf}/nation.parquet").join(spark.read.parquet(f"{sf}/region.parquet"), F.col("n_regionkey") == F.col("r_regionkey")).filter("r_name in ('AFRICA', 'EUROPE')").collect()}
+    pairs = sorted((r.src, r.dst) for r in t.nation_trade(spark, sf).collect() if r.src in names and r.dst in names and r.src != r.dst)
+    ids = {v: i for i, v in enumerate(sorted({x for e in pairs for x in e}))}
+    phis = []
+    for mask in range(1, (1 << len(ids)) - 1):
+        inside = [not mask >> ids[d] & 1 for s, d in pairs if mask >> ids[s] & 1]
+        phis += [(sum(inside) / len(inside), mask)] if inside else []
+    assert [(r.phi, r.mask) for r in q.QUERIES["m9_graph_conductance_whole"](spark, sf).collect()] == [(round(min(phis)[0], 6), min(phis)[1])]
+
+
 def test_universe_in_blocks(spark, sf):
     e, own = t.order_succession(spark, sf), q.daily(spark, sf)
     one, many = (snapshot.overlaps(e, own, q.TW, 256, mode="universe", max_universe=n) for n in (100_000, 60))
