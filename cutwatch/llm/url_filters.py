@@ -22,7 +22,7 @@ from cutwatch.sources.scratch import Scratch
 #: The explicit rules (verdict, host, path) of the production query.
 RULES = [("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/")]
 BAD = "=bad"
-MIN_SUPPORT, MIN_CONFIDENCE, MIN_COUNT, LONGEST = 0.002, 0.8, 10, 4
+MIN_SUPPORT, MIN_CONFIDENCE, MIN_COUNT = 0.002, 0.8, 10
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -53,13 +53,13 @@ def tokens(url: Column) -> Column:
     return F.array_distinct(F.concat(labels, parts, F.coalesce(keys, F.array().cast("array<string>"))))
 
 
-def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT, longest: int = LONGEST) -> DataFrame:
+def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT) -> DataFrame:
     """(tokens array<string>, confidence double, support double) of the rules that stay."""
     marked = F.when(F.coalesce(F.col(bad).cast("boolean"), F.lit(False)), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))
     items = labelled.filter(F.col(url).isNotNull()).select(F.concat(tokens(F.col(url)), marked).alias("items")).filter(F.size("items") > 0)
     model = FPGrowth(itemsCol="items", minSupport=min_support, minConfidence=min_confidence).fit(items)
     scratch = Scratch(labelled.sparkSession, "urls")
-    sets = scratch.save(model.freqItemsets.filter(F.size("items") <= longest + 1), "itemsets")
+    sets = scratch.save(model.freqItemsets, "itemsets")
     total = items.count()
     bare = sets.filter(~F.array_contains("items", BAD)).select(F.sort_array("items").alias("tokens"), F.col("freq").alias("n"))
     with_bad = sets.filter(F.array_contains("items", BAD)).select(F.sort_array(F.array_remove("items", BAD)).alias("tokens"), F.col("freq").alias("n_bad"))

@@ -368,6 +368,14 @@ def test_url_rules_are_mined(spark):
     assert url_filters.judge(df.limit(0), url_filters.mine(df.limit(0))).count() == 0
 
 
+def test_url_rules_may_be_long(spark):
+    """Five segments together are bad, any four are not."""
+    every = ["ab", "cd", "ef", "gh", "ij"]
+    rows = [(f"http://s{k}x{i}/{'/'.join(x for j, x in enumerate(every) if j != i)}", i == 5) for i in range(6) for k in range(40)]
+    df = spark.createDataFrame(rows, "url string, bad boolean")
+    assert [sorted(r.tokens) for r in url_filters.mine(df, min_support=0.05).collect()] == [[f"p:{x}" for x in every]]
+
+
 # packing
 
 
