@@ -641,7 +641,7 @@ def w7(spark, d):
 
 @query("w8_random_topics")
 def w8(spark, d):
-    return workloads.random_topics(spark, d, 10)
+    return workloads.random_topics(spark, d, 10, 40_000).select(*TW, "method", "n_members", "n_events", r6("phi"), "ops")
 
 
 @query("w10_pseudo_topics", "select count(distinct topic) as topics, count(distinct topic) * 5000 as vertex_bytes, count(distinct topic) * 30000 as triple_bytes from (select event_type || '/' || cast(json_extract(props, '$.k') as varchar) || '/' || cast(user_id % 10 as varchar) as topic from events)")
@@ -649,6 +649,12 @@ def w10(spark, d):
     return workloads.memory(spark, d, 40_000)
 
 
+@query("w10_built_filters")
+def w10b(spark, d):
+    """``w10_pseudo_topics`` gives the bytes by formula; here the filters are built and their packed bytes summed."""
+    return workloads.built_memory(spark, d, 40_000)
+
+
 @query("w11_sample_phi")
 def w11(spark, d):
     sizes = [*range(100, 1000, 100), *range(1000, 10_001, 1000)]

@@ -11,7 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from cutwatch.functions import measures
+from cutwatch.functions import filters, measures
+from cutwatch.functions.hashing import pair_id
 from cutwatch.operators import exact, graph, snapshot, triples, windows
 from cutwatch.sources import tables as t
 from cutwatch.sources.scratch import Scratch
@@ -79,17 +80,63 @@ def vertex_vs_edge(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
     return both.groupBy(measures.bucket(x).alias("bucket")).agg(F.count(F.lit(1)).alias("n"), F.avg(measures.relative_error(x, F.col("v"))).alias("err_vertex"), F.avg(measures.relative_error(x, F.col("e"))).alias("err_edge"))
 
 
-def random_topics(spark: SparkSession, sf_dir: str, n: int = 10, seed: int = 1) -> DataFrame:
-    """(topic, window_end, n_members, n_events) of every hourly window of n topics drawn by seeded hash."""
+def drawn_topics(spark: SparkSession, sf_dir: str, n: int = 10, seed: int = 1) -> DataFrame:
+    """Activations of n topics drawn by seeded hash."""
     act = t.by_topic(t.activations(spark, sf_dir), "k=")
     drawn = act.select("topic").distinct().orderBy(F.xxhash64("topic", F.lit(seed)), "topic").limit(n)
-    act = act.join(F.broadcast(drawn), "topic", "left_semi")
-    own = windows.hop_members(act).groupBy(*TW).agg(F.count(F.lit(1)).alias("n_members"))
-    slot = act.groupBy("topic", F.date_trunc("hour", "ts").alias("h")).agg(F.count(F.lit(1)).alias("n"))
-    spread = slot.select("topic", "n", "h", F.explode(F.sequence(F.lit(1), F.lit(24))).alias("k"))
-    spread = spread.select("topic", "n", (F.unix_seconds("h") + 3600 * F.col("k")).alias("s"))
-    events = spread.groupBy("topic", F.col("s").cast("timestamp").cast("timestamp_ntz").alias("window_end")).agg(F.sum("n").alias("n_events"))
-    return own.join(events, TW)
+    return Scratch(spark, "drawn").save(act.join(F.broadcast(drawn), "topic", "left_semi"), "activations")
+
+
+def random_topics(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000, seed: int = 1) -> DataFrame:
+    """(topic, window_end, method, n_members, n_events, phi, ops) of every hourly window of n drawn topics, by each
+    method: 'exact per event' and 'vertex filter' update on every event, in ``event_series``, and end at the window's
+    value; 'exact batch' counts once a window; 'exact sliding' and 'triple sliding' carry a set from window to window.
+
+    ops are probes (``measures.op_counts``); a sliding method's are those of the members that enter or leave.
+    """
+    edges, act = t.order_succession(spark, sf_dir), drawn_topics(spark, sf_dir, n, seed)
+    scratch = Scratch(spark, "random-topics")
+    own, degrees = scratch.save(windows.hop_members(act), "members"), scratch.save(graph.degrees(edges), "degrees")
+    spread = in_windows(act).groupBy(*TW).agg(F.count(F.lit(1)).alias("n_events"))
+    ops = scratch.save(measures.op_counts(own.select(*TW, "user"), degrees, spread, TW, m), "ops")
+    moved = windows.deltas(act).join(degrees, F.col("user") == F.col("v"), "left").groupBy(*TW).agg(F.count(F.lit(1)).alias("moved"), F.sum(F.coalesce(F.col("out_deg") + F.col("in_deg"), F.lit(0))).alias("moved_deg"))
+    ops = ops.join(moved, TW, "left").fillna(0, ["moved", "moved_deg"])
+    last = event_series(spark, sf_dir, n, m, seed).groupBy(*TW).agg(F.max_by(F.struct("phi_exact", "phi_est"), "rank").alias("p")).select(*TW, "p.*")
+    last = scratch.save(last, "series")
+    batch = exact.conductance(edges, own, TW)
+    slid = exact.sliding(edges, act).select(*TW, F.col("phi_exact").alias("phi"))
+    triple = triples.replay(edges, act, m).select(*TW, F.col("phi_est").alias("phi"))
+    each = (
+        ("exact per event", last.select(*TW, F.col("phi_exact").alias("phi")), F.col("exact_probes")),
+        ("exact batch", batch.select(*TW, F.col("phi_exact").alias("phi")), F.col("batch_probes")),
+        ("vertex filter", last.select(*TW, F.col("phi_est").alias("phi")), F.col("filter_probes")),
+        ("exact sliding", slid, F.col("moved_deg")),
+        ("triple sliding", triple, F.col("moved_deg") * 3 + 3 * m),
+    )
+    out = None
+    for name, phi, work in each:
+        one = ops.withColumn("ops", work.cast("long")).join(phi, TW, "left").select(*TW, F.lit(name).alias("method"), "n_members", "n_events", "phi", "ops")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def in_windows(act: DataFrame) -> DataFrame:
+    """(topic, window_end, event_id, user, ts): every event in each of the 24 hourly windows that hold it."""
+    spread = act.select("topic", "event_id", "user", "ts", F.explode(F.sequence(F.lit(1), F.lit(24))).alias("k"))
+    end = (F.unix_seconds(F.date_trunc("hour", "ts")) + 3600 * F.col("k")).cast("timestamp").cast("timestamp_ntz")
+    return spread.select("topic", end.alias("window_end"), "event_id", "user", F.col("ts").cast("timestamp_ntz").alias("ts"))
+
+
+def event_series(spark: SparkSession, sf_dir: str, n: int, m: int, seed: int = 1) -> DataFrame:
+    """(topic, window_end, event_id, ts, rank, phi_exact, phi_est) after every event of every hourly window of the topics of
+    ``drawn_topics``: the value of the prefix that ends with the user who came last."""
+    edges, act = t.order_succession(spark, sf_dir), drawn_topics(spark, sf_dir, n, seed)
+    scratch = Scratch(spark, "event-series")
+    own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
+    series = snapshot.prefix_conductance(edges, own, TW, m).select(*TW, "rank", "phi_exact", "phi_est")
+    events = in_windows(act).join(own.select(*TW, "user", "rank"), [*TW, "user"])
+    w = W.partitionBy(*TW).orderBy("ts", "rank", "event_id").rowsBetween(W.unboundedPreceding, 0)
+    return events.withColumn("rank", F.max("rank").over(w)).join(series, [*TW, "rank"]).select(*TW, "event_id", "ts", "rank", "phi_exact", "phi_est")
 
 
 def pseudo_topics(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -106,6 +153,27 @@ def memory(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
     return n.select("topics", measures.state_bytes(F.col("topics"), m, kind="vertex").alias("vertex_bytes"), measures.state_bytes(F.col("topics"), m).alias("triple_bytes"))
 
 
+def built_memory(spark: SparkSession, sf_dir: str, m: int, counter_bits: int = 2) -> DataFrame:
+    """(topics, vertex_bytes, triple_bytes): the filters of all pseudo-topics at once, built, packed and measured: the
+    members of each, and its edges inside, into and out of the set."""
+    edges, own = t.order_succession(spark, sf_dir), pseudo_topics(spark, sf_dir).select("topic", "user").distinct()
+    own = Scratch(spark, "pseudo").save(own, "members")
+    size = lambda f, bits: F.octet_length(filters.pack(f, m, bits)).cast("long")
+    vertex = filters.build(own, ["topic"], "user", m).select("topic", size(F.col("f"), 1).alias("n"))
+    ids = edges.select("src", "dst", pair_id("src", "dst").alias("e"))
+    tail = own.select("topic", F.col("user").alias("src"), F.lit(True).alias("s"))
+    head = own.select("topic", F.col("user").alias("dst"), F.lit(True).alias("d"))
+    out = ids.join(tail, "src").join(head, ["topic", "dst"], "left")
+    into = ids.join(head, "dst").join(tail, ["topic", "src"], "left_anti")
+    sets = out.select("topic", F.when(F.col("d"), "inside").otherwise("out").alias("part"), "e").union(into.select("topic", F.lit("in").alias("part"), "e"))
+    counts = filters.counting_build(sets, ["topic", "part"], "e", m, counter_bits=counter_bits)
+    built = filters.as_map(counts, ["topic", "part"])
+    every = own.select("topic").distinct().crossJoin(spark.createDataFrame([("inside",), ("in",), ("out",)], "part string"))
+    none = F.map_from_arrays(F.array().cast("array<int>"), F.array().cast("array<int>"))
+    triple = every.join(built, ["topic", "part"], "left").select(size(F.coalesce(F.col("f").cast("map<int,int>"), none), counter_bits).alias("n"))
+    return vertex.agg(F.count(F.lit(1)).alias("topics"), F.sum("n").alias("vertex_bytes")).crossJoin(triple.agg(F.sum("n").alias("triple_bytes")))
+
+
 def walk(size: int, run: int, starts: Sequence[int], seed: int = 1) -> Generator[int, Sequence[int], dict[int, int]]:
     """One walk over out-edges, until ``size`` distinct vertices are met: asks for the out-edges of a vertex by yielding
     it and is sent them, in order; returns vertex -> rank. ``starts`` are the vertices with out-edges, in order.

@@ -251,6 +251,22 @@ def test_set_operations_and_toy_take_whole_tables(spark, sf):
     assert [(r.phi, r.mask) for r in q.QUERIES["m9_graph_conductance_whole"](spark, sf).collect()] == [(round(min(phis)[0], 6), min(phis)[1])]
 
 
+def test_random_topics_run_every_method(spark, sf):
+    got = workloads.random_topics(spark, sf, 2, 40_000).cache()
+    by = {k: {(r.topic, r.window_end): r.phi for r in got.filter(F.col("method") == k).collect()} for k in ("exact per event", "exact batch", "exact sliding", "vertex filter", "triple sliding")}
+    batch = by["exact batch"]
+    assert batch and all(v.keys() == batch.keys() for v in by.values())
+    for k in ("exact per event", "exact sliding"):
+        assert all(v is batch[w] is None or abs(v - batch[w]) < 1e-12 for w, v in by[k].items())
+    assert all(v is batch[w] is None or v <= batch[w] + 1e-12 for w, v in by["vertex filter"].items())
+    assert got.filter("ops is null or ops < 0").isEmpty()
+
+
+def test_built_filters_take_what_the_formula_says(spark, sf):
+    a, b = workloads.built_memory(spark, sf, 512).first(), workloads.memory(spark, sf, 512).first()
+    assert tuple(a) == tuple(b)
+
+
 def test_universe_in_blocks(spark, sf):
     e, own = t.order_succession(spark, sf), q.daily(spark, sf)
     one, many = (snapshot.overlaps(e, own, q.TW, 256, mode="universe", max_universe=n) for n in (100_000, 60))
