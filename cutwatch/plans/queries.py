@@ -629,6 +629,12 @@ def w5(spark, d):
     return workloads.bucket_sweep(t.order_succession(spark, d), daily(spark, d), TW, (128, 256, 512, 1024, 10000)).select("bucket", "m", "n", r6("avg_rel_err"))
 
 
+@query("w5_topic_m_sweep")
+def w5t(spark, d):
+    """``w5_bucket_m_sweep`` has the event types in days; here are all supported topics in hourly windows, on two graphs."""
+    return workloads.topic_sweep(spark, d, (128, 256, 512, 1024, 10_000, 20_000, 40_000)).select("graph", "bucket", "m", "n", r6("avg_rel_err"))
+
+
 @query("w6_streaming_accuracy")
 def w6(spark, d):
     return workloads.slide_series(spark, d, 30_000).select(*TW, "n_members", r6("phi_exact"), r6("phi_est"))
@@ -636,7 +642,7 @@ def w6(spark, d):
 
 @query("w7_vertex_vs_edge_error")
 def w7(spark, d):
-    return workloads.vertex_vs_edge(spark, d, 1024).select("bucket", "n", r6("err_vertex"), r6("err_edge"))
+    return workloads.vertex_vs_edge(spark, d, (1024, 10_000, 40_000)).select("bucket", "m", "n", r6("err_vertex"), r6("err_edge"))
 
 
 @query("w8_random_topics")

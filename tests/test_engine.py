@@ -267,6 +267,19 @@ def test_built_filters_take_what_the_formula_says(spark, sf):
     assert tuple(a) == tuple(b)
 
 
+def test_sweeps_take_every_supported_topic_and_window(spark, sf):
+    act = t.by_topic(t.activations(spark, sf), "k=")
+    many = [r.topic for r in act.groupBy("topic").count().filter("count >= 12").collect()]
+    own = windows.hop_members(act.filter(F.col("topic").isin(many)))
+    want = {}
+    for name, e in (("orders", t.order_succession(spark, sf)), ("reply", t.reply(spark, sf))):
+        want[name] = exact.conductance(e, own, q.TW).filter("phi_exact <> 0").count()
+    got = workloads.topic_sweep(spark, sf, (256, 40_000), 12).groupBy("graph", "m").agg(F.sum("n").alias("n")).collect()
+    assert len(many) > 1 and {(r.graph, r.m): r.n for r in got} == {(k, m): n for k, n in want.items() for m in (256, 40_000)}
+    both = workloads.vertex_vs_edge(spark, sf, (40_000,), 12).agg(F.sum("n").alias("n")).first()
+    assert both.n == want["orders"]
+
+
 def test_universe_in_blocks(spark, sf):
     e, own = t.order_succession(spark, sf), q.daily(spark, sf)
     one, many = (snapshot.overlaps(e, own, q.TW, 256, mode="universe", max_universe=n) for n in (100_000, 60))
