@@ -13,20 +13,21 @@ def components(links: DataFrame, scratch: Scratch, name: str = "cc") -> DataFram
     and loops allowed, nulls ignored); nodes without a link to another are not listed.
 
     Each round points every node of an edge at the least node its neighbourhood knows (first the larger neighbours,
-    then the smaller), so trees halve in height; only tables cross rounds, none is collected. Both halves of a round
-    aggregate and join over one partitioning, so a round shuffles the edges three times.
+    then the smaller), so trees halve in height; only tables cross rounds, none is collected. Minima combine before
+    their shuffle, and are written before the edges meet them again: that join then deals out both of its sides, so
+    Spark may split the edges of a hub over tasks.
     """
     edges = links.filter("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     edges = scratch.save(edges, f"{name}-0")
     turn, before = 0, _sum(edges)
     while True:
         # larger neighbours of a node follow the node's least neighbour
-        both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))).repartition("u")
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
+        both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        least = scratch.save(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("m", "u").alias("m")), f"{name}-least")
         wide = both.filter("v > u").join(least.hint("merge"), "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        wide = wide.union(least.filter("m < u").select("u", F.col("m").alias("v"))).repartition("u")
+        wide = scratch.save(wide.union(least.filter("m < u").select("u", F.col("m").alias("v"))), f"{name}-wide")
         # then its smaller neighbours, and itself, follow the least of them
-        small = wide.groupBy("u").agg(F.min("v").alias("m"))
+        small = scratch.save(wide.groupBy("u").agg(F.min("v").alias("m")), f"{name}-small")
         narrow = wide.join(small.hint("merge"), "u").filter("v > m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         edges = scratch.save(narrow.union(small.select("u", F.col("m").alias("v"))).distinct(), f"{name}-{turn + 1}")
         scratch.drop(f"{name}-{turn}")

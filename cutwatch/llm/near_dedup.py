@@ -6,10 +6,13 @@ evaluations of plain minhash for the same number of values. Both agree between t
 their similarity, so bands over values of both kinds keep an unbiased estimate. Values are banded; texts that share
 a band are candidates, and every candidate pair is confirmed on the full sets.
 
-Scale: equal sets are folded to one representative first, by digest. In a band's bucket no pairs are spread out:
-each member is compared with the bucket's centre, the member that meets most others over its own buckets. Links found so far are closed to components; buckets that still hold several
-components then get their remaining pairs, those across components only, of which bounds on the overlap leave few. With the default 40 bands of 5 values, a
-pair of similarity 0.8 shares no bucket with probability 1.2e-7.
+Scale: equal sets are folded to one representative first, by digest. A bucket's pairs are not spread out: each member
+is compared with the bucket's centre, the member that meets most others over its own buckets, and the links found are
+closed to components. What may be left are links across the components of a bucket. Buckets of up to ``SMALL`` members
+list those pairs. Documents chained by larger buckets form a cloud, whose pairs are never listed: a bound on the
+overlap leaves few documents, and these meet in blocks of bounded size, whole sets against whole sets inside a task,
+which returns links alone. With the default 40 bands of 5 values, a pair of similarity 0.8 shares no bucket with
+probability 1.2e-7.
 
 Nulls: a null text has an empty set and no links; a row with a null id keeps a null component and is kept. Repeated
 ids belong to one component; repeated rows return as often as they occur. Empty tables give empty results.
@@ -29,7 +32,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from cutwatch.llm.components import components
-from cutwatch.llm.words import LOWER, utf8
+from cutwatch.llm.memo import Memo, kept
+from cutwatch.llm.words import LOWER, fresh, utf8
 from cutwatch.sources.scratch import Scratch
 
 BANDS, ROWS, SEED = 40, 5, 20240607
@@ -37,25 +41,17 @@ BANDS, ROWS, SEED = 40, 5, 20240607
 SLACK = 0.17
 #: Members up to which a bucket's pairs are simply listed; documents up to which a shingle is rare in a cloud.
 SMALL, RARE = 48, 16
-#: Words whose hashes a worker remembers.
-REMEMBERED = 400_000
-
-_words: dict[bytes, int] = {}
-
-
-def _word_hash(word: bytes) -> int:
-    h = _words[word] = xxhash.xxh3_64_intdigest(word)
-    return h
-
+#: Documents and shingles of a block, about; shingles that are compared at once.
+BLOCK, BLOCK_ITEMS, WIDTH = 256, 500_000, 4096
 
 def shingles(raw: bytes, width: int) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the shingles of ``width`` words; of the whole sequence if it is shorter."""
     words = raw.translate(LOWER).split()
     if not words:
         return np.empty(0, dtype=np.uint64)
-    if len(_words) > REMEMBERED:
-        _words.clear()
-    hashes = np.array([_words.get(w) or _word_hash(w) for w in words], dtype=np.uint64)
+    known = kept("near", "words", lambda: Memo(xxhash.xxh3_64_intdigest))
+    known.trim()
+    hashes = np.array([known[w] for w in words], dtype=np.uint64)
     span = min(width, len(hashes))
     with np.errstate(over="ignore"):
         mixed = np.full(len(hashes) - span + 1, span, dtype=np.uint64)
@@ -74,8 +70,9 @@ class Signer:
         self.mask = np.array([draw.getrandbits(64) for _ in range(n)], dtype=np.uint64)
         self.odd = np.array([draw.getrandbits(64) | 1 for _ in range(n)], dtype=np.uint64)
         self.bands, self.rows = bands, rows
-        # the minima and maxima of a function are dealt to different bands
-        self.deal = np.array(draw.sample(range(2 * n), bands * rows))
+        # minima and maxima take turns; a function's two are as far apart as can be, so in different bands
+        order = draw.sample(range(n), n)
+        self.deal = np.array([x for k in range(n) for x in (order[k], n + order[(k + n // 2) % n])][: bands * rows])
 
     def __call__(self, items: np.ndarray) -> np.ndarray:
         low = np.full(len(self.odd), np.iinfo(np.uint64).max, dtype=np.uint64)
@@ -188,18 +185,20 @@ def links(reps: DataFrame, sets, scratch: Scratch, percent: int) -> DataFrame:
     placed = shared.select("key", "centre", "rep", "n").join(known.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     mixed = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo <> hi and size > 2").select("key", "size")
     rest = scratch.save(placed.join(mixed.hint("merge"), "key"), "rest")
-    large = rest.filter(F.col("size") > SMALL)
-    bound, common = rest.withColumns({"cloud": F.lit(None).cast(rest.schema["rep"].dataType), "f": F.col("n")}), None
+    large, few = rest.filter(F.col("size") > SMALL), rest.filter(F.col("size") <= SMALL).select("key", "rep", "n", "component")
+    few, more = few.withColumn("cloud", F.lit(None).cast(rest.schema["rep"].dataType)), []
     if not large.isEmpty():
-        reach, common = _reach(large, first, full, scratch, percent)
-        bound = scratch.save(rest.join(reach, "rep", "left").withColumn("f", F.coalesce("f", "n")), "bounded")
-    x, y = (bound.select("key", "rep", "n", "component", "cloud", "f").alias(a) for a in "xy")
+        docs, common = _reach(large, first, full, scratch, percent)
+        few = few.drop("cloud").join(docs.select("rep", "cloud").hint("merge"), "rep", "left")
+        more = [common]
+        first = first.union(scratch.save(_blocks(docs.filter("hard"), full, sigs, percent), "block-links"))
+    x, y = few.alias("x"), few.alias("y")
     apart = F.coalesce(F.col("x.cloud") != F.col("y.cloud"), F.lit(True))
-    enough = apart | (F.least("x.f", "y.f") * (100 + percent) >= (F.col("x.n") + F.col("y.n")) * percent)
-    across = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")) & _fits(F.col("x.n"), F.col("y.n"), percent) & enough)
+    across = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")) & _fits(F.col("x.n"), F.col("y.n"), percent) & apart)
     across = across.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b"))
-    across = (across.union(common) if common is not None else across).distinct()
-    return first.union(confirmed(across, "rest"))
+    for pairs in more:
+        across = across.union(pairs)
+    return first.union(confirmed(across.distinct(), "rest"))
 
 
 def _reach(rest: DataFrame, first: DataFrame, full: DataFrame, scratch: Scratch, percent: int) -> tuple[DataFrame, DataFrame]:
@@ -208,7 +207,8 @@ def _reach(rest: DataFrame, first: DataFrame, full: DataFrame, scratch: Scratch,
     A cloud is a set of documents chained by buckets of more than ``SMALL`` members. The shingles that a document does
     not share with the cloud's centre are listed; those in at most ``RARE`` documents of the cloud are rare. Two
     documents of a cloud overlap in at most min(f, f) shingles, f being a document's shingles that are not rare, plus
-    the rare ones they share. Returns (rep, cloud, f), and the pairs (a, b) that share rare shingles and may be similar.
+    the rare ones they share. Returns (rep, n, component, cloud, f, hard), hard being those whose shingles that are
+    not rare could do for a link, and the pairs (a, b) not both hard that share rare shingles and may be similar.
     """
     chained = components(rest.select(F.col("rep").alias("a"), F.col("centre").alias("b")), scratch, "clouds")
     docs = rest.select("rep", "n", "component").distinct().join(chained.select(F.col("node").alias("rep"), F.col("component").alias("cloud")), "rep")
@@ -231,13 +231,71 @@ def _reach(rest: DataFrame, first: DataFrame, full: DataFrame, scratch: Scratch,
     rare = listed.groupBy("cloud", "shingle").agg(F.count(F.lit(1)).alias("times")).filter(F.col("times") <= RARE)
     rare = scratch.save(listed.join(rare, ["cloud", "shingle"]), "rare")
     f = rare.groupBy("rep").agg((F.first("n") - F.count(F.lit(1))).alias("f"))
-    f = scratch.save(docs.select("rep", "n", "cloud").join(f, "rep", "left").select("rep", "cloud", F.coalesce("f", "n").alias("f")), "reach")
-    some = rare.filter("times > 1").join(f.select("rep", "f"), "rep").select("cloud", "shingle", "rep", "n", "component", "f")
+    docs = docs.select("rep", "n", "component", "cloud").join(f, "rep", "left").withColumn("f", F.coalesce("f", "n"))
+    # a partner has at least percent of a document's shingles, so one with fewer that are not rare needs rare ones
+    docs = scratch.save(docs.withColumn("hard", F.col("f") * 100 >= F.col("n") * percent), "reach")
+    some = rare.filter("times > 1").join(docs.select("rep", "f", "hard"), "rep").select("cloud", "shingle", "rep", "n", "component", "f", "hard")
     x, y = some.alias("x"), some.alias("y")
-    met = x.join(y, (F.col("x.cloud") == F.col("y.cloud")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")))
+    met = x.join(y, (F.col("x.cloud") == F.col("y.cloud")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.component") != F.col("y.component")) & ~(F.col("x.hard") & F.col("y.hard")) & _fits(F.col("x.n"), F.col("y.n"), percent))
     need = (F.first("x.n") + F.first("y.n")) * percent
     pairs = met.groupBy(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).agg(((F.least(F.first("x.f"), F.first("y.f")) + F.count(F.lit(1))) * (100 + percent) >= need).alias("may"))
-    return f, pairs.filter("may").select("a", "b")
+    return docs, pairs.filter("may").select("a", "b")
+
+
+def _overlaps(xs: list[np.ndarray], ys: list[np.ndarray]) -> np.ndarray:
+    """Common items of each of ``xs`` with each of ``ys``; only items of more than one set are compared."""
+    flat = np.concatenate(xs + ys)
+    _, code, times = np.unique(flat, return_inverse=True, return_counts=True)
+    owner = np.repeat(np.arange(len(xs) + len(ys)), [len(x) for x in xs + ys])
+    place = np.cumsum(times > 1) - 1
+    shared = times[code] > 1
+    place, owner = place[code[shared]], owner[shared]
+    order = np.argsort(place, kind="stable")
+    place, owner = place[order], owner[order]
+    out = np.zeros((len(xs), len(ys)), dtype=np.float32)
+    for low in range(0, int(place[-1]) + 1 if len(place) else 0, WIDTH):
+        lo, hi = np.searchsorted(place, (low, low + WIDTH))
+        grid = np.zeros((len(xs) + len(ys), WIDTH), dtype=np.float32)
+        grid[owner[lo:hi], place[lo:hi] - low] = 1
+        out += grid[: len(xs)] @ grid[len(xs) :].T
+    return out
+
+
+def _blocks(docs: DataFrame, full: DataFrame, sigs: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) across the components of each cloud of ``docs`` (rep, n, component, cloud). Documents are dealt
+    to blocks by hash, and every two blocks of a cloud meet in one task, so no group grows with a cloud."""
+    n_blocks = F.ceil(F.greatest(F.count(F.lit(1)) / BLOCK, F.sum("n") / BLOCK_ITEMS)).cast("int")
+    dealt = docs.select("rep", "n", "component", "cloud").join(docs.groupBy("cloud").agg(n_blocks.alias("n_blocks")), "cloud")
+    dealt = dealt.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("n_blocks")).cast("int"))
+    dealt = dealt.join(full.withColumnRenamed("_id", "rep").hint("merge"), "rep").join(sigs.hint("merge"), "rep")
+    met = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)))
+    met = met.select("cloud", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "rep", "n", "component", "items", "sig")
+    kind, least = docs.schema["rep"].dataType.simpleString(), percent / 100 - SLACK
+
+    def pairs(group: pa.Table) -> pa.Table:
+        i, j = group.column("i")[0].as_py(), group.column("j")[0].as_py()
+        block, n = group.column("block").to_numpy(), group.column("n").to_numpy()
+        left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
+        _, component = np.unique(np.array(group.column("component").to_pylist()), return_inverse=True)
+        sig = np.frombuffer(b"".join(group.column("sig").to_pylist()), np.uint8).reshape(len(n), -1)
+        may = component[left][:, None] != component[right]
+        may &= np.minimum(n[left][:, None], n[right]) * 100 >= np.maximum(n[left][:, None], n[right]) * percent
+        may &= (left[:, None] < right) if i == j else True
+        for row, x in enumerate(left):
+            own = np.flatnonzero(may[row])
+            may[row, own] = (sig[right[own]] == sig[x]).sum(axis=1) >= least * sig.shape[1]
+        a, b = np.flatnonzero(may.any(axis=1)), np.flatnonzero(may.any(axis=0))
+        if not len(a):
+            return group.slice(0, 0).select(["rep", "rep"]).rename_columns(["a", "b"])
+        items = group.column("items").to_pylist()
+        sets = lambda at: [np.frombuffer(items[k], np.uint64) for k in at]
+        both = _overlaps(sets(left[a]), sets(right[b]))
+        good = may[np.ix_(a, b)] & (both * (100 + percent) >= (n[left[a]][:, None] + n[right[b]]) * percent)
+        x, y = np.nonzero(good)
+        rep = group.column("rep")
+        return pa.table({"a": rep.take(pa.array(left[a][x])), "b": rep.take(pa.array(right[b][y]))})
+
+    return met.groupBy("cloud", "i", "j").applyInArrow(pairs, f"a {kind}, b {kind}")
 
 
 def near_duplicates(docs: DataFrame, id: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
@@ -261,7 +319,8 @@ def keep_one(docs: DataFrame, id: str = "doc_id", text: str = "text", width: int
     """``docs`` with one row of each group of near-duplicates: that of the smallest id, of the least text if rows
     share it. Rows with a null id have no links and stay."""
     found = near_duplicates(docs.select(id, text), id, text, width, percent)
-    kept = found.filter(F.col("kept") & F.col(id).isNotNull()).select(F.col(id).alias("_kept")).distinct()
-    nth = F.row_number().over(W.partitionBy("_kept").orderBy(text))
-    one = docs.join(kept, F.col(id) == F.col("_kept")).withColumn("_nth", nth).filter("_nth = 1")
+    own, place = fresh(docs, "_kept", "_nth")
+    chosen = found.filter(F.col("kept") & F.col(id).isNotNull()).select(F.col(id).alias(own)).distinct()
+    nth = F.row_number().over(W.partitionBy(own).orderBy(text))
+    one = docs.join(chosen, F.col(id) == F.col(own)).withColumn(place, nth).filter(F.col(place) == 1)
     return one.select(*(F.col(f"`{c}`") for c in docs.columns)).union(docs.filter(F.col(id).isNull()))
