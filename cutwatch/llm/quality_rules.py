@@ -5,14 +5,11 @@ Every text gets integer statistics in one Arrow pass. Rates (per mille of words
 merge by adding counts, so a stratum with too few texts uses the merged sketch of its language, and a language with
 too few that of the corpus.
 
-``keep`` rejects a text where a rate passes the upper fence of its stratum: the median and ``WIDE`` times the distance
-from there to the quantile ``UPPER``, so more than a third of a stratum may be bad without moving it. No cutoff stands
-beside it; ``NOISE`` only stands in where a stratum has (nearly) no spread, and a text's count must pass what the fence
-gives by ``CHANCE`` standard deviations of chance, so short texts are not rejected for one or two occurrences.
-
-``score``, the registered query, is held to its SQL twin, whose fence is another: the median and ``SPREAD`` times its
-distance to the lower quartile, twice the median at least, and the fixed floors ``LEAST``, which decide nearly always.
-``decisions`` tells how both differ.
+A text is rejected where a rate passes the upper fence of its stratum: the median and ``WIDE`` times the distance from
+there to the quantile ``UPPER``, so more than a third of a stratum may be bad without moving it. No fixed cutoff stands
+beside it; ``NOISE``, a few per mille, only stands in where a stratum has (nearly) no spread, and a text's count must
+pass what the fence gives by ``CHANCE`` standard deviations of chance, so short texts are not rejected for one or two
+occurrences. ``decisions`` tells which strata the sketches fence, and which texts that decides.
 
 Nulls: a null text counts as empty; null language or source is the stratum ''. Repeated rows count and return as often
 as they occur. An empty table gives an empty result. Columns beside those named are never touched.
@@ -28,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from cutwatch.llm.words import utf8
+from cutwatch.llm.words import fresh, utf8
 from cutwatch.sources.scratch import Scratch
 
 #: Symbols whose use is counted.
@@ -37,15 +34,13 @@ SYMBOLS = "#*$%&|<>"
 GAMMA = 1.02
 #: Texts that a stratum needs to be judged by its own sketch.
 MIN_TEXTS = 30
-#: Width of the fence in distances between the median and the lower quartile.
-SPREAD = 6
-#: Least fence of each rate, per mille.
-LEAST = {"symbol_rate": 100, "dup_line_rate": 500, "repeat_rate": 200, "echo_rate": 150, "shout_rate": 400}
+#: Fixed cutoffs, per mille, that ``decisions`` compares the fences with; no verdict uses them.
+FIXED = {"symbol_rate": 100, "dup_line_rate": 500, "repeat_rate": 200, "echo_rate": 150, "shout_rate": 400}
 #: The quantile that sets the upper fence, and the fence's distance from the median in distances to it: about 2.9
 #: standard deviations where rates are normal.
 UPPER, WIDE = 0.625, 9
 #: Upper fence of a stratum without spread, per mille; chance repeats of windows grow with a text's length.
-NOISE = dict.fromkeys(LEAST, 5) | {"repeat_rate": 50}
+NOISE = dict.fromkeys(FIXED, 5) | {"repeat_rate": 50}
 #: Standard deviations of chance (Poisson) that a text's count must pass the fence by.
 CHANCE = 3
 #: Counts that one occurrence adds: a repeated window is found twice, and covers ten words.
@@ -118,9 +113,9 @@ def sketch(stats: DataFrame, keys: list[str]) -> DataFrame:
     return stats.select(*keys, each).groupBy(*keys, F.col("m.rate").alias("rate"), bucket.alias("bucket")).agg(F.count(F.lit(1)).alias("n"))
 
 
-def fences(leaf: DataFrame, keys: list[str], upper: bool = False) -> DataFrame:
+def fences(leaf: DataFrame, keys: list[str]) -> DataFrame:
     """(keys, one column per rate) for every stratum of ``leaf``, sketches of ``sketch``; all keys first to last
-    are dropped from the right until a stratum holds ``MIN_TEXTS`` texts. ``upper``: the fences of ``keep``."""
+    are dropped from the right until a stratum holds ``MIN_TEXTS`` texts."""
     strata = leaf.select(*keys).distinct()
     out = None
     for depth in range(len(keys), -1, -1):
@@ -130,38 +125,47 @@ def fences(leaf: DataFrame, keys: list[str], upper: bool = False) -> DataFrame:
         ranked = merged.withColumn("upto", F.sum("n").over(w.orderBy("bucket"))).withColumn("total", F.sum("n").over(w))
         value = F.when(F.col("bucket") < 0, 0.0).otherwise(F.pow(F.lit(GAMMA), F.col("bucket")))
         at = lambda q: F.min(F.when(F.col("upto") >= F.lit(q) * F.col("total"), value))
-        quartiles = ranked.groupBy(*level, "rate").agg(at(0.25).alias("q25"), at(0.5).alias("q50"), at(UPPER).alias("qup"), F.max("total").alias("total"))
-        least = F.element_at(F.create_map(*(F.lit(x) for kv in LEAST.items() for x in kv)), F.col("rate"))
+        quantiles = ranked.groupBy(*level, "rate").agg(at(0.5).alias("q50"), at(UPPER).alias("qup"), F.max("total").alias("total"))
         noise = F.element_at(F.create_map(*(F.lit(x) for kv in NOISE.items() for x in kv)), F.col("rate"))
-        fence = F.greatest(2 * F.col("q50"), F.col("q50") + SPREAD * (F.col("q50") - F.col("q25")), least.cast("double"))
-        fence = F.greatest(F.col("q50") + WIDE * (F.col("qup") - F.col("q50")), noise.cast("double")) if upper else fence
-        wide = quartiles.groupBy(*level).agg(*(F.max(F.when(F.col("rate") == r, fence)).alias(r) for r in RATES), F.max("total").alias("total"))
+        fence = F.greatest(F.col("q50") + WIDE * (F.col("qup") - F.col("q50")), noise.cast("double"))
+        wide = quantiles.groupBy(*level).agg(*(F.max(F.when(F.col("rate") == r, fence)).alias(r) for r in RATES), F.max("total").alias("total"))
         wide = wide.filter((F.col("total") >= MIN_TEXTS) | F.lit(depth == 0)).select(*level, F.struct(*RATES).alias(f"f{depth}"))
         out = strata if out is None else out
         out = out.join(wide, level, "left") if level else out.join(F.broadcast(wide), F.lit(True), "left")
     return out.select(*keys, F.coalesce(*(f"f{d}" for d in range(len(keys), -1, -1))).alias("_fence"))
 
 
-def _over(r: str, upper: bool) -> Column:
-    """Whether a text passes the fence of its stratum at rate ``r``."""
-    if not upper:
-        return _rate(r).cast("double") > F.coalesce(F.col(f"_fence.{r}"), F.lit(float(LEAST[r])))
-    part, whole = (F.col(c) / UNIT.get(r, 1) for c in RATES[r])
-    due = F.coalesce(F.col(f"_fence.{r}"), F.lit(float(NOISE[r]))) * whole / 1000
+def _over(r: str, fixed: bool = False, at: str = "", fence: str = "_fence") -> Column:
+    """Whether a text passes the fence of its stratum at rate ``r``; ``at`` stands before the names of its statistics."""
+    if fixed:
+        return _rate(r) > FIXED[r]
+    part, whole = (F.col(at + c) / UNIT.get(r, 1) for c in RATES[r])
+    due = F.coalesce(F.col(f"{fence}.{r}"), F.lit(float(NOISE[r]))) * whole / 1000
     return part > due + CHANCE * F.sqrt(due + 1)
 
 
-def _judged(df: DataFrame, upper: bool = False) -> DataFrame:
-    base = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
+def _base_failed(at: str = "") -> Column:
+    n = F.col(f"{at}n_words")
+    return (n < 10) | (100 * F.col(f"{at}n_repeat_words") > 20 * n)
+
+
+def _any_over(at: str = "", fence: str = "_fence") -> Column:
     over = F.lit(False)
     for r in RATES:
-        over = over | _over(r, upper)
-    return df.withColumn("base_failed", base).withColumn("kept", ~base & ~over)
+        over = over | _over(r, at=at, fence=fence)
+    return over
+
+
+def _stratum(column: str) -> Column:
+    return F.coalesce(F.col(column), F.lit(""))
+
+
+def _stats_of(text: str) -> Column:
+    return F.pandas_udf(_stats, STATS)(utf8(text))
 
 
 def _with_stats(docs: DataFrame, text: str, lang: str, source: str, keep: list[Column]) -> DataFrame:
-    stratum = [F.coalesce(F.col(c), F.lit("")).alias(f"_{k}") for c, k in ((lang, "lang"), (source, "source"))]
-    return docs.select(*keep, *stratum, F.pandas_udf(_stats, STATS)(utf8(text)).alias("_s")).select("*", "_s.*").drop("_s")
+    return docs.select(*keep, _stratum(lang).alias("_lang"), _stratum(source).alias("_source"), _stats_of(text).alias("_s")).select("*", "_s.*").drop("_s")
 
 
 def score(docs: DataFrame, id: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
@@ -172,33 +176,32 @@ def score(docs: DataFrame, id: str = "doc_id", text: str = "text", lang: str = "
     s = Scratch(docs.sparkSession, "quality")
     stats = s.save(_with_stats(docs, text, lang, source, [F.col(id)]), "stats")
     limits = s.save(fences(s.save(sketch(stats, ["_lang", "_source"]), "sketch"), ["_lang", "_source"]), "fences")
-    return _judged(stats.join(limits, ["_lang", "_source"], "left")).drop("_lang", "_source", "_fence")
+    judged = stats.join(limits, ["_lang", "_source"], "left").withColumn("base_failed", _base_failed())
+    return judged.withColumn("kept", ~F.col("base_failed") & ~_any_over()).drop("_lang", "_source", "_fence")
 
 
 def keep(docs: DataFrame, text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
-    """The rows of ``docs`` that the rules keep, with the columns of ``docs``; texts never pass a shuffle."""
+    """The rows of ``docs`` that the rules keep, with the columns of ``docs``; texts never pass a shuffle, and the
+    statistics are computed in both passes rather than kept by rows that nothing identifies."""
     s = Scratch(docs.sparkSession, "quality")
-    whole = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_row")
-    stats = _with_stats(docs, text, lang, source, [])
-    limits = s.save(fences(s.save(sketch(stats, ["_lang", "_source"]), "sketch"), ["_lang", "_source"], True), "fences")
-    judged = _judged(_with_stats(docs, text, lang, source, [whole]).join(limits, ["_lang", "_source"], "left"), True)
-    return judged.filter("kept").select("_row.*")
+    limits = s.save(fences(s.save(sketch(_with_stats(docs, text, lang, source, []), ["_lang", "_source"]), "sketch"), ["_lang", "_source"]), "fences")
+    own = fresh(docs, "_lang", "_source", "_fence", "_s")
+    seen = docs.withColumns({own[0]: _stratum(lang), own[1]: _stratum(source)}).join(limits.toDF(*own[:3]), own[:2], "left").withColumn(own[3], _stats_of(text))
+    good = ~_base_failed(f"{own[3]}.") & ~_any_over(f"{own[3]}.", own[2])
+    return seen.filter(good).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def decisions(docs: DataFrame, text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
-    """(rate, rule, strata, by_sketch, rejected, rejected_by_sketch) under the floors of ``score`` ('floors') and the
-    fences of ``keep`` ('upper'): strata, those whose sketch sets the fence, and texts that the rate rejects though the
-    base rules pass them, in all and in such strata."""
+    """(rate, strata, by_sketch, rejected, rejected_by_sketch, rejected_fixed, changed): strata, those whose sketch sets
+    the fence; texts that the rate rejects though the base rules pass them, in all, in such strata, and under the
+    ``FIXED`` cutoff; texts that the fence and the cutoff judge differently."""
     s = Scratch(docs.sparkSession, "quality")
     keys = ["_lang", "_source"]
     stats = s.save(_with_stats(docs, text, lang, source, []), "stats")
-    leaf = s.save(sketch(stats, keys), "sketch")
-    out = None
-    for rule, upper in (("floors", False), ("upper", True)):
-        judged = _judged(stats.join(fences(leaf, keys, upper), keys, "left"), upper)
-        own = lambda r: F.col(f"_fence.{r}") > (NOISE if upper else LEAST)[r]  # noqa: B023, E731
-        each = F.explode(F.array(*(F.struct(F.lit(r).alias("rate"), own(r).alias("own"), (_over(r, upper) & ~F.col("base_failed")).alias("over")) for r in RATES))).alias("m")
-        per = judged.select(*keys, each).groupBy("m.rate", *keys).agg(F.max("m.own").cast("long").alias("own"), F.count_if("m.over").alias("n"))
-        one = per.groupBy("rate").agg(F.count(F.lit(1)).alias("strata"), F.sum("own").alias("by_sketch"), F.sum("n").alias("rejected"), F.sum(F.col("n") * F.col("own")).alias("rejected_by_sketch")).withColumn("rule", F.lit(rule))
-        out = one if out is None else out.unionByName(one)
-    return out.select("rate", "rule", "strata", "by_sketch", "rejected", "rejected_by_sketch")
+    judged = stats.join(fences(s.save(sketch(stats, keys), "sketch"), keys), keys, "left").withColumn("base_failed", _base_failed())
+    passed = ~F.col("base_failed")
+    each = F.explode(F.array(*(F.struct(F.lit(r).alias("rate"), (F.col(f"_fence.{r}") > NOISE[r]).alias("own"), (_over(r) & passed).alias("over"), (_over(r, True) & passed).alias("fixed")) for r in RATES))).alias("m")
+    per = judged.select(*keys, each).groupBy("m.rate", *keys)
+    per = per.agg(F.max("m.own").cast("long").alias("own"), F.count_if("m.over").alias("n"), F.count_if("m.fixed").alias("fixed"), F.count_if(F.col("m.over") != F.col("m.fixed")).alias("changed"))
+    total = lambda c, name: F.sum(c).alias(name)
+    return per.groupBy("rate").agg(F.count(F.lit(1)).alias("strata"), total("own", "by_sketch"), total("n", "rejected"), total(F.col("n") * F.col("own"), "rejected_by_sketch"), total("fixed", "rejected_fixed"), total("changed", "changed"))

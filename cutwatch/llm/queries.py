@@ -82,8 +82,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 _BLANK = r"[ \t\n\x0b\f\r]"
 
 _WORD = r"[^\x20\x09-\x0D]"
-_LEAST = ", ".join(f"('{r}', {v}.0)" for r, v in quality_rules.LEAST.items())
-_RATES = " union all ".join(f"select rid, l, s, '{r}' as rate, floor({part} * 1000 / greatest({whole}, 1)) as v from st" for r, (part, whole) in quality_rules.RATES.items())
+_NOISE = ", ".join(f"('{r}', {v}.0)" for r, v in quality_rules.NOISE.items())
+_RATES = " union all ".join(f"select rid, l, s, '{r}' as rate, floor({part} * 1000 / greatest({whole}, 1)) as v, {part} / {quality_rules.UNIT.get(r, 1)} as part, {whole} / {quality_rules.UNIT.get(r, 1)} as whole from st" for r, (part, whole) in quality_rules.RATES.items())
 
 ORACLES: dict[str, str] = {
     "op2_quality_rules": rf"""
@@ -107,22 +107,22 @@ merged as (select 2 as lvl, * from leaf union all select 1, l, '', rate, bucket,
 ranked as (
   select *, sum(n) over (partition by lvl, l, s, rate order by bucket) as upto, sum(n) over (partition by lvl, l, s, rate) as total,
     case when bucket < 0 then 0.0 else pow({quality_rules.GAMMA}::double, bucket) end as x from merged
-), quartiles as (
-  select lvl, l, s, rate, min(case when upto >= 0.25 * total then x end) as q25, min(case when upto >= 0.5 * total then x end) as q50, max(total) as total from ranked group by all
+), quantiles as (
+  select lvl, l, s, rate, min(case when upto >= 0.5::double * total then x end) as q50, min(case when upto >= {quality_rules.UPPER}::double * total then x end) as qup, max(total) as total from ranked group by all
 ), fences as (
-  select lvl, l, s, q.rate, greatest(2 * q50, q50 + {quality_rules.SPREAD} * (q50 - q25), least_fence) as fence from quartiles q
-  join (values {_LEAST}) f(rate, least_fence) on f.rate = q.rate where lvl = 0 or total >= {quality_rules.MIN_TEXTS}
-), over as (
-  select r.rid, bool_or(r.v > coalesce(a.fence, b.fence, c.fence)) as bad from rates r
+  select lvl, l, s, q.rate, greatest(q50 + {quality_rules.WIDE} * (qup - q50), noise) as fence from quantiles q
+  join (values {_NOISE}) f(rate, noise) on f.rate = q.rate where lvl = 0 or total >= {quality_rules.MIN_TEXTS}
+), dues as (
+  select r.rid, r.part, coalesce(a.fence, b.fence, c.fence)::double * r.whole / 1000 as due from rates r
   left join fences a on a.lvl = 2 and a.l = r.l and a.s = r.s and a.rate = r.rate
   left join fences b on b.lvl = 1 and b.l = r.l and b.rate = r.rate
-  left join fences c on c.lvl = 0 and c.rate = r.rate group by r.rid
+  left join fences c on c.lvl = 0 and c.rate = r.rate
+), over as (
+  select rid, bool_or(part > due + {quality_rules.CHANCE} * sqrt(due + 1)) as bad from dues group by rid
 ), base as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from st)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, cast(n_repeat_words as bigint) as n_repeat_words, base_failed, not base_failed and not bad as kept
 from base join over on base.rid = over.rid
 """,
-    "op4_vector_search": op4_vector_search,
-    "op5_token_counts": op5_token_counts,
     "op4_vector_search": """
 with v as (
   select vec_id, [cast(floor(256 * cast(x as double)) as bigint) for x in embedding] as v from embeddings

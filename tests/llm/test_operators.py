@@ -31,7 +31,7 @@ EDGE = [
 
 @pytest.fixture(scope="module")
 def edge(spark):
-    clash = {c: F.lit(7) for c in ("_id", "_text", "n", "shard", "kept", "first", "key", "_row", "n_words", "component", "rank")}
+    clash = {c: F.lit(7) for c in ("_id", "_text", "n", "shard", "kept", "first", "key", "_row", "n_words", "component", "rank", "_r1", "_r2", "_covers", "_cut", "_kept", "_nth", "_lang", "_source", "_fence", "_s", "__s", "_to", "_own")}
     return spark.createDataFrame(EDGE, SCHEMA).withColumns(clash)
 
 
@@ -118,8 +118,9 @@ def test_upper_fences_are_set_by_the_stratum(spark):
     df = spark.createDataFrame(calm + loud + odd, SCHEMA)
     kept = {r.doc_id for r in quality_rules.keep(df).collect()}
     assert kept == {r[0] for r in calm + loud + odd} - {2000}
-    told = {r.rule: r for r in quality_rules.decisions(df).filter("rate = 'shout_rate'").collect()}
-    assert (told["floors"].strata, told["floors"].rejected_by_sketch, told["upper"].by_sketch, told["upper"].rejected_by_sketch) == (2, 0, 2, 1)
+    assert {r.doc_id for r in quality_rules.score(df).filter("kept").collect()} == kept
+    told = quality_rules.decisions(df).filter("rate = 'shout_rate'").first()
+    assert (told.strata, told.by_sketch, told.rejected_by_sketch, told.rejected_fixed, told.changed) == (2, 2, 1, 0, 1)
 
 
 def test_sketches_merge(spark):
