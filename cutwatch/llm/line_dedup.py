@@ -9,7 +9,8 @@ The hashes meet in an aggregate that combines before its shuffle, then a join wh
 document's covers are at most as many as its lines.
 
 Nulls: a null text stays null, with 0 lines; a null id sorts first. Rows equal in id and text are one document and
-stay equal. Texts of fewer than ``width`` lines stay. Empty tables give empty results. Other columns stay as they are.
+stay equal. Texts of fewer than ``width`` lines stay. Empty tables give empty results. Other columns stay as they are,
+whatever their names.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from cutwatch.llm.words import fresh
 from cutwatch.sources.scratch import Scratch
 
 _SEPARATORS = b" \t\n\x0b\x0c\r"
@@ -80,11 +82,11 @@ def dedup_lines(docs: DataFrame, id: str = "doc_id", text: str = "text", width:
     covers = later.groupBy("_r1", "_r2").agg(F.collect_list(F.struct("first", "last")).alias("_covers"))
     covers = scratch.save(covers, "covers")
 
-    names = [F.col(f"`{c}`") for c in docs.columns if c != text]
     # covers grow with the documents: always a sorted join, never a broadcast of what happens to be small
-    joined = docs.withColumns({"_r1": r1, "_r2": r2}).join(covers.hint("merge"), ["_r1", "_r2"], "left")
-    touched = F.when(F.col("_covers").isNotNull(), F.col(text))
-    cut = joined.withColumn("_cut", F.pandas_udf(_cut, "text string, n long")(touched, "_covers"))
-    shown = {c: F.col(f"`{c}`") for c in docs.columns} | {text: F.coalesce("_cut.text", F.col(text)).alias(text)}
-    extra = [F.coalesce("_cut.n", F.lit(0)).cast("long").alias(removed)] if removed else []
+    own = fresh(docs, "_r1", "_r2", "_covers", "_cut")
+    joined = docs.withColumns({own[0]: r1, own[1]: r2}).join(covers.toDF(*own[:3]).hint("merge"), own[:2], "left")
+    touched = F.when(F.col(own[2]).isNotNull(), F.col(text))
+    cut = joined.withColumn(own[3], F.pandas_udf(_cut, "text string, n long")(touched, own[2]))
+    shown = {c: F.col(f"`{c}`") for c in docs.columns} | {text: F.coalesce(f"{own[3]}.text", F.col(text)).alias(text)}
+    extra = [F.coalesce(f"{own[3]}.n", F.lit(0)).cast("long").alias(removed)] if removed else []
     return cut.select(*shown.values(), *extra)
