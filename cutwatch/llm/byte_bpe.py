@@ -28,10 +28,9 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from cutwatch.llm.memo import Memo, kept
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
-#: Chunks that a Python worker remembers before it starts afresh: bounds its memory, never its results.
-REMEMBERED = 400_000
 #: Words above this many bytes are merged through a heap.
 LONG = 80
 #: The code points with Unicode's property White_Space, as a class body.
@@ -96,21 +95,14 @@ def _fold_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     return ids
 
 
-class Chunks(dict):
-    """Chunk of text -> its ids as little-endian unsigned 32-bit integers; filled on demand by ``of``."""
+class Chunks(Memo):
+    """Chunk of text -> its ids as little-endian unsigned 32-bit integers."""
 
     def __init__(self, of: Callable[[str], list[int]]):
-        super().__init__()
-        self.of = of
-
-    def __missing__(self, chunk: str) -> bytes:
-        packed = np.array(self.of(chunk), dtype="<u4").tobytes()
-        self[chunk] = packed
-        return packed
+        super().__init__(lambda chunk: np.array(of(chunk), dtype="<u4").tobytes())
 
     def ids(self, text: str, pattern: re.Pattern = CHUNK) -> bytes:
-        if len(self) > REMEMBERED:
-            self.clear()
+        self.trim()
         return b"".join(map(self.__getitem__, pattern.findall(text)))
 
 
@@ -118,44 +110,44 @@ class WordFold:
     """Encodes a chunk: cuts it into words by ``pattern`` and folds each distinct one once."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
-        self.ranks, self.cut, self.known = ranks, regex.compile(pattern).findall, {}
+        self.cut, self.known = regex.compile(pattern).findall, Memo(lambda word: fold(word.encode(), ranks))
 
     def __call__(self, chunk: str) -> list[int]:
-        ids = []
-        for word in self.cut(chunk):
-            if (got := self.known.get(word)) is None:
-                if len(self.known) > REMEMBERED:
-                    self.known.clear()
-                got = self.known[word] = fold(word.encode(), self.ranks)
-            ids += got
-        return ids
-
-
-_CHUNKS: dict[tuple, Chunks] = {}
+        self.known.trim()
+        return [i for word in self.cut(chunk) for i in self.known[word]]
 
 
 def chunks_of(key: tuple, of: Callable[[], Callable[[str], list[int]]]) -> Chunks:
     """The worker's table of chunks under ``key``, kept between its tasks."""
-    if key not in _CHUNKS:
-        _CHUNKS[key] = Chunks(of())
-    return _CHUNKS[key]
+    return kept("bytes", key, lambda: Chunks(of()))
 
 
 def texts_of(batch: pa.RecordBatch, column: str = "_text") -> list[str]:
     return batch.column(column).cast(pa.string()).to_pylist()
 
 
-def encode(docs: DataFrame, id: str = "doc_id", text: str = "text", ranks_path: str | None = None, pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
-    """(id, ids binary: little-endian unsigned 32-bit): every whole text, without special tokens."""
-    path = ranks_path or _tokenizer_assets.path(RANKS)
+def _worker_encoder(docs: DataFrame, path: str, pattern: str) -> Callable[[], Callable[[str], bytes]]:
+    """Makes a worker's function from a text to its packed ids."""
     ranks = docs.sparkSession.sparkContext.broadcast(load_ranks(path))
     own = pattern == _tokenizer_assets.PATTERN
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def make() -> Callable[[str], bytes]:
         table = chunks_of((path, pattern), lambda: WordFold(ranks.value, pattern))
         words = CHUNK if own else regex.compile(pattern)
+        return lambda text: table.ids(text, words)
+
+    return make
+
+
+def encode(docs: DataFrame, id: str = "doc_id", text: str = "text", ranks_path: str | None = None, pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
+    """(id, ids binary: little-endian unsigned 32-bit): every whole text, without special tokens."""
+    path = ranks_path or _tokenizer_assets.path(RANKS)
+    encoder = _worker_encoder(docs, path, pattern)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids = encoder()
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([table.ids(t, words) for t in texts_of(b)], pa.binary())], ["_id", "ids"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(map(ids, texts_of(b)), pa.binary())], ["_id", "ids"])
 
     given = docs.select(F.col(id).alias("_id"), F.coalesce(text, F.lit("")).alias("_text"))
     kind = given.schema["_id"].dataType.simpleString()
@@ -176,22 +168,22 @@ def decode_bytes(ids: bytes, pieces: list[bytes]) -> bytes:
 
 
 def round_trip(docs: DataFrame, id: str = "doc_id", text: str = "text", ranks_path: str | None = None) -> DataFrame:
-    """(id, n_tokens, ids_sha256, decoded_sha256): encodes every text, decodes its ids again, and digests both."""
+    """(id, n_tokens, ids_sha256, decoded_sha256): encodes every text, decodes its ids again, and digests both, in one
+    pass of one worker a task."""
     path = ranks_path or _tokenizer_assets.path(RANKS)
+    encoder = _worker_encoder(docs, path, _tokenizer_assets.PATTERN)
     pieces = docs.sparkSession.sparkContext.broadcast(vocabulary(load_ranks(path)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sha = lambda x: hashlib.sha256(x).hexdigest()
+        ids, sha = encoder(), lambda x: hashlib.sha256(x).hexdigest()
         for b in batches:
-            packed = b.column("ids").to_pylist()
-            yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array([len(x) // 4 for x in packed], pa.int64()), pa.array(map(sha, packed), pa.string()), pa.array([sha(decode_bytes(x, pieces.value)) for x in packed], pa.string())],
-                ["_id", "n_tokens", "ids_sha256", "decoded_sha256"],
-            )
-
-    ids = encode(docs, id, text, path).withColumnRenamed(id, "_id")
-    kind = ids.schema["_id"].dataType.simpleString()
-    return ids.mapInArrow(run, f"_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("_id", id)
+            found = [(len(x) // 4, sha(x), sha(decode_bytes(x, pieces.value))) for x in map(ids, texts_of(b))]
+            n, own, back = zip(*found, strict=True) if found else ((), (), ())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(own, pa.string()), pa.array(back, pa.string())], ["_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+    given = docs.select(F.col(id).alias("_id"), F.coalesce(text, F.lit("")).alias("_text"))
+    kind = given.schema["_id"].dataType.simpleString()
+    return given.mapInArrow(run, f"_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("_id", id)
 
 
 def encode_words(word: Column, ranks: dict[bytes, int], slots: int = 1 << 14) -> Column:

@@ -27,6 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from cutwatch.llm.memo import Memo, kept
 from cutwatch.llm.words import utf8
 
 SLOTS, DIM, NONZERO, REACH = 1 << 14, 64, 4, 2
@@ -39,27 +40,19 @@ PARTS = 16
 SALTS = 64
 #: Tokens that are counted at once in a worker.
 CHUNK = 1 << 20
-REMEMBERED = 500_000
 TOKEN = re.compile(rb"[0-9A-Za-z\x80-\xff]+|[^0-9A-Za-z\x80-\xff\x20\x09-\x0D]+")
 
 
-class _Slots(dict):
-    """Row number of each token seen by this worker."""
-
-    def __missing__(self, token: bytes) -> int:
-        kind = b"A" if len(token) > 1 and token.isupper() else b"9" if token.isdigit() else token.lower()[:40]
-        h = self[token] = zlib.crc32(kind) % SLOTS
-        return h
-
-
-_slots = _Slots()
+def _slot(token: bytes) -> int:
+    kind = b"A" if len(token) > 1 and token.isupper() else b"9" if token.isdigit() else token.lower()
+    return zlib.crc32(kind) % SLOTS
 
 
 def token_slots(raw: bytes) -> np.ndarray:
     """Row numbers of a text's tokens, in order."""
-    if len(_slots) > REMEMBERED:
-        _slots.clear()
-    return np.array(list(map(_slots.__getitem__, TOKEN.findall(raw))), dtype=np.int32)
+    known = kept("quality", "slots", lambda: Memo(_slot))
+    known.trim()
+    return np.array(list(map(known.__getitem__, TOKEN.findall(raw))), dtype=np.int32)
 
 
 def index_vectors() -> tuple[np.ndarray, np.ndarray]:

@@ -19,10 +19,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cutwatch.llm.byte_bpe import load_ranks
+from cutwatch.llm.memo import Memo, kept
 from cutwatch.llm.words import utf8
 
-REMEMBERED = 500_000
-
 
 class LongestMatch:
     """Counts the pieces of words, bytes in and an integer out; -1 for a word that cannot be cut."""
@@ -82,33 +81,17 @@ def pieces_of(ranks: Iterable[bytes]) -> tuple[list[bytes], list[bytes]]:
     return [p[1:] for p in spaced], [p for p in ranks if p.split() == [p]]
 
 
-class Counts(dict):
-    def __init__(self, automaton: LongestMatch):
-        super().__init__()
-        self.automaton = automaton
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > REMEMBERED:
-            self.clear()
-        n = self[word] = self.automaton.count(word)
-        return n
-
-
-_COUNTS: dict[str, Counts] = {}
-
-
 def token_counts(docs: DataFrame, id: str = "doc_id", text: str = "text", ranks_path: str | None = None) -> DataFrame:
     """(id, n_words, n_tokens, n_unknown) of every whole text; an unknown word counts as one token."""
     path = ranks_path or _tokenizer_assets.path("byte_bpe_50k.tiktoken")
     ranks = docs.sparkSession.sparkContext.broadcast(list(load_ranks(path)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if path not in _COUNTS:
-            _COUNTS[path] = Counts(LongestMatch(*pieces_of(ranks.value)))
-        known = _COUNTS[path]
+        known = kept("tokens", path, lambda: Memo(LongestMatch(*pieces_of(ranks.value)).count))
         for b in batches:
             words, tokens, unknown = [], [], []
             for raw in b.column("_text").to_pylist():
+                known.trim()
                 own = raw.split()
                 counts = list(map(known.__getitem__, own))
                 lost = counts.count(-1)
