@@ -12,6 +12,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from cutwatch.functions.hashing import slots
+
 
 def fp_rate(elements: Column, m: int, n_hashes: int = 3) -> Column:
     """Probability that a stranger tests positive in a filter of ``elements``."""
@@ -74,16 +76,19 @@ def _sums_before(by: Sequence[str]):
 
 
 def trend_guarantee(steps: DataFrame, by: Sequence[str]) -> DataFrame:
-    """(by, rank, direction, applies, holds): where the degree condition holds, the estimate moves as the exact value.
+    """(by, rank, direction, cover, holds): where the degree condition holds, the estimate moves as the exact value.
 
     A fall is certain for the estimate if d * (errors before) < (degrees before) * error; a rise if it is larger.
+    ``cover`` is 'strict' there, 'tie' where both sides are equal (mostly no error at all yet), which the condition
+    does not cover, and 'none' elsewhere.
     """
     before = _sums_before(by)
     w = W.partitionBy(*by).orderBy("rank")
     s = steps.withColumn("left_", F.col("d") * before("delta")).withColumn("right_", before("d") * F.col("delta"))
     s = s.withColumn("x", F.round(F.col("phi_exact") - F.lag("phi_exact").over(w), 12)).withColumn("e", F.round(F.col("phi_est") - F.lag("phi_est").over(w), 12)).filter("x is not null and x <> 0 and e is not null")
-    applies = F.when(F.col("x") < 0, F.col("left_") <= F.col("right_")).otherwise(F.col("left_") >= F.col("right_"))
-    return s.select(*by, "rank", F.when(F.col("x") < 0, "fall").otherwise("rise").alias("direction"), applies.alias("applies"), (F.signum("x") == F.signum("e")).alias("holds"))
+    lead = F.when(F.col("x") < 0, F.col("right_") - F.col("left_")).otherwise(F.col("left_") - F.col("right_"))
+    cover = F.when(lead > 0, "strict").when(lead == 0, "tie").otherwise("none")
+    return s.select(*by, "rank", F.when(F.col("x") < 0, "fall").otherwise("rise").alias("direction"), cover.alias("cover"), (F.signum("x") == F.signum("e")).alias("holds"))
 
 
 def increment_lemma(steps: DataFrame, by: Sequence[str]) -> DataFrame:
@@ -111,9 +116,10 @@ def ratios(steps: DataFrame, by: Sequence[str]) -> DataFrame:
 
 
 def pathology(steps: DataFrame, by: Sequence[str], group: Sequence[str] = ()) -> DataFrame:
-    """(group, n_steps, n_pathological): steps whose trend is not guaranteed."""
+    """(group, n_steps, n_ties, n_pathological): steps that move, those whose condition is a tie, and those whose
+    trend is not guaranteed."""
     g = trend_guarantee(steps, by)
-    return g.groupBy(*group).agg(F.count(F.lit(1)).alias("n_steps"), F.count_if(~F.col("applies")).alias("n_pathological"))
+    return g.groupBy(*group).agg(F.count(F.lit(1)).alias("n_steps"), F.count_if(F.col("cover") == "tie").alias("n_ties"), F.count_if(F.col("cover") == "none").alias("n_pathological"))
 
 
 def escape_probability(edges: DataFrame, members: DataFrame, by: Sequence[str]) -> DataFrame:
@@ -126,13 +132,29 @@ def escape_probability(edges: DataFrame, members: DataFrame, by: Sequence[str])
 
 
 def clustering(edges: DataFrame, members: DataFrame, by: Sequence[str]) -> DataFrame:
-    """(by, n_members, n_internal, density): edges inside over ordered pairs of members."""
+    """(by, n_members, n_internal, density, local_clustering): edges inside over ordered pairs of members, and the mean
+    share of a member's pairs of neighbours inside the set, either direction, that are neighbours too; members with
+    fewer than two such neighbours count as 0. Triangles are found from their end of least (degree, id), so a hub
+    does not list its pairs."""
     own = members.select(*by, "user").distinct()
     a, b = own.withColumnRenamed("user", "src"), own.withColumnRenamed("user", "dst")
-    inside = a.join(edges.filter("src <> dst"), "src").join(b, [*by, "dst"]).groupBy(*by).agg(F.count(F.lit(1)).alias("n_internal"))
+    inside = a.join(edges.filter("src <> dst"), "src").join(b, [*by, "dst"])
+    n_inside = inside.groupBy(*by).agg(F.count(F.lit(1)).alias("n_internal"))
     n = own.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"))
     pairs = F.col("n_members") * (F.col("n_members") - 1)
-    return n.join(inside, list(by), "left").select(*by, "n_members", F.coalesce("n_internal", F.lit(0)).cast("long").alias("n_internal"), F.when(pairs > 0, F.coalesce("n_internal", F.lit(0)) / pairs).alias("density"))
+    link = inside.select(*by, F.least("src", "dst").alias("x"), F.greatest("src", "dst").alias("y")).distinct()
+    ends = link.select(*by, F.col("x").alias("v")).union(link.select(*by, F.col("y").alias("v")))
+    degree = ends.groupBy(*by, "v").agg(F.count(F.lit(1)).alias("k"))
+    rank = lambda c: F.struct(F.col(f"k{c}").alias("k"), F.col(c).alias("v"))
+    both = link.join(degree.withColumnsRenamed({"v": "x", "k": "kx"}), [*by, "x"]).join(degree.withColumnsRenamed({"v": "y", "k": "ky"}), [*by, "y"])
+    up = both.select(*by, F.least(rank("x"), rank("y")).alias("lo"), F.greatest(rank("x"), rank("y")).alias("hi"))
+    wedge = up.withColumnRenamed("hi", "p").join(up.withColumnRenamed("hi", "q"), [*by, "lo"]).filter("p < q")
+    closed = wedge.join(up.select(*by, F.col("lo").alias("p"), F.col("hi").alias("q")), [*by, "p", "q"])
+    corners = closed.select(*by, F.explode(F.array("lo.v", "p.v", "q.v")).alias("v")).groupBy(*by, "v").agg(F.count(F.lit(1)).alias("t"))
+    local = degree.join(corners, [*by, "v"], "left").groupBy(*by).agg(F.sum(F.when(F.col("k") > 1, F.coalesce("t", F.lit(0)) * 2 / (F.col("k") * (F.col("k") - 1))).otherwise(0.0)).alias("local"))
+    zero = lambda c: F.coalesce(c, F.lit(0))
+    out = n.join(n_inside, list(by), "left").join(local, list(by), "left")
+    return out.select(*by, "n_members", zero("n_internal").cast("long").alias("n_internal"), F.when(pairs > 0, zero("n_internal") / pairs).alias("density"), (zero("local") / F.col("n_members")).alias("local_clustering"))
 
 
 def filter_bytes(m: int, counter_bits: int = 1) -> int:
@@ -164,12 +186,19 @@ def op_counts(members: DataFrame, degrees: DataFrame, events: DataFrame, by: Seq
     return size.join(events, list(by)).select(*by, "n_members", "n_events", (F.col("n_events") + F.col("out_") + F.col("in_")).alias("exact_probes"), (F.col("n_events") * n_hashes + F.col("n_members") * words).alias("filter_probes"), F.col("out_").alias("batch_probes"))
 
 
-def fp_empirical(firsts: DataFrame, strangers: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
-    """(by, n_strangers, n_positive): vertices outside a set, (by, v), that test positive in its filter."""
-    from cutwatch.operators.snapshot import apparent_rank
-
-    seen = apparent_rank(strangers, firsts, by, m, n_hashes, seed)
-    return strangers.join(seen, [*by, "v"], "left").groupBy(*by).agg(F.count(F.lit(1)).alias("n_strangers"), F.count("rhat").alias("n_positive"))
+def fp_empirical(firsts: DataFrame, members: DataFrame, everyone: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
+    """(by, n_members, n_strangers, n_positive): vertices (v) of ``everyone`` outside a set, and those of them that test
+    positive in its filter. Slots meet the filters' set slots, so only vertices that share one with a filter are seen;
+    members always test positive, so they are counted off."""
+    own = slots("v", m, n_hashes, seed)
+    each = everyone.select("v", F.size(own).alias("want"), F.explode(own).alias("slot"))
+    hit = each.join(firsts, "slot").groupBy(*by, "v", "want").agg(F.count(F.lit(1)).alias("got")).filter("got = want")
+    positive = hit.groupBy(*by).agg(F.count(F.lit(1)).alias("positive"))
+    known = members.select(*by, F.col("user").alias("v")).distinct().join(everyone.select("v", F.lit(1).alias("here")), "v", "left")
+    sizes = known.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"), F.count("here").alias("inside"))
+    total = everyone.agg(F.count(F.lit(1)).alias("total"))
+    out = sizes.join(positive, list(by), "left").join(F.broadcast(total), F.lit(True))  # one row
+    return out.select(*by, "n_members", (F.col("total") - F.col("inside")).alias("n_strangers"), (F.coalesce("positive", F.lit(0)) - F.col("inside")).alias("n_positive"))
 
 
 def samples(df: DataFrame, by: Sequence[str], value: str = "rel_err") -> DataFrame:

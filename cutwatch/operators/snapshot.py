@@ -10,7 +10,7 @@ from __future__ import annotations
 import math
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
@@ -43,21 +43,22 @@ def apparent_rank(candidates: DataFrame, firsts: DataFrame, by: Sequence[str], m
     return met.filter("got = want").select(*by, "v", "rhat")
 
 
-def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", max_universe: int = 100_000) -> DataFrame:
+def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", max_universe: int = 100_000, bits: DataFrame | None = None) -> DataFrame:
     """(by, rank, ahat): the estimated edges between a member and the members before it, in one of six ways. 'universe'
-    tests every vertex against every set, in blocks of about ``max_universe`` vertices."""
-    if mode not in MODES:
-        raise ValueError(f"unknown mode {mode}")
+    tests every vertex against every set, in blocks of about ``max_universe`` vertices. ``bits`` are those of a store
+    (``stores.bits_of``); every mode but 'adjacency' works from them alone, without ``edges``."""
+    if mode not in MODES or mode == "adjacency" and bits is not None:
+        raise ValueError(f"unknown mode {mode}" if mode not in MODES else "adjacency reads edges, not a store")
     firsts = first_ranks(ranked, by, m, n_hashes, seed)
     if mode == "adjacency":
         near = neighbour_rows(edges, ranked, by)
         seen = apparent_rank(near.select(*by, "v").distinct(), firsts, by, m, n_hashes, seed)
         return near.join(seen, [*by, "v"]).filter("rhat < rank").groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
 
-    bits = long_store(edges.filter("src <> dst"), m, n_hashes, seed)
+    everyone = edges.select(F.explode(F.array("src", "dst")).alias("v")) if bits is None else bits.select(F.col("u").alias("v"))
+    bits = long_store(edges.filter("src <> dst"), m, n_hashes, seed) if bits is None else bits
     if mode == "universe":
-        scratch = Scratch(edges.sparkSession, "universe")
-        everyone = edges.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+        scratch, everyone = Scratch(ranked.sparkSession, "universe"), everyone.distinct()
         n_blocks = max(1, math.ceil(everyone.count() / max_universe))
         sets, out = ranked.select(*by).distinct(), None
         everyone = scratch.save(everyone, "everyone") if n_blocks > 1 else everyone
@@ -99,6 +100,12 @@ def long_store(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42) -> D
     return out.union(into).select("u", "dir", F.explode(slots("e", m, n_hashes, seed)).alias("slot")).distinct()
 
 
+def bits_of(store: DataFrame) -> DataFrame:
+    """(u, dir, slot): the set bits of a vertex store, the form that the estimators join."""
+    sides = F.explode(F.array(F.struct(F.lit("in").alias("dir"), F.col("in_f").alias("f")), F.struct(F.lit("out").alias("dir"), F.col("out_f").alias("f")))).alias("s")
+    return store.select(F.col("v").alias("u"), sides).select("u", "s.dir", F.explode("s.f").alias("slot"))
+
+
 def probe(bits: DataFrame, vertices: DataFrame, m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
     """(u, dir, v): vertices v that test positive in u's filter."""
     own = slots("v", m, n_hashes, seed)
@@ -137,6 +144,30 @@ def rank_filter_conductance(edges: DataFrame, ranked: DataFrame, by: Sequence[st
     return out.select(*by, "n_members", phi("n").alias("phi_exact"), phi("e").alias("phi_est"), F.greatest(phi("e"), F.when(F.col("den") > 0, 0.0)).alias("phi_clamped"))
 
 
+def _own_degrees(edges: DataFrame | None, store: DataFrame | None) -> DataFrame:
+    """(user, d, loop) of the vertices with out-edges."""
+    if store is not None:
+        return store.select(F.col("v").alias("user"), F.col("out_deg").alias("d"), "loop")
+    return edges.groupBy(F.col("src").alias("user")).agg(F.count(F.lit(1)).alias("d"), F.max((F.col("src") == F.col("dst")).cast("int")).alias("loop"))
+
+
+def estimate_steps(edges: DataFrame | None, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", store: DataFrame | None = None) -> DataFrame:
+    """(by, rank, d, out): out-degree of each member, and its estimated net edges out of the set at its step; nothing
+    exact is computed beside it. With ``store`` (``stores.build_vertex_store`` with ``loops=False``, or one read back)
+    filters and degrees replace the edges."""
+    bits = bits_of(store) if store is not None else None
+    near = overlaps(edges, ranked, by, m, n_hashes, seed, mode, bits=bits)
+    s = ranked.select(*by, "user", "rank").join(_own_degrees(edges, store), "user", "left").join(near, [*by, "rank"], "left")
+    zero = lambda c: F.coalesce(c, F.lit(0))
+    return s.select(*by, "rank", zero("d").cast("long").alias("d"), (zero("d") - zero("loop") - F.coalesce("ahat", F.lit(0.0))).alias("out"))
+
+
+def estimate(edges: DataFrame | None, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", store: DataFrame | None = None) -> DataFrame:
+    """(by, n_members, phi_est) of whole sets, as ``rank_filter_conductance`` gives, without the exact value."""
+    s = estimate_steps(edges, ranked, by, m, n_hashes, seed, mode, store)
+    return s.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"), exact.ratio(F.sum("out"), F.sum("d")).alias("phi_est"))
+
+
 def per_event(edges: DataFrame, act: DataFrame, m: int, length: str = "24 hours", seen: str = "exact", n_hashes: int = 3, seed: int = 42) -> DataFrame:
     """(topic, window_end, event_id, ts, phi_exact, phi_est) after every event, in tumbling windows.
 
@@ -161,7 +192,3 @@ def hourly(edges: DataFrame, act: DataFrame, m: int, length: str = "24 hours", s
     """Both values of every topic in every hopping window, each window from scratch."""
     by = ["topic", "window_end"]
     return rank_filter_conductance(edges, windows.rank_members(windows.hop_members(act, length, step), by, order, degrees), by, m, mode=mode)
-
-
-def flat(column: str) -> Column:
-    return F.round(F.col(column), 6).alias(column)

@@ -131,8 +131,9 @@ def f2b(spark, d):
 @query("f3_members", f"""with {q.G1}, {_OUT_FILTERS}
 select v, count(*) as n_positive from f, (select c_custkey, {hashing.slots_sql('c_custkey', 256)} as s from customer) c where list_has_all(f.f, c.s) group by v""")
 def f3(spark, d):
-    everyone = F.broadcast(t.table(spark, d, "customer").select("c_custkey"))
-    return _out_filters(spark, d).join(everyone, filters.member(F.col("f"), F.col("c_custkey"), 256)).groupBy("v").agg(F.count(F.lit(1)).alias("n_positive"))
+    bits = snapshot.long_store(t.order_succession(spark, d), 256).filter("dir = 'out'")
+    found = snapshot.probe(bits, t.table(spark, d, "customer").select(F.col("c_custkey").alias("v")), 256)
+    return found.groupBy(F.col("u").alias("v")).agg(F.count(F.lit(1)).alias("n_positive"))
 
 
 @query("f4_f7_set_estimates", f"""with {q.G1}, {_OUT_FILTERS},
@@ -212,6 +213,30 @@ def s4(spark, d):
     return stores.explode_store(t.order_succession(spark, d), 1024)
 
 
+_STORED = """st_{g} as (select distinct v, dir, slot from (select src as v, 'out' as dir, unnest({o}) as slot from {g} union all select dst, 'in', unnest({i}) from {g})),
+dg_{g} as (select v, cast(sum(o) as bigint) as out_deg, cast(sum(i) as bigint) as in_deg from (select src as v, 1 as o, 0 as i from {g} union all select dst, 0, 1 from {g}) group by v)"""
+_stored = lambda g: _STORED.format(g=g, o=hashing.slots_sql("dst", 1024), i=hashing.slots_sql("src", 1024))
+_stored_rows = lambda g, name: f"select '{name}' as graph, d.v, in_deg, out_deg, count(case when dir = 'in' then 1 end) as n_in, count(case when dir = 'out' then 1 end) as n_out from dg_{g} d join st_{g} s on s.v = d.v group by all"
+
+
+def _kept_store(spark, store: DataFrame, **expected) -> DataFrame:
+    """A store that went to disk and came back, its shape checked."""
+    path = f"{Scratch(spark, 'store').root}/store"
+    stores.write(store, path)
+    return stores.read(spark, path, **expected) if expected else spark.read.parquet(path)
+
+
+@query("w0_preprocess", f"with {q.G1}, {q.G3}, {_stored('g1')}, {_stored('g3')} {_stored_rows('g1', 'orders')} union all {_stored_rows('g3', 'baskets')}")
+def w0(spark, d):
+    """Vertex stores of both graphs, written once and read back."""
+    out = None
+    for name, e in (("orders", t.order_succession(spark, d)), ("baskets", t.basket(spark, d))):
+        s = _kept_store(spark, stores.build_vertex_store(e, 1024), m=1024, n_hashes=3, seed=42, family="affine")
+        one = s.select(F.lit(name).alias("graph"), "v", "in_deg", "out_deg", F.size("in_f").cast("long").alias("n_in"), F.size("out_f").cast("long").alias("n_out"))
+        out = one if out is None else out.union(one)
+    return out
+
+
 # exact values and the rank filter
 
 @query("m1_phi_topic_hour", f"with {q.G1}, {q.HOURLY} {q.exact('g1', 'hr', TW)}")
@@ -273,6 +298,18 @@ _mode_query("m2d_fill_log_est", "fill_log", 256, q.fill("fill_log", "g1", "dr",
 _mode_query("m2d_fill_linear_est", "fill_linear", 256, q.fill("fill_linear", "g1", "dr", TW, 256))
 _mode_query("m2e_inclusion_est", "inclusion", 256, q.fill("inclusion", "g1", "dr", TW, 256))
 
+def _store_query(name: str, mode: str, m: int, ah: str) -> None:
+    @query(name, f"select topic, window_end, n_members, phi_est from (with {q.G1}, {q.DAILY}, {ah}, {q.steps('g1', 'dr', TW)} {q.whole(TW)})")
+    def run(spark, d):
+        """The estimate from a store read from disk: no edge table, no exact value."""
+        s = _kept_store(spark, stores.build_vertex_store(t.order_succession(spark, d), m, loops=False), m=m, n_hashes=3, seed=42, family="affine")
+        return snapshot.estimate(None, daily(spark, d), TW, m, mode=mode, store=s).select(*TW, "n_members", r6("phi_est"))
+
+
+_store_query("m2c_members_from_store", "members", 256, _MEMBERS)
+_store_query("m2d_fill_log_from_store", "fill_log", 256, q.fill("fill_log", "g1", "dr", TW, 256))
+_store_query("m2e_inclusion_from_store", "inclusion", 256, q.fill("inclusion", "g1", "dr", TW, 256))
+
 _DAY256 = f"{q.G1}, {q.DAILY}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)}, {q.series(TW)}"
 
 
@@ -310,15 +347,25 @@ def b1(spark, d):
     return exact.per_event(t.order_succession(spark, d), types(spark, d)).select(*TW, "event_id", "ts", r6("phi_exact"))
 
 
-@query("m5_per_event_filter_seen")
+_SEEN = f"""{q.DAILY.replace("dr as (", "d0 as (")}, {q.firsts('d0', TW, 256).replace("firsts as (", "f0 as (", 1)},
+k0 as (select x.topic, x.window_end, x.u, x.first_ts from (select *, unnest({hashing.slots_sql('u', 256)}) as slot from d0) x join f0 f on f.topic = x.topic and f.window_end = x.window_end and f.slot = x.slot group by x.topic, x.window_end, x.u, x.first_ts, x.r having max(f.first) >= x.r),
+dr as (select *, row_number() over (partition by topic, window_end order by first_ts, u) as r from k0)"""
+
+
+@query("m5_per_event_filter_seen", f"with {q.G1}, {_SEEN}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)}, {q.series(TW)} {_AT_EVENT.format(est=', round(s.est, 6) as phi_est')}")
 def m5b(spark, d):
     return snapshot.per_event(t.order_succession(spark, d), types(spark, d), 256, seen="filter").select(*TW, "event_id", "ts", r6("phi_exact"), r6("phi_est"))
 
 
-def _order_query(name: str, order: str, keys: str) -> None:
-    ranked = f"dm as (select event_type as topic, cast(date_trunc('day', ts) as timestamp) + interval 1 day as window_end, user_id as u, min(ts) as first_ts from events group by all), od as (select src, count(*) as c from g1 group by src), dr as (select dm.*, row_number() over (partition by topic, window_end order by {keys}) as r from dm left join od on od.src = dm.u)"
+_ORDER_KEYS = {"arrival": "first_ts, u", "outdegree_desc": "coalesce(c, 0) desc, u", "outdegree_asc": "coalesce(c, 0), u", "id": "u"}
+
+
+def _ranked_sql(keys: str) -> str:
+    return f"dm as (select event_type as topic, cast(date_trunc('day', ts) as timestamp) + interval 1 day as window_end, user_id as u, min(ts) as first_ts from events group by all), od as (select src, count(*) as c from g1 group by src), dr as (select dm.*, row_number() over (partition by topic, window_end order by {keys}) as r from dm left join od on od.src = dm.u)"
 
-    @query(name, f"with {q.G1}, {ranked}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)} {q.whole(TW)}")
+
+def _order_query(name: str, order: str, keys: str) -> None:
+    @query(name, f"with {q.G1}, {_ranked_sql(keys)}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)} {q.whole(TW)}")
     def run(spark, d):
         e = t.order_succession(spark, d)
         return snapshot.rank_filter_conductance(e, daily(spark, d, order, graph.degrees(e)), TW, 256).select(*TW, "n_members", r6("phi_exact"), r6("phi_est"))
@@ -338,11 +385,11 @@ def m7(spark, d):
 
 @query("m8_self_loops", f"""with {q.G2}, gd as (select * from g2 where src <> dst), {q.DAILY},
 k as (select dr.topic, dr.window_end, count(*) as nf, count(case when e.src = e.dst then 1 end) as loops, count(*) - count(y.u) as no from dr join g2 e on e.src = dr.u left join dr y on y.u = e.dst and y.topic = dr.topic and y.window_end = dr.window_end group by all)
-select topic, window_end, round(no / nf, 6) as internal, round(case when nf > loops then no / (nf - loops) end, 6) as dropped, round((no + loops) / nf, 6) as literal from k""")
+select *, internal as est_internal, dropped as est_dropped, literal as est_literal from (select topic, window_end, round(no / nf, 6) as internal, round(case when nf > loops then no / (nf - loops) end, 6) as dropped, round((no + loops) / nf, 6) as literal from k)""")
 def m8(spark, d):
     e, own = t.reply(spark, d), daily(spark, d)
     far = 1_000_000  # so long a filter that the estimate is exact here; the loops are what differs
-    one = lambda kind, name: snapshot.rank_filter_conductance(e, own, TW, far, self_loops=kind).select(*TW, r6("phi_exact", name))
+    one = lambda kind, name: snapshot.rank_filter_conductance(e, own, TW, far, self_loops=kind).select(*TW, r6("phi_exact", name), r6("phi_est", f"est_{name}"))
     return one("internal", "internal").join(one("drop", "dropped"), TW).join(one("literal", "literal"), TW)
 
 
@@ -422,22 +469,29 @@ def d4(spark, d):
     return triples.direct(t.order_succession(spark, d), daily(spark, d), TW, 1024)
 
 
-@query("d7_triple_slide")
+@query("d7_triple_slide", f"with recursive {q.G1}, {q.slide('g1', q.BY_TYPE, 40_000)} {q.slid()}")
 def d7(spark, d):
     return triples.replay(t.order_succession(spark, d), types(spark, d), 40_000).select(*TW, "n_members", r6("phi_est"))
 
 
-@query("d9_triple_slide_8bit_sticky")
+@query("d7_triple_slide_from_store", ORACLES["d7_triple_slide"])
+def d7s(spark, d):
+    """The window fold fed by an edge store read from disk instead of edges."""
+    kept = _kept_store(spark, stores.vertex_parts(t.order_succession(spark, d), 40_000))
+    return triples.replay(None, types(spark, d), 40_000, store=kept).select(*TW, "n_members", r6("phi_est"))
+
+
+@query("d9_triple_slide_8bit_sticky", f"with recursive {q.G1}, {q.slide('g1', q.BY_TYPE, 1024, bits=8, sticky=True)} {q.slid()}")
 def d9(spark, d):
     return triples.replay(t.order_succession(spark, d), types(spark, d), 1024, counter_bits=8, on_saturate="sticky").select(*TW, "n_members", r6("phi_est"))
 
 
-@query("d8_triple_slide_fill_count")
+@query("d8_triple_slide_fill_count", f"with recursive {q.G1}, {q.slide('g1', q.BY_TYPE, 4096, method='fill')} {q.slid()}")
 def d8(spark, d):
     return triples.replay(t.order_succession(spark, d), types(spark, d), 4096, method="fill").select(*TW, "n_members", r6("phi_est"))
 
 
-@query("d10_triple_slide_refreshed")
+@query("d10_triple_slide_refreshed", f"with recursive {q.G1}, {q.slide('g1', q.BY_TYPE, 1024, refresh=24)} {q.slid()}")
 def d10(spark, d):
     return triples.replay(t.order_succession(spark, d), types(spark, d), 1024, refresh_every=24).select(*TW, "n_members", r6("phi_est"))
 
@@ -481,12 +535,12 @@ def p3(spark, d):
 
 _BEFORE = "over (partition by topic, window_end order by r rows between unbounded preceding and 1 preceding)"
 _TREND = f"""tr as (select *, d * coalesce(sum(delta) {_BEFORE}, 0) as lhs, coalesce(sum(d) {_BEFORE}, 0) * delta as rhs, round(phi - lag(phi) over w, 12) as x, round(est - lag(est) over w, 12) as e from se window w as (partition by topic, window_end order by r)),
-tg as (select topic, window_end, r, case when x < 0 then 'fall' else 'rise' end as direction, case when x < 0 then lhs <= rhs else lhs >= rhs end as applies, sign(x) = sign(e) as holds from tr where x <> 0 and e is not null)"""
+tg as (select topic, window_end, r, case when x < 0 then 'fall' else 'rise' end as direction, case when lhs = rhs then 'tie' when (lhs < rhs) = (x < 0) then 'strict' else 'none' end as cover, sign(x) = sign(e) as holds from tr where x <> 0 and e is not null)"""
 
 
-@query("p4_trend", f"with {_DAY256}, {_TREND} select direction, applies, holds, count(*) as n from tg group by all")
+@query("p4_trend", f"with {_DAY256}, {_TREND} select direction, cover, holds, count(*) as n from tg group by all")
 def p4(spark, d):
-    return measures.trend_guarantee(_day256(spark, d), TW).groupBy("direction", "applies", "holds").agg(F.count(F.lit(1)).alias("n"))
+    return measures.trend_guarantee(_day256(spark, d), TW).groupBy("direction", "cover", "holds").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("p5_lemma", f"""with {_DAY256}, b as (select *, coalesce(sum(d) {_BEFORE}, 0) as d0, coalesce(sum(delta) {_BEFORE}, 0) as e0 from se)
@@ -506,11 +560,25 @@ def p7(spark, d):
     return measures.ratios(_day256(spark, d), TW).select(*TW, "rank", r6("degree_ratio"), r6("error_ratio"))
 
 
-@query("p8_pathology", f"with {_DAY256}, {_TREND} select topic, count(*) as n_steps, count(case when not applies then 1 end) as n_pathological from tg group by topic")
+_PATHOLOGY = "count(*) as n_steps, count(case when cover = 'tie' then 1 end) as n_ties, count(case when cover = 'none' then 1 end) as n_pathological from tg"
+
+
+@query("p8_pathology", f"with {_DAY256}, {_TREND} select topic, {_PATHOLOGY} group by topic")
 def p8(spark, d):
     return measures.pathology(_day256(spark, d), TW, ["topic"])
 
 
+@query("p8_pathology_orders", "\nunion all\n".join(f"select '{order}' as \"order\", * from (with {q.G1}, {_ranked_sql(keys)}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)}, {q.series(TW)}, {_TREND} select topic, {_PATHOLOGY} group by topic)" for order, keys in _ORDER_KEYS.items()))
+def p8o(spark, d):
+    """Steps without a certain trend, by the order in which a day's members are scanned."""
+    e, own, out = t.order_succession(spark, d), ["order", *TW], None
+    degrees = Scratch(spark, "orders").save(graph.degrees(e), "degrees")
+    for order in _ORDER_KEYS:
+        one = daily(spark, d, order, degrees).select(F.lit(order).alias("order"), *TW, "user", "rank")
+        out = one if out is None else out.union(one)
+    return measures.pathology(snapshot.prefix_conductance(e, out, own, 256), own, ["order", "topic"])
+
+
 @query("p9_escape", f"with {q.G1}, {q.DAILY} {q.exact('g1', 'dr', TW)}".replace("n.n_members, ", "").replace("as phi_exact", "as escape") + " where o.nf > 0")
 def p9(spark, d):
     return measures.escape_probability(t.order_succession(spark, d), daily(spark, d), TW).select(*TW, r6("escape"))
@@ -571,12 +639,9 @@ y as (select b.topic, b.window_end, b.v from b join firsts f on f.topic = b.topi
 ny as (select topic, window_end, count(*) as n_positive from y group by all), ns as (select topic, window_end, count(*) as n_strangers from s group by all)
 select topic, window_end, n as n_members, n_strangers, coalesce(n_positive, 0) as n_positive, round(pow(1 - pow(1 - 1.0 / 256, 3 * n), 3), 6) as expected_rate from sets join ns using (topic, window_end) left join ny using (topic, window_end)""")
 def a12(spark, d):
-    e, own = t.order_succession(spark, d), daily(spark, d)
-    everyone = graph.degrees(e).select("v")
-    sizes = own.groupBy(*TW).agg(F.count(F.lit(1)).alias("n_members"))
-    strangers = sizes.select(*TW).join(F.broadcast(everyone), F.lit(True)).join(own.select(*TW, F.col("user").alias("v")), [*TW, "v"], "left_anti")
-    found = measures.fp_empirical(snapshot.first_ranks(own, TW, 256), strangers, TW, 256)
-    return sizes.join(found, TW).select(*TW, "n_members", "n_strangers", "n_positive", r6(measures.fp_rate(F.col("n_members"), 256), "expected_rate"))
+    own = daily(spark, d)
+    found = measures.fp_empirical(snapshot.first_ranks(own, TW, 256), own, graph.degrees(t.order_succession(spark, d)).select("v"), TW, 256)
+    return found.select(*TW, "n_members", "n_strangers", "n_positive", r6(measures.fp_rate(F.col("n_members"), 256), "expected_rate"))
 
 
 @query("a14_drops", f"with {q.G1}, {q.HOURLY}, k as ({q.exact('g1', 'hr', TW)}), s as (select topic, window_end, phi_exact, lag(phi_exact) over (partition by topic order by window_end) - phi_exact as fall from k) select topic, window_end, phi_exact, round(fall, 6) as drop from s where round(fall, 9) >= 0.005")
@@ -589,10 +654,14 @@ def a14u(spark, d):
     return alerts.unstable(m1(spark, d), 0.96)
 
 
-@query("a16_clustering", f"""with {q.G3}, {q.BRAND}, i as (select x.brand, count(*) as k from br x join g3 e on e.src = x.u and e.src <> e.dst join br y on y.u = e.dst and y.brand = x.brand group by 1), n as (select brand, count(*) as n from br group by 1)
-select brand, n as n_members, coalesce(k, 0) as n_internal, round(case when n > 1 then coalesce(k, 0) / (n * (n - 1)) end, 6) as density from n left join i using (brand)""")
+@query("a16_clustering", f"""with {q.G3}, {q.BRAND}, i as (select x.brand, count(*) as k from br x join g3 e on e.src = x.u and e.src <> e.dst join br y on y.u = e.dst and y.brand = x.brand group by 1), n as (select brand, count(*) as n from br group by 1),
+lk as (select distinct x.brand, least(e.src, e.dst) as x, greatest(e.src, e.dst) as y from br x join g3 e on e.src = x.u and e.src <> e.dst join br y on y.u = e.dst and y.brand = x.brand),
+en as (select brand, x as v, y as w from lk union all select brand, y, x from lk), dg as (select brand, v, count(*) as k from en group by all),
+tr as (select a.brand, a.v, count(*) as t from en a join en b on a.brand = b.brand and a.v = b.v and a.w < b.w join lk c on c.brand = a.brand and c.x = a.w and c.y = b.w group by all),
+lc as (select brand, sum(case when k > 1 then coalesce(t, 0) * 2 / (k * (k - 1)) else 0.0 end) as local from dg left join tr using (brand, v) group by brand)
+select brand, n as n_members, coalesce(k, 0) as n_internal, round(case when n > 1 then coalesce(k, 0) / (n * (n - 1)) end, 6) as density, round(coalesce(local, 0.0) / n, 6) as local_clustering from n left join i using (brand) left join lc using (brand)""")
 def a16(spark, d):
-    return measures.clustering(t.basket(spark, d), brands(spark, d), ["brand"]).select("brand", "n_members", "n_internal", r6("density"))
+    return measures.clustering(t.basket(spark, d), brands(spark, d), ["brand"]).select("brand", "n_members", "n_internal", r6("density"), r6("local_clustering"))
 
 
 # workloads
@@ -624,6 +693,12 @@ def w3(spark, d):
     return workloads.rhythm_series(spark, d, 10_000).select(*TW, "n_members", r6("phi_exact"), r6("phi_est"))
 
 
+@query("w4_rhythm_sizes", "\nunion all\n".join(f"select '{name}' as graph, {m} as m, * from (with {getattr(q, g.upper())}, {_RHYTHM}, {q.adjacency(g, 'hr', TW, m)}, {q.steps(g, 'hr', TW)} {q.whole(TW)})" for name, g in (("orders", "g1"), ("reply", "g2")) for m in (10_000, 40_000)))
+def w4(spark, d):
+    """The rhythm topics at both filter sizes on both graphs."""
+    return workloads.rhythm_sizes(spark, d, (10_000, 40_000)).select("graph", "m", *TW, "n_members", r6("phi_exact"), r6("phi_est"))
+
+
 @query("w5_bucket_m_sweep", "\nunion all\n".join(f"select * from (with {q.G1}, {q.DAILY}, {q.adjacency('g1', 'dr', TW, m)}, {q.steps('g1', 'dr', TW)}, wh as (select topic, window_end, sum(d - lp - a) / sum(d) as phi, sum(d - lp - ahat) / sum(d) as est from st group by all having sum(d) > 0) select {_BUCKET} as bucket, {m} as m, count(*) as n, round(avg(abs(est - phi) / phi), 6) as avg_rel_err from wh where phi <> 0 group by 1)" for m in (128, 256, 512, 1024, 10000)))
 def w5(spark, d):
     return workloads.bucket_sweep(t.order_succession(spark, d), daily(spark, d), TW, (128, 256, 512, 1024, 10000)).select("bucket", "m", "n", r6("avg_rel_err"))
@@ -635,7 +710,8 @@ def w5t(spark, d):
     return workloads.topic_sweep(spark, d, (128, 256, 512, 1024, 10_000, 20_000, 40_000)).select("graph", "bucket", "m", "n", r6("avg_rel_err"))
 
 
-@query("w6_streaming_accuracy")
+@query("w6_streaming_accuracy", f"""with recursive {q.G1}, {_RHYTHM}, ex as (select topic, window_end, phi_exact from ({q.exact('g1', 'hr', TW)})), {q.slide('g1', 'act as (select topic, user_id as u, ts from rh)', 30_000)}
+select s.topic, s.window_end, s.n_members, ex.phi_exact, s.phi_est from ({q.slid()}) s join ex on ex.topic = s.topic and ex.window_end = s.window_end""")
 def w6(spark, d):
     return workloads.slide_series(spark, d, 30_000).select(*TW, "n_members", r6("phi_exact"), r6("phi_est"))
 
@@ -701,9 +777,13 @@ def w15p(spark, d):
     return workloads.order_ablation(spark, d, ("outdegree_desc", "outdegree_asc", "id"), (256, 1024, 4096)).select("order", "brand", "m", "n_members", r6("phi_exact"), r6("phi_est"), "n_steps", "n_pathological", r6("rate"))
 
 
-@query("w16_seeds", "select topic, window_end, round(avg(phi_est), 6) as mean_est, round(max(phi_exact), 6) as phi_exact from (" + "\nunion all\n".join(f"select * from (with {q.G1}, {q.DAILY}, {q.adjacency('g1', 'dr', TW, 256, seed)}, {q.steps('g1', 'dr', TW)} {q.whole(TW, 9)})" for seed in range(1, 6)) + ") group by all")
+_SEEDS = range(1, 21)
+
+
+@query("w16_seeds", f"with {q.G1}, {q.DAILY}, {_DEGS}, fx as (select topic, window_end, case when sum(coalesce(o, 0)) > 0 then sum(coalesce(i, 0)) / sum(coalesce(o, 0)) end as flux from dr left join dg on dg.v = dr.u group by all), al as (" + "\nunion all\n".join(f"select * from (with {q.adjacency('g1', 'dr', TW, 256, seed)}, {q.steps('g1', 'dr', TW)} {q.whole(TW, 12)})" for seed in _SEEDS) + ") select topic, window_end, count(*) as n_seeds, round(avg(phi_est), 6) as mean_est, round(max(phi_exact), 6) as phi_exact, round(max((1 - pow(1 - pow(1 - 1.0 / 256, 3 * (n_members - 1)), 3) * (1 + flux)) * phi_exact), 6) as bound from al join fx using (topic, window_end) where phi_exact is not null group by all")
 def w16(spark, d):
-    return workloads.over_seeds(t.order_succession(spark, d), daily(spark, d), TW, 256, range(1, 6)).select(*TW, r6("mean_est"), r6("phi_exact"))
+    """Mean estimate over twenty draws of the hashes, beside the bound that its expectation obeys."""
+    return workloads.over_seeds(t.order_succession(spark, d), daily(spark, d), TW, 256, _SEEDS).select(*TW, "n_seeds", r6("mean_est"), r6("phi_exact"), r6("bound"))
 
 
 # the live tracker, fed by the event file and drained
@@ -724,12 +804,15 @@ def _live(spark: SparkSession, d: str, method: str) -> DataFrame:
     return got.select("topic", F.col("window_end").cast("timestamp_ntz").alias("window_end"), "n_members", r6("phi_est"))
 
 
-@query("m12_live_triple")
+_CLOSED = "where x <= (select cast(floor((epoch(max(ts)) - 3600) / 3600) as bigint) from events)"
+
+
+@query("m12_live_triple", f"with recursive {q.G1}, {q.slide('g1', q.BY_TYPE, 2048)} {q.slid(_CLOSED)}")
 def m12(spark, d):
     return _live(spark, d, "triple")
 
 
-@query("m13_live_rank")
+@query("m13_live_rank", f"with {q.G1}, {q.HOURLY}, {q.adjacency('g1', 'hr', TW, 2048)}, {q.steps('g1', 'hr', TW)} select topic, window_end, n_members, phi_est from ({q.whole(TW)}) where epoch(window_end) / 3600 <= (select floor((epoch(max(ts)) - 3600) / 3600) from events)")
 def m13(spark, d):
     return _live(spark, d, "rank")
 

@@ -102,3 +102,57 @@ def probes(g: str, everyone: str, m: int) -> str:
   union all select dst, 'in', unnest({slots_sql('src', m)}) from {g} where src <> dst)),
 pb as (select v, len(s) as want, unnest(s) as slot from (select v, {slots_sql('v', m)} as s from {everyone})),
 pr as (select s.u, s.dir, p.v from pb p join store s on s.slot = p.slot group by s.u, s.dir, p.v, p.want having count(*) = p.want)"""
+
+
+#: Activations by event type, and who enters (1) or leaves (-1) the window that ends at hour h, as islands of hours.
+BY_TYPE = "act as (select event_type as topic, user_id as u, ts from events)"
+
+
+def slide(g: str, act: str, m: int, bits: int = 2, sticky: bool = False, method: str = "sum", refresh: int = 0, k: int = 3) -> str:
+    """CTEs up to ``sl`` (topic, h, n_members, est, next): the counting-filter triple folded change by change, each
+    slot on its own, over the changes of ``act`` (topic, u, ts); ``next`` is the hour of the topic's next change."""
+    top = (1 << bits) - 1
+    pair = "((src + dst) * (src + dst + 1) // 2 + dst)"
+    epoch = f"turn // {refresh}" if refresh else "0"
+    fresh = f"turn % {refresh} = 0" if refresh else "false"
+    sub = (lambda a, b: f"case when {a} >= {top} then {a} else greatest({a} - ({b}), 0) end") if sticky else (lambda a, b: f"greatest({a} - ({b}), 0)")
+    add = lambda x: f"least({x}, {top})"
+    plus = [add("si + pi + least(so, pt) + least(po, st)"), add("st - least(po, st) + pt - least(so, pt)"), add("so - least(so, pt) + po - least(po, st)")]
+    less = [sub("si", "pi + least(si, pt) + least(si, po)"), add(f"{sub('st', 'pt - least(si, pt)')} + least(si, po)"), add(f"{sub('so', 'po - least(si, po)')} + least(si, pt)")]
+    joined = [add("pi + e.i + least(po, e.t) + least(e.o, pt)"), add("pt - least(e.o, pt) + e.t - least(po, e.t)"), add("po - least(po, e.t) + e.o - least(e.o, pt)")]
+    size = (lambda c: f"(sum(d{c}) {{w}}) / {k}.0") if method == "sum" else (lambda c: f"case when sum(x{c}) {{w}} >= {m} then {m}.0 else -({m} / {k}.0) * ln(1 - (sum(x{c}) {{w}}) / {m}.0) end")
+    w = "over (partition by topic, ep order by h)"
+    return f"""{act},
+ho as (select distinct topic, u, cast(floor(epoch(ts) / 3600) as bigint) as h from act),
+fo as (select *, case when h - lag(h) over w <= 24 then 0 else 1 end as fresh from ho window w as (partition by topic, u order by h)),
+ru as (select topic, u, h, sum(fresh) over (partition by topic, u order by h) as run from fo),
+isl as (select topic, u, min(h) + 1 as enter, max(h) + 25 as leave from ru group by topic, u, run),
+mv as (select topic, enter as h, u, 1 as c from isl union all select topic, leave, u, -1 from isl),
+hrs as (select topic, h, row_number() over (partition by topic order by h) as turn from (select distinct topic, h from mv)),
+ch as (select mv.topic, {epoch} as ep, mv.h, u, c from mv join hrs on hrs.topic = mv.topic and hrs.h = mv.h where not ({fresh})
+  union all select isl.topic, {epoch}, hrs.h, u, 1 from isl join hrs on hrs.topic = isl.topic and {fresh} and hrs.h >= enter and hrs.h < leave),
+es as (select src, dst, unnest({slots_sql(pair, m)}) as slot from {g}),
+vp as (select u, slot, least(count(case when p = 'i' then 1 end), {top}) as i, least(count(case when p = 't' then 1 end), {top}) as t, least(count(case when p = 'o' then 1 end), {top}) as o
+  from (select src as u, slot, case when src = dst then 'i' else 'o' end as p from es union all select dst, slot, 't' from es where src <> dst) group by u, slot),
+ev as (select topic, ep, slot, h, c, i, t, o, row_number() over (partition by topic, ep, slot order by h, c, ch.u) as k from ch join vp on vp.u = ch.u),
+ends as (select topic, ep, slot, null as h, null as c, 0 as i, 0 as t, 0 as o, max(k) + 1 as k from ev group by topic, ep, slot),
+ea as (select * from ev union all select * from ends),
+fd as (
+  select topic, ep, slot, k, cast(0 as bigint) as si, cast(0 as bigint) as st, cast(0 as bigint) as so, i as pi, t as pt, o as po, h as ph, c as pc, cast(null as bigint) as eh, cast(0 as bigint) as di, cast(0 as bigint) as do_, cast(0 as bigint) as xi, cast(0 as bigint) as xo from ev where k = 1
+  union all
+  select topic, ep, slot, k, case when shut then ni else si end, case when shut then nt else st end, case when shut then no else so end, ji, jt, jo, h, c, case when shut then ph end,
+    ni - si, no - so, cast(ni > 0 as bigint) - cast(si > 0 as bigint), cast(no > 0 as bigint) - cast(so > 0 as bigint)
+  from (select topic, ep, slot, k, h, c, ph, shut, si, st, so, case when pc > 0 then {plus[0]} else {less[0]} end as ni, case when pc > 0 then {plus[1]} else {less[1]} end as nt, case when pc > 0 then {plus[2]} else {less[2]} end as no,
+      case when shut then i else {joined[0].replace('e.', '')} end as ji, case when shut then t else {joined[1].replace('e.', '')} end as jt, case when shut then o else {joined[2].replace('e.', '')} end as jo
+    from (select e.*, f.si, f.st, f.so, f.pi, f.pt, f.po, f.ph, f.pc, e.h is distinct from f.ph or e.c is distinct from f.pc as shut
+      from fd f join ea e on e.topic = f.topic and e.ep = f.ep and e.slot = f.slot and e.k = f.k + 1))),
+gd as (select topic, ep, eh as h, sum(di) as di, sum(do_) as do_, sum(xi) as xi, sum(xo) as xo from fd where eh is not null group by all),
+gn as (select topic, ep, h, sum(c) as n from ch group by all),
+gr as (select gn.topic, gn.ep, gn.h, n, coalesce(di, 0) as di, coalesce(do_, 0) as do_, coalesce(xi, 0) as xi, coalesce(xo, 0) as xo from gn left join gd on gd.topic = gn.topic and gd.ep = gn.ep and gd.h = gn.h),
+gs as (select topic, h, cast(sum(n) {w} as bigint) as n_members, {size('i').format(w=w)} as i, {size('o_' if method == 'sum' else 'o').format(w=w)} as o from gr),
+sl as (select topic, h, n_members, case when n_members > 0 and o + i > 0 then o / (o + i) end as est, lead(h) over (partition by topic order by h) as next from gs)"""
+
+
+def slid(more: str = "") -> str:
+    """Final select over ``sl``: every hour with members."""
+    return f"select topic, make_timestamp(x * 3600 * 1000000) as window_end, n_members, round(est, 6) as phi_est from (select *, unnest(range(h, coalesce(next, h + 1))) as x from sl where n_members > 0) {more}"

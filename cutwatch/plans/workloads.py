@@ -322,9 +322,26 @@ def order_ablation(spark: SparkSession, sf_dir: str, orders: Sequence[str], ms:
 
 
 def over_seeds(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, seeds: Iterable[int]) -> DataFrame:
-    """(by, mean_est, phi_exact) over hash seeds."""
-    out = None
+    """(by, n_seeds, mean_est, phi_exact, bound) over hash seeds; exact values and degrees are computed once."""
+    scratch, out = Scratch(edges.sparkSession, "seeds"), None
+    edges, ranked = scratch.save(edges, "edges"), scratch.save(ranked, "ranked")
     for seed in seeds:
-        one = snapshot.rank_filter_conductance(edges, ranked, by, m, seed=seed)
-        out = one if out is None else out.unionByName(one)
-    return out.groupBy(*by).agg(F.avg("phi_est").alias("mean_est"), F.max("phi_exact").alias("phi_exact"))
+        one = scratch.save(snapshot.estimate(edges, ranked, by, m, seed=seed), f"seed-{seed}")
+        out = one if out is None else out.union(one)
+    means = out.groupBy(*by).agg(F.count(F.lit(1)).alias("n_seeds"), F.avg("phi_est").alias("mean_est"))
+    whole = exact.conductance(edges, ranked, by).filter("phi_exact is not null").join(means, list(by)).withColumnRenamed("mean_est", "phi_est")
+    bound = measures.lower_bound(whole, measures.flux(ranked, graph.degrees(edges), by), by, m)
+    return bound.join(means, list(by)).select(*by, "n_seeds", "mean_est", "phi_exact", "bound")
+
+
+def rhythm_sizes(spark: SparkSession, sf_dir: str, ms: Sequence[int]) -> DataFrame:
+    """(graph, m, topic, window_end, n_members, phi_exact, phi_est) of the rhythm topics on two graphs."""
+    scratch, out = Scratch(spark, "rhythms"), None
+    own = scratch.save(windows.rank_members(windows.hop_members(rhythms(spark, sf_dir)), TW), "ranked")
+    for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
+        edges = scratch.save(edges, name)
+        for m in ms:
+            one = snapshot.rank_filter_conductance(edges, own, TW, m).select(F.lit(name).alias("graph"), F.lit(m).alias("m"), *TW, "n_members", "phi_exact", "phi_est")
+            one = scratch.save(one, f"{name}-{m}")
+            out = one if out is None else out.union(one)
+    return out

@@ -6,19 +6,24 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cutwatch.functions import filters
-from cutwatch.functions.hashing import pair_id
+from cutwatch.functions.hashing import pair_id, slots
 from cutwatch.operators.graph import degrees
-from cutwatch.operators.snapshot import long_store
+from cutwatch.operators.snapshot import bits_of, long_store  # noqa: F401
 
 
 
-def build_vertex_store(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
-    """(v, in_f, out_f, in_deg, out_deg, meta): a sparse in- and out-filter of each vertex; empty ones are empty."""
-    bits = long_store(edges, m, n_hashes, seed)
+def build_vertex_store(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42, loops: bool = True) -> DataFrame:
+    """(v, in_f, out_f, in_deg, out_deg, loop, meta): a sparse in- and out-filter of each vertex; empty ones are empty.
+    ``loop`` is 1 for a vertex with an edge to itself; ``loops=False`` keeps such edges out of the filters, as the
+    estimators want them, while the degrees count them."""
+    bits = long_store(edges if loops else edges.filter("src <> dst"), m, n_hashes, seed)
     side = lambda d: F.array_sort(F.collect_list(F.when(F.col("dir") == d, F.col("slot")))).alias(f"{d}_f")
     by = bits.groupBy(F.col("u").alias("v")).agg(side("in"), side("out"))
+    own = edges.filter("src = dst").select(F.col("src").alias("v"), F.lit(1).alias("loop")).distinct()
     meta = F.struct(F.lit(m).alias("m"), F.lit(n_hashes).alias("n_hashes"), F.lit(seed).alias("seed"), F.lit("affine").alias("family"))
-    return by.join(degrees(edges), "v").select("v", "in_f", "out_f", "in_deg", "out_deg", meta.alias("meta"))
+    none = F.array().cast("array<int>")
+    filled = degrees(edges).join(by, "v", "left").join(own, "v", "left")
+    return filled.select("v", F.coalesce("in_f", none).alias("in_f"), F.coalesce("out_f", none).alias("out_f"), "in_deg", "out_deg", F.coalesce("loop", F.lit(0)).alias("loop"), meta.alias("meta"))
 
 
 def edge_counters(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42, counter_bits: int = 2) -> DataFrame:
@@ -37,6 +42,17 @@ def build_edge_store(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42
     return by.join(degrees(edges), "v").select("v", "in_cf", "out_cf", "in_deg", "out_deg", meta.alias("meta"))
 
 
+def vertex_parts(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42, counter_bits: int = 2) -> DataFrame:
+    """(user, slot, inner, into, outof): counters of every vertex's own triple, its self-loop being inside. Long form of
+    the edge store, the one that the window fold joins."""
+    loop = F.col("src") == F.col("dst")
+    e = edges.select("src", "dst", loop.alias("loop"), F.explode(slots(pair_id("src", "dst"), m, n_hashes, seed)).alias("slot"))
+    out = e.select(F.col("src").alias("user"), "slot", F.when(F.col("loop"), "inner").otherwise("outof").alias("part"))
+    into = e.filter(~F.col("loop")).select(F.col("dst").alias("user"), "slot", F.lit("into").alias("part"))
+    each = lambda p: F.least(F.count_if(F.col("part") == p), F.lit(filters.cap(counter_bits))).cast("int").alias(p)
+    return out.union(into).groupBy("user", "slot").agg(each("inner"), each("into"), each("outof"))
+
+
 def edge_lists(edges: DataFrame) -> DataFrame:
     """(user, out_ids, in_ids): the paired ids of a vertex's edges, loops in both; what the window fold is fed with."""
     e = edges.select("src", "dst", pair_id("src", "dst").alias("e"))

@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -29,11 +31,20 @@ def order_succession(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def reply(spark: SparkSession, sf_dir: str, per_type: bool = False) -> DataFrame:
-    """Author to the author of the previous event; ``per_type`` looks back within the event's type, which has no
-    window over the whole table and is the form for large inputs."""
-    keys = ["event_type"] if per_type else [F.lit(0)]
-    w = W.partitionBy(*keys).orderBy("ts", "event_id")
-    return _edges(table(spark, sf_dir, "events").select("user_id", F.lag("user_id").over(w).alias("last")), "user_id", "last")
+    """Author to the author of the previous event; ``per_type`` looks back within the event's type. Otherwise events
+    are ranged over tasks by time, and each range's first event follows the last of the range before: one row a range
+    is all that meets in one task."""
+    events, order = table(spark, sf_dir, "events").select("user_id", "event_type", "ts", "event_id"), ["ts", "event_id"]
+    if per_type:
+        w = W.partitionBy("event_type").orderBy(*order)
+        return _edges(events.select("user_id", F.lag("user_id").over(w).alias("last")), "user_id", "last")
+    ranged = events.drop("event_type").repartitionByRange(*order).withColumn("part", F.spark_partition_id())
+    ranged = Scratch(spark, "reply").save(ranged, "ranged")
+    ends = ranged.groupBy("part").agg(F.max_by("user_id", F.struct(*order)).alias("end"))
+    before = ends.select("part", F.lag("end").over(W.orderBy("part")).alias("before"))
+    w = W.partitionBy("part").orderBy(*order)
+    each = ranged.withColumn("last", F.lag("user_id").over(w)).withColumn("nth", F.row_number().over(w)).join(F.broadcast(before), "part")
+    return _edges(each.select("user_id", F.when(F.col("nth") == 1, F.col("before")).otherwise(F.col("last")).alias("last")), "user_id", "last")
 
 
 def basket(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,16 +70,46 @@ def nation_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _edges(met, "c_nationkey", "s_nationkey")
 
 
-def knn(spark: SparkSession, sf_dir: str, k: int = 8) -> DataFrame:
-    """Vector to its k most cosine-similar others, ties by id; for tables of a few thousand vectors, as one block of
-    all vectors meets each."""
-    e = table(spark, sf_dir, "embeddings").filter(F.col("embedding").isNotNull()).select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    e = e.withColumn("norm", F.sqrt(dot(F.col("v"), F.col("v"))))
-    pairs = e.alias("a").join(F.broadcast(e).alias("b"), F.col("a.vec_id") != F.col("b.vec_id"))
-    scored = pairs.select(F.col("a.vec_id").alias("src"), F.col("b.vec_id").alias("dst"), F.round(dot(F.col("a.v"), F.col("b.v")) / (F.col("a.norm") * F.col("b.norm")), 9).alias("sim"))
+def knn(spark: SparkSession, sf_dir: str, k: int = 8, block: int = 8192) -> DataFrame:
+    """Vector to its k most cosine-similar others, ties by id. Vectors ask in passes of about ``block``, each broadcast
+    over all rows; a task returns its best k of each. Vectors that are null or hold a null take no part; vectors
+    compare with those of their own length; a vector of zeros is similar to none."""
+    e = table(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("vec_id"), F.transform("embedding", lambda x: x.cast("double")).alias("v"))
+    scratch = Scratch(spark, "knn")
+    e = scratch.save(e.filter("vec_id is not null and size(v) > 0 and not exists(v, x -> x is null or isnan(x))"), "vectors")
+    passes, out = max(1, -(-e.count() // block)), None
+
+    def unit(vs: list) -> np.ndarray:
+        v = np.array(vs, dtype=np.float64)
+        size = np.sqrt((v * v).sum(axis=1, keepdims=True))
+        return v / np.where(size > 0, size, np.nan)
+
+    def best_of(asked):
+        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for pdf in batches:
+                for dim, rows in pdf.groupby(pdf["v"].map(len)):
+                    src, q = asked.value.get(dim, ((), ()))
+                    if not len(src):
+                        continue
+                    dst, sims = rows["vec_id"].to_numpy(), np.round(unit(q) @ unit(rows["v"].to_list()).T, 9)
+                    for one, s in zip(src, sims, strict=True):
+                        at = np.flatnonzero((dst != one) & ~np.isnan(s))
+                        at = at[np.lexsort((dst[at], -s[at]))][:k]
+                        yield pd.DataFrame({"src": one, "dst": dst[at], "sim": s[at]})
+
+        return run
+
+    for p in range(passes):
+        own: dict[int, tuple[list, list]] = {}
+        for r in e.filter(F.pmod(F.xxhash64("vec_id"), F.lit(passes)) == p).toLocalIterator():  # about ``block`` rows
+            ids, vs = own.setdefault(len(r.v), ([], []))
+            ids.append(r.vec_id)
+            vs.append(r.v)
+        one = e.mapInPandas(best_of(spark.sparkContext.broadcast(own)), "src long, dst long, sim double")
+        one = scratch.save(one, f"pass-{p}") if passes > 1 else one
+        out = one if out is None else out.union(one)
     w = W.partitionBy("src").orderBy(F.desc("sim"), "dst")
-    return scored.withColumn("nth", F.row_number().over(w)).filter(F.col("nth") <= k).select("src", "dst")
+    return out.withColumn("nth", F.row_number().over(w)).filter(F.col("nth") <= k).select("src", "dst")
 
 
 def named_links(spark: SparkSession, sf_dir: str) -> DataFrame:

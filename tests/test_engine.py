@@ -167,7 +167,7 @@ def test_theory_on_the_succession_graph(spark, sf):
     e, own = t.order_succession(spark, sf), q.daily(spark, sf)
     s = snapshot.prefix_conductance(e, own, q.TW, 32).cache()
     assert measures.one_sided(s).first().violations == 0
-    assert measures.trend_guarantee(s, q.TW).filter("applies and not holds").count() == 0
+    assert measures.trend_guarantee(s, q.TW).filter("cover = 'strict' and not holds").count() == 0
     assert measures.increment_lemma(s, q.TW).filter("smaller <> predicted").count() == 0
     assert measures.error_identity(s, q.TW).filter("abs(gap - identity) > 1e-9").count() == 0
     wide = snapshot.step_errors(e, own, q.TW, 32, mode="universe").select(*q.TW, "rank", F.col("ahat").alias("w"))
