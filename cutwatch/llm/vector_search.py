@@ -5,14 +5,20 @@ Components are scaled to integers, ``floor(scale * x)``. A vector x is lifted by
 (lifted by 0), ``|q - x|^2 = |q|^2 + M - 2 <q, x>``: nearest means largest inner product. The index keys every vector
 by its nearest pivot and its distance to it, and holds runs of the sorted keys, annuli, as blocks.
 
-A search visits the annuli of a query's own pivot at its own distance first; the k-th score found there bounds the
-rest: an annulus [lo, hi] around pivot p cannot hold a better vector if the triangle inequality leaves it no inner
-product as large, so the remaining annuli are visited only where it does. Scores are exact integers.
+A block also keeps the nearest and farthest distance of its rows to every other pivot. The triangle inequality bounds
+what a block can hold for a query by each pivot; the least of these bounds counts.
 
-Queries go in passes of a bounded size, each broadcast over the blocks; only ids and scores come back.
+A search visits the annuli of a query's own pivot around its own distance first; the k-th score found there is its
+floor. Then every task takes the annuli it reads in the order of their bounds, raises the floors by what it finds, and
+stops a query where no bound is left above its floor. A block's vectors are decoded only when a query gets to them.
+Scores are exact integers. ``Index.visited`` counts pairs of queries and blocks that were compared, and all pairs.
 
-Vectors that are null, empty or hold a null or non-finite component take no part, nor do null ids. Repeated ids count
-once, with the least of their vectors. Vectors compare with those of their own length only. Ties go to the smaller
+Queries go in passes of a bounded size, each broadcast over the blocks; only ids and scores come back, and a pass's
+results go to the shared folder, so the plan does not grow with the passes. Every pass reads all blocks: exact search
+costs queries times rows in the worst case, and vectors without structure come close to it.
+
+Ids are integers of any width, returned as long. Vectors that are null, empty or hold a null or non-finite component
+take no part, nor do null ids. Other columns are not read. Repeated ids count once, with the least of their vectors. Vectors compare with those of their own length only. Ties go to the smaller
 id. Empty tables give empty results.
 """
 
@@ -32,15 +38,17 @@ from cutwatch.sources.scratch import Scratch
 PIVOTS = 32
 #: Rows of an annulus block, and of a block of queries; query blocks that are broadcast at once.
 BLOCK, QUERY_BLOCK, PASS = 256, 512, 16
-_BLOCK = "dim int, pivot int, lo double, hi double, ids binary, vectors binary"
+_BLOCK = "dim int, pivot int, lo double, hi double, reach binary, ids binary, vectors binary"
 
 
 def scaled(vectors: DataFrame, id: str, vector: str, scale: int) -> DataFrame:
     """(_id, v array<long>) of the rows that take part."""
+    if vectors.schema[id].dataType.simpleString() not in ("tinyint", "smallint", "int", "bigint"):
+        raise ValueError(f"{id} must be an integer column")
     x = F.col(vector).cast("array<double>")
     bad = F.exists(x, lambda e: e.isNull() | F.isnan(e) | (F.abs(e) == float("inf")))
     sound = vectors.filter(F.col(id).isNotNull() & F.col(vector).isNotNull() & (F.size(vector) > 0)).filter(~bad)
-    return sound.select(F.col(id).alias("_id"), F.transform(x, lambda e: F.floor(e * scale).cast("long")).alias("v")).groupBy("_id").agg(F.min("v").alias("v"))
+    return sound.select(F.col(id).cast("long").alias("_id"), F.transform(x, lambda e: F.floor(e * scale).cast("long")).alias("v")).groupBy("_id").agg(F.min("v").alias("v"))
 
 
 def _matrix(column: pa.Array, dim: int) -> np.ndarray:
@@ -67,6 +75,8 @@ class Index:
         drawn = self.rows.withColumn("nth", F.row_number().over(first)).filter(F.col("nth") <= PIVOTS).select("v").collect()
         self.pivots = {d: np.array([r.v for r in drawn if len(r.v) == d], dtype=np.int64) for d in self.largest}
         self.blocks = self.scratch.save(self._blocks(self.rows, BLOCK), "blocks")
+        sc = vectors.sparkSession.sparkContext
+        self.visited = (sc.accumulator(0), sc.accumulator(0))
 
     def _lift(self, v: np.ndarray) -> np.ndarray:
         return np.sqrt(np.maximum(self.largest[v.shape[1]] - (v.astype(np.float64) ** 2).sum(1), 0))
@@ -90,91 +100,129 @@ class Index:
                     p = own.pivots[d]
                     away = _distances(v, own._lift(v) if lift else np.zeros(len(v)), p, own._lift(p))
                     near = away.argmin(1)
-                    yield pa.RecordBatch.from_arrays([part.column("_id"), part.column("v"), pa.array(np.full(len(v), d), pa.int32()), pa.array(near, pa.int32()), pa.array(away[np.arange(len(v)), near])], ["_id", "v", "dim", "pivot", "dist"])
+                    yield pa.RecordBatch.from_arrays([part.column("_id"), part.column("v"), pa.array(np.full(len(v), d), pa.int32()), pa.array(near, pa.int32()), pa.array(away[np.arange(len(v)), near]), pa.array([x.tobytes() for x in away], pa.binary())], ["_id", "v", "dim", "pivot", "dist", "away"])
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             held, of = [], None
 
             def shut() -> pa.RecordBatch:
-                dist = [r[1] for r in held]
-                return pa.RecordBatch.from_arrays([pa.array([of[0]], pa.int32()), pa.array([of[1]], pa.int32()), pa.array([min(dist)]), pa.array([max(dist)]), pa.array([np.array([r[0] for r in held], np.int64).tobytes()], pa.binary()), pa.array([np.array([r[2] for r in held], np.int64).tobytes()], pa.binary())], ["dim", "pivot", "lo", "hi", "ids", "vectors"])
+                dist, away = [r[1] for r in held], np.stack([np.frombuffer(r[3]) for r in held])
+                packed = [np.stack([away.min(0), away.max(0)]).tobytes(), np.array([r[0] for r in held], np.int64).tobytes(), np.array([r[2] for r in held], np.int64).tobytes()]
+                return pa.RecordBatch.from_arrays([pa.array([of[0]], pa.int32()), pa.array([of[1]], pa.int32()), pa.array([min(dist)]), pa.array([max(dist)]), *(pa.array([x], pa.binary()) for x in packed)], ["dim", "pivot", "lo", "hi", "reach", "ids", "vectors"])
 
             for b in batches:
                 v = b.column("v")
                 flat, at = v.values.to_numpy(), v.offsets.to_numpy()
-                for i, row in enumerate(zip(b.column("_id").to_pylist(), b.column("dist").to_pylist(), b.column("dim").to_pylist(), b.column("pivot").to_pylist(), strict=True)):
-                    if held and (row[2:] != of or len(held) >= size):
+                for i, row in enumerate(zip(b.column("_id").to_pylist(), b.column("dist").to_pylist(), b.column("away").to_pylist(), b.column("dim").to_pylist(), b.column("pivot").to_pylist(), strict=True)):
+                    if held and (row[3:] != of or len(held) >= size):
                         yield shut()
                         held = []
-                    of = row[2:]
-                    held.append((row[0], row[1], flat[at[i] : at[i + 1]]))
+                    of = row[3:]
+                    held.append((row[0], row[1], flat[at[i] : at[i + 1]], row[2]))
             if held:
                 yield shut()
 
-        keyed = rows.mapInArrow(key, "_id long, v array<long>, dim int, pivot int, dist double")
+        keyed = rows.mapInArrow(key, "_id long, v array<long>, dim int, pivot int, dist double, away binary")
         return keyed.repartitionByRange("dim", "pivot", "dist", F.xxhash64("_id")).sortWithinPartitions("dim", "pivot", "dist", "_id").mapInArrow(cut, _BLOCK)
 
     def search(self, queries: DataFrame, k: int) -> DataFrame:
         """(query_id, rank, vec_id, score): the k best rows for every id of ``queries`` (a column _id)."""
         own = self._bounds()
-        asked = self._blocks(self.rows.join(queries.select("_id").distinct(), "_id", "left_semi"), QUERY_BLOCK, lift=False)
-        asked = asked.toDF("dim", "q_pivot", "q_lo", "q_hi", "q_ids", "q_vectors")
+        wanted = queries.select(F.col("_id").cast("long").alias("_id")).distinct()
+        asked = self._blocks(self.rows.join(wanted, "_id", "left_semi"), QUERY_BLOCK, lift=False)
+        asked = asked.drop("reach").toDF("dim", "q_pivot", "q_lo", "q_hi", "q_ids", "q_vectors")
         asked = self.scratch.save(asked.withColumn("no", F.xxhash64("q_ids")), "queries")
         # numbers of the blocks alone, not their vectors, pass one task
         turn = asked.select("no").distinct().withColumn("pass", F.floor((F.row_number().over(W.orderBy("no")) - 1) / PASS))
         asked = self.scratch.save(asked.join(turn, "no"), "passes")
         n_passes = asked.agg(F.max("pass") + 1).first()[0] or 0
 
-        types, best = "query_id long, vec_id long, score long", W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+        spark, types, best = self.rows.sparkSession, "query_id long, vec_id long, score long", W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         top = lambda df: df.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k)
-        sc, out = self.rows.sparkSession.sparkContext, None
+        sc = spark.sparkContext
         for p in range(n_passes):
             # at most PASS * QUERY_BLOCK queries and, after the first visit, as many scores
             asking = sc.broadcast([r.asDict() for r in asked.filter(F.col("pass") == p).collect()])
-            near = self.scratch.save(top(self.blocks.mapInArrow(_visit(own, asking, None, k), types)), f"own-{p}")
+            near = self.scratch.save(top(self.blocks.mapInArrow(_visit(own, asking, None, k, self.visited), types)), f"own-{p}")
             floors = sc.broadcast({r.query_id: r.score for r in near.filter(F.col("rank") == k).select("query_id", "score").collect()})
-            found = top(near.drop("rank").union(self.blocks.mapInArrow(_visit(own, asking, floors, k), types)))
-            out = found if out is None else out.union(found)
-        if out is None:
-            out = self.rows.sparkSession.createDataFrame([], types + ", rank int")
-        return out.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
-
-
-def _visit(index: Index, asking, floors, k: int):
+            found = near.drop("rank").union(self.blocks.mapInArrow(_visit(own, asking, floors, k, self.visited), types))
+            self.scratch.save(top(found).withColumn("rank", F.col("rank").cast("int")), f"found/pass={p}")
+            asking.destroy()
+            floors.destroy()
+        if not n_passes:
+            return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+        every = spark.read.schema(types + ", rank int").parquet(*(f"{self.scratch.root}/found/pass={p}" for p in range(n_passes)))
+        return every.select("query_id", "rank", "vec_id", "score")
+
+
+class _Best:
+    """The k best hits so far of each query of one block of queries, and the floor that a hit must reach."""
+
+    def __init__(self, ids: np.ndarray, floors: dict[int, int], k: int):
+        self.ids, self.k = ids, k
+        self.floor = np.array([floors.get(i, -(1 << 63)) for i in ids.tolist()], np.int64)
+        self.hits: list[list[tuple[np.ndarray, np.ndarray]]] = [[] for _ in ids]
+
+    def add(self, at: int, ids: np.ndarray, scores: np.ndarray) -> None:
+        there = np.flatnonzero((scores >= self.floor[at]) & (ids != self.ids[at]))
+        if not len(there):
+            return
+        own = [*self.hits[at], (ids[there], scores[there])]
+        ids, scores = (np.concatenate(x) for x in zip(*own, strict=True))
+        first = np.lexsort((ids, -scores))[: self.k]
+        self.hits[at] = [(ids[first], scores[first])]
+        if len(first) == self.k:
+            self.floor[at] = max(self.floor[at], scores[first[-1]])
+
+    def rows(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        for i, own in zip(self.ids, self.hits, strict=True):
+            for ids, scores in own:
+                yield np.full(len(ids), i), ids, scores
+
+
+def _visit(index: Index, asking, floors, k: int, visited):
     """Task that meets its blocks of rows with the queries asked: in their own annuli without ``floors``, the k-th
-    scores known, else in all others that the bounds leave."""
+    scores known, else in all others, in the order of their bounds, until none is above the floor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best = [_Best(np.frombuffer(q["q_ids"], np.int64), floors.value if floors else {}, k) for q in asking.value]
         for b in batches:
-            for at in range(b.num_rows):
-                row, hits = b.slice(at, 1).to_pylist()[0], []
-                for q in asking.value:
-                    own = row["pivot"] == q["q_pivot"] and row["hi"] >= q["q_lo"] and row["lo"] <= q["q_hi"]
-                    if row["dim"] == q["dim"] and own == (floors is None):
-                        hits += _hits(index, row, q, floors.value if floors else {}, k)
-                if hits:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*hits, strict=True)], ["query_id", "vec_id", "score"])
+            head = [b.column(c).to_numpy() for c in ("dim", "pivot", "lo", "hi")]
+            for q, known in zip(asking.value, best, strict=True):
+                dim, pivot, lo, hi = head
+                own = (pivot == q["q_pivot"]) & (hi >= q["q_lo"]) & (lo <= q["q_hi"])
+                at = np.flatnonzero((dim == q["dim"]) & (own == (floors is None)))
+                if len(at):
+                    _meet(index, b, at, q, known, visited)
+        rows = [x for known in best for x in known.rows()]
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*rows, strict=True)], ["query_id", "vec_id", "score"])
 
     return run
 
 
-def _hits(index: Index, r: dict, q: dict, floors: dict[int, int], k: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Top k of one block of rows for each query of one block of queries that the bounds let in."""
-    d, least = r["dim"], -(1 << 63)
-    ids, v = np.frombuffer(r["ids"], np.int64), np.frombuffer(r["vectors"], np.int64).reshape(-1, d)
-    q_ids, asked = np.frombuffer(q["q_ids"], np.int64), np.frombuffer(q["q_vectors"], np.int64).reshape(-1, d)
-    floor = np.array([floors.get(i, least) for i in q_ids.tolist()], np.int64)
-    m, pivot = index.largest[d], index.pivots[d][r["pivot"] : r["pivot"] + 1]
-    away = _distances(asked, np.zeros(len(asked)), pivot, index._lift(pivot))[:, 0]
-    gap = np.maximum(0, np.maximum(r["lo"] - away, away - r["hi"]))
-    reach = ((asked.astype(np.float64) ** 2).sum(1) + m - gap**2) / 2
-    into = np.flatnonzero(reach * (1 + 1e-9) + 1 >= floor)
+def _meet(index: Index, b: pa.RecordBatch, at: np.ndarray, q: dict, known: _Best, visited) -> None:
+    """One block of queries with the blocks ``at`` of a batch, nearest bound first."""
+    d = q["dim"]
+    m, pivots = index.largest[d], index.pivots[d]
+    asked = np.frombuffer(q["q_vectors"], np.int64).reshape(-1, d)
+    away = _distances(asked, np.zeros(len(asked)), pivots, index._lift(pivots))
+    size = (asked.astype(np.float64) ** 2).sum(1)
+    bounds = np.empty((len(at), len(asked)))
+    for i, raw in enumerate(b.column("reach").take(pa.array(at)).to_pylist()):
+        lo, hi = np.frombuffer(raw).reshape(2, -1)
+        gap = np.maximum(0, np.maximum(lo - away, away - hi)).max(axis=1)
+        bounds[i] = (size + m - gap**2) / 2
+    bounds += np.abs(bounds) * 1e-9 + 1  # what rounding may take
     exact = m * 4 < 2.0**52  # doubles then hold every product and sum
-    scores = (asked[into].astype(np.float64) @ v.T.astype(np.float64)).astype(np.int64) if exact else asked[into] @ v.T
-    for row, s in zip(into, scores, strict=True):
-        there = np.flatnonzero((s >= floor[row]) & (ids != q_ids[row]))
-        if len(there) > k:
-            there = there[s[there] >= np.partition(s[there], len(there) - k)[len(there) - k]]
-        there = there[np.lexsort((ids[there], -s[there]))][:k]
-        if len(there):
-            yield np.full(len(there), q_ids[row]), ids[there], s[there]
+    visited[1].add(bounds.size)
+    for i in np.argsort(-bounds.max(axis=1), kind="stable"):
+        into = np.flatnonzero(bounds[i] >= known.floor)
+        if not len(into):
+            continue
+        visited[0].add(len(into))
+        ids = np.frombuffer(b.column("ids")[at[i]].as_py(), np.int64)
+        v = np.frombuffer(b.column("vectors")[at[i]].as_py(), np.int64).reshape(-1, d)
+        scores = (asked[into].astype(np.float64) @ v.T.astype(np.float64)).astype(np.int64) if exact else asked[into] @ v.T
+        for row, s in zip(into, scores, strict=True):
+            known.add(row, ids, s)
