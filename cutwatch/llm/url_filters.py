@@ -2,9 +2,13 @@
 
 Labelled URLs become transactions of tokens (host labels, path segments, query keys) and, where the label says so,
 the item BAD. FP-growth finds frequent combinations; rules ``tokens -> BAD`` stay if confidence and support reach
-their least values and no smaller combination of theirs is as confident. An inverted index, one row per (token,
-rule), matches URLs: a rule fits where as many of a URL's distinct tokens meet it as it has. Everything runs in the
-JVM. The number of frequent tokens is at most tokens per URL / least support, so the index has a bounded size.
+their least values and no smaller combination of theirs is as confident. Three reductions before mining lose no such
+rule: a combination is sought from ``min_count`` bad URLs on, whatever the share, so small tables do not make every
+combination frequent; a token met in fewer bad URLs goes; and tokens that always come together count as one item, as a
+rule needs only one of them, so the many parts of a long path do not multiply. Each choice of such tokens is a rule
+again in the end. An inverted index, one row per (token, rule), matches URLs: a rule fits where as many of a URL's
+distinct tokens meet it as it has. Everything runs in the JVM. The number of frequent tokens is at most tokens per URL
+/ least support, so the index has a bounded size.
 
 Nulls: a null URL, or one without ``://``, has empty host and path, no tokens, fits no rule, and gets the default
 verdict 'allow'. Null or repeated page ids pass through; equal URLs get equal verdicts. Labels that are null count as
@@ -13,6 +17,8 @@ not bad; no label at all gives no mined rule. Empty tables give empty results.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -55,12 +61,23 @@ def tokens(url: Column) -> Column:
 
 def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT) -> DataFrame:
     """(tokens array<string>, confidence double, support double) of the rules that stay."""
-    marked = F.when(F.coalesce(F.col(bad).cast("boolean"), F.lit(False)), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))
-    items = labelled.filter(F.col(url).isNotNull()).select(F.concat(tokens(F.col(url)), marked).alias("items")).filter(F.size("items") > 0)
-    model = FPGrowth(itemsCol="items", minSupport=min_support, minConfidence=min_confidence).fit(items)
     scratch = Scratch(labelled.sparkSession, "urls")
+    is_bad = F.coalesce(F.col(bad).cast("boolean"), F.lit(False))
+    seen = labelled.filter(F.col(url).isNotNull()).select(F.monotonically_increasing_id().alias("row"), tokens(F.col(url)).alias("tokens"), is_bad.alias("bad"))
+    seen = scratch.save(seen.filter((F.size("tokens") > 0) | F.col("bad")), "transactions")
+    total = seen.count()
+    least = max(min_count, math.ceil(min_support * total), 1)
+    mark = F.xxhash64("row", F.lit(3))
+    each = seen.select("row", "bad", F.explode("tokens").alias("token"))
+    known = each.groupBy("token").agg(F.count_if("bad").alias("n_bad"), F.count(F.lit(1)).alias("n"), F.sum(mark.cast("decimal(20,0)")).alias("total"), F.bit_xor(mark).alias("mixed")).filter(F.col("n_bad") >= least)
+    # equal counts and marks: the same URLs
+    alike = scratch.save(known.groupBy("n", "total", "mixed").agg(F.array_sort(F.collect_list("token")).alias("members")).select(F.element_at("members", 1).alias("item"), "members"), "items")
+    items = each.join(alike.select("item"), each.token == alike.item).groupBy("row").agg(F.collect_list("item").alias("items"))
+    marked = F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))
+    items = seen.select("row", marked.alias("marked")).join(items, "row", "left").select(F.concat(F.coalesce("items", F.array().cast("array<string>")), "marked").alias("items"))
+    items = scratch.save(items.filter(F.size("items") > 0), "mined")
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, (least - 0.5) / max(items.count(), 1)), minConfidence=min_confidence).fit(items)
     sets = scratch.save(model.freqItemsets, "itemsets")
-    total = items.count()
     bare = sets.filter(~F.array_contains("items", BAD)).select(F.sort_array("items").alias("tokens"), F.col("freq").alias("n"))
     with_bad = sets.filter(F.array_contains("items", BAD)).select(F.sort_array(F.array_remove("items", BAD)).alias("tokens"), F.col("freq").alias("n_bad"))
     rules = with_bad.filter((F.size("tokens") > 0) & (F.col("n_bad") >= min_count)).join(bare, "tokens")
@@ -69,7 +86,11 @@ def mine(labelled: DataFrame, url: str = "url", bad: str = "bad", min_support: f
     # a rule goes if it without one of its tokens is as confident
     less = rules.select("tokens", "confidence", F.explode("tokens").alias("t")).select(F.col("tokens").alias("whole"), F.col("confidence").alias("c"), F.array_remove("tokens", F.col("t")).alias("tokens"))
     beaten = less.join(rules, "tokens").filter("confidence >= c").select(F.col("whole").alias("tokens")).distinct()
-    return rules.join(beaten, "tokens", "left_anti")
+    left = rules.join(beaten, "tokens", "left_anti").withColumn("rule", F.monotonically_increasing_id())
+    alternatives = left.select("rule", "confidence", "support", F.explode("tokens").alias("item")).join(alike, "item").groupBy("rule", "confidence", "support").agg(F.collect_list("members").alias("sets"))
+    none = F.array(F.array().cast("array<string>"))
+    chosen = F.aggregate("sets", none, lambda every, ms: F.flatten(F.transform(every, lambda one: F.transform(ms, lambda m: F.concat(one, F.array(m))))))
+    return alternatives.select(F.explode(chosen).alias("tokens"), "confidence", "support").withColumn("tokens", F.array_sort("tokens"))
 
 
 def judge(pages: DataFrame, rules: DataFrame, id: str = "page_id", url: str = "url", given: list[tuple[str, str, str]] = RULES) -> DataFrame:
