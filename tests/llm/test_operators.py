@@ -222,11 +222,32 @@ def test_vector_search_equals_brute_force(spark):
         scored = sorted((-int(ints[i] @ ints[j]), j) for j in ints if j != i and len(ints[j]) == len(ints[i]))[:5]
         want |= {(i, n + 1, j, -s) for n, (s, j) in enumerate(scored)}
     queries = spark.createDataFrame([(i,) for i in asked], "_id long")
-    got = vector_search.Index(df).search(queries, 5)
-    assert {tuple(r) for r in got.collect()} == want
+    index = vector_search.Index(df.withColumns({c: F.lit(7) for c in ("_id", "v", "dim", "dist", "away")}))
+    assert {tuple(r) for r in index.search(queries, 5).collect()} == want
+    assert 0 < index.visited[0].value <= index.visited[1].value
+    narrow = vector_search.Index(df.filter("vec_id < 100").withColumn("vec_id", F.col("vec_id").cast("int")))
+    assert narrow.search(queries, 5).count() == 5 * sum(i < 100 for i in asked)
+    with pytest.raises(ValueError):
+        vector_search.Index(df.withColumn("vec_id", F.col("vec_id").cast("string")))
     assert vector_search.Index(df.limit(0)).search(queries.limit(0), 5).count() == 0
 
 
+def test_vector_search_stops_early(spark):
+    """Vectors in tight bundles: most annuli are left out."""
+    draw = np.random.default_rng(1)
+    centres = draw.normal(0, 1, (20, 6))
+    vs = (centres[np.arange(4000) % 20] + draw.normal(0, 0.01, (4000, 6))).round(4).tolist()
+    df = spark.createDataFrame(list(enumerate(vs)), "vec_id long, embedding array<double>")
+    index = vector_search.Index(df, scale=4096)
+    got = index.search(df.filter("vec_id % 100 = 0").select(F.col("vec_id").alias("_id")), 5).collect()
+    ints = np.floor(4096 * np.array(vs)).astype(np.int64)
+    for i in range(0, 4000, 100):
+        scores = ints @ ints[i]
+        want = sorted((-int(x), j) for j, x in enumerate(scores) if j != i)[:5]
+        assert [(-r.score, r.vec_id) for r in sorted(got, key=lambda r: r["rank"]) if r.query_id == i] == want
+    assert index.visited[0].value < 0.5 * index.visited[1].value
+
+
 # tokens
 
 
@@ -344,6 +365,28 @@ def test_quality_model_edge_cases(spark, edge, none):
     assert none.select(quality_model.scores(none, quality_model.fit(none, no)).alias("s")).count() == 0
 
 
+def test_word_vectors_equal_a_plain_count(spark):
+    """Context sums against loops over tokens and their neighbours."""
+    draw = random.Random(5)
+    texts = [prose(draw, draw.randint(0, 40), 15) + draw.choice(["", " NASA 42 ...", "é" * 60 + " " + "x" * 80]) for _ in range(30)] + [None, ""]
+    places, signs = quality_model.index_vectors()
+    want = np.zeros((quality_model.SLOTS, quality_model.DIM))
+    for text in texts:
+        own = quality_model.token_slots((text or "").encode())
+        for i, a in enumerate(own):
+            for j in range(max(0, i - quality_model.REACH), min(len(own), i + quality_model.REACH + 1)):
+                if i != j:
+                    np.add.at(want[a], places[own[j]], signs[own[j]])
+    size = np.linalg.norm(want, axis=1, keepdims=True)
+    got = quality_model.word_vectors(spark.createDataFrame([(x,) for x in texts], "text string").repartition(5), "text")
+    assert np.allclose(got, want / np.where(size > 0, size, 1), atol=1e-6)
+
+
+def test_long_tokens_are_read_whole():
+    a, b = (quality_model.token_slots(b"a" * 50 + x) for x in (b"b", b"c"))
+    assert a.tolist() != b.tolist()
+
+
 # URLs
 
 
@@ -377,6 +420,17 @@ def test_url_rules_may_be_long(spark):
     assert [sorted(r.tokens) for r in url_filters.mine(df, min_support=0.05).collect()] == [[f"p:{x}" for x in every]]
 
 
+def test_url_mining_ends_on_long_paths(spark):
+    """A path of 26 parts in a small table, and one that is frequent: either of its parts alone tells as much."""
+    path = "/".join(f"a{chr(97 + i)}" for i in range(26))
+    few = spark.createDataFrame([(f"http://x{i}.org/{path if i == 3 else 'b'}", i % 2 == 0) for i in range(20)], "url string, bad boolean")
+    assert url_filters.mine(few).count() == 0
+    many = spark.createDataFrame([(f"http://x{i}.org/{path if i % 4 == 0 else 'b'}", i % 4 == 0) for i in range(200)], "url string, bad boolean")
+    rules = url_filters.mine(many, min_support=0.01).collect()
+    assert sorted(r.tokens for r in rules) == [[f"p:a{chr(97 + i)}"] for i in range(26)] and {r.confidence for r in rules} == {1.0}
+    assert url_filters.judge(many.withColumns({c: F.lit(7) for c in ("_id", "_url", "_x", "host", "path", "_best", "row")}), url_filters.mine(many, min_support=0.01), id="row").filter("verdict = 'block'").count() == 50
+
+
 # packing
 
 
@@ -439,3 +493,53 @@ def test_packing_levels_follow_the_sum_of_squares():
 def test_encoder_formats_agree(docs):
     with open(P.path(packing.RANKS), "rb") as f:
         assert len({base64.b64decode(x.split()[0]) for x in f}) == 50_256
+
+
+# registered queries
+
+
+def test_registered_sharding_and_sql_types(spark, sf, docs):
+    import __spark_entry__
+
+    assert all(isinstance(v, str) for v in __spark_entry__.oracle_sql().values())
+    got = __spark_entry__.queries()["op1_sharding"](spark, sf).toPandas()
+    texts = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    assert sorted(got.doc_id) == sorted(texts) and set(got.law) == {"rows"} and got.grown_shard.isna().all() and got.shard.between(0, 23).all()
+    for r in got.itertuples():
+        raw = (texts[r.doc_id] or "").encode()
+        assert r.size == len(raw) + 8 and (texts[r.doc_id] is None or r.text_crc32 == zlib.crc32(raw))
+    sizes = got.groupby("shard").size().reindex(range(24), fill_value=0)
+    assert sizes.max() - sizes.min() <= 1
+    assert all(sorted(g) == list(range(len(g))) for _, g in got.groupby("shard")["slot"])
+
+
+def test_registered_near_dedup_equals_brute_force(spark, sf, docs):
+    import __spark_entry__
+
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in __spark_entry__.queries()["op3_near_dedup"](spark, sf).collect()}
+    assert got == brute_components([(r.doc_id, r.text) for r in docs.collect()], 2)
+
+
+def test_blocks_count_overlaps():
+    draw = np.random.default_rng(2)
+    sets = [np.unique(draw.integers(0, 9000, draw.integers(1, 6000)).astype(np.uint64)) for _ in range(9)]
+    got = near_dedup._overlaps(sets[:4], sets[4:])
+    assert got.tolist() == [[len(np.intersect1d(x, y)) for y in sets[4:]] for x in sets[:4]]
+
+
+def test_signature_deals_a_functions_two_values_apart():
+    sign = near_dedup.Signer(near_dedup.BANDS, near_dedup.ROWS, near_dedup.SEED)
+    n, band = len(sign.odd), np.arange(len(sign.deal)) // near_dedup.ROWS
+    place = {int(x): int(b) for x, b in zip(sign.deal, band, strict=True)}
+    assert sorted(place) == list(range(2 * n)) and all(place[j] != place[n + j] for j in range(n))
+
+
+def test_worker_tables_are_bounded():
+    from cutwatch.llm.memo import Memo, kept
+
+    table = kept("one", "x", lambda: Memo(len, limit=2000))
+    for i in range(100):
+        table.trim()
+        assert table[f"word{i}"] == len(f"word{i}")
+    assert len(table) < 12 and kept("one", "x", dict) is table
+    assert kept("two", "y", dict) == {} and kept("one", "x", dict) is not table

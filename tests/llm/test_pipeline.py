@@ -48,5 +48,30 @@ def test_stages(spark, planted):
 
 
 def test_run_and_registration(spark, planted):
-    assert corpus_pipeline.run(spark, planted[0]).count() > 100
+    sf, every = planted
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:4]:
+        docs = stage(spark, docs, sf).cache()
+    left = {r.doc_id: r.text for r in docs.collect()}
+    pieces = corpus_pipeline.run(spark, sf).toPandas()
+    assert set(pieces.doc_id) == set(left)
+    for i, own in pieces.groupby("doc_id"):
+        own = own.sort_values("start")
+        assert own.start.tolist() == [0, *own.length.cumsum().tolist()[:-1]] and own.length.sum() == own.doc_tokens.iloc[0]
+    fill = pieces.groupby("sequence_id").agg(n=("length", "sum"), last=("offset", "max"))
+    assert fill.n.max() <= 1024 and sum(n != 1024 and n & (n - 1) for n in fill.n) == 0
+
+
+def test_stages_on_empty_and_clashing_tables(spark, planted):
+    sf, _ = planted
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    clash = docs.withColumns({c: docs.doc_id for c in ("_s", "_fence", "_lang", "_r1", "_covers", "_cut", "_kept", "_nth", "n")})
+    for name, stage in corpus_pipeline.STAGES[:4]:
+        assert stage(spark, docs.limit(0), sf).count() == 0
+        out = stage(spark, clash, sf)
+        assert out.columns == clash.columns and out.filter("_s <> doc_id or _nth <> doc_id or n <> doc_id").count() == 0
+    assert corpus_pipeline.STAGES[4][1](spark, docs.limit(0), sf).count() == 0
+
+
+def test_registration():
     assert sorted(int(n[2:].split("_")[0]) for n in queries.QUERIES) == list(range(1, 11))
