@@ -36,11 +36,16 @@ def neighbour_rows(edges: DataFrame, ranked: DataFrame, by: Sequence[str]) -> Da
 
 
 def apparent_rank(candidates: DataFrame, firsts: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
-    """(by, v, rhat) of the candidates (by, v) whose slots all get set."""
-    own = slots("v", m, n_hashes, seed)
-    each = candidates.select(*by, "v", F.size(own).alias("want"), F.explode(own).alias("slot"))
-    met = each.join(firsts, [*by, "slot"]).groupBy(*by, "v", "want").agg(F.max("first").alias("rhat"), F.count(F.lit(1)).alias("got"))
-    return met.filter("got = want").select(*by, "v", "rhat")
+    """``candidates`` (by, v and any other columns) whose slots all get set, with ``rhat``. Slots are tested one after
+    another: all candidates meet the filters by their first slot, and only those that pass go on to the next."""
+    out, keys = candidates, [*by, "_slot"]
+    nth = lambda i: F.get(slots("v", m, n_hashes, seed), F.lit(i))
+    for i in range(n_hashes):
+        known = firsts.select(*by, F.col("slot").alias("_slot"), F.col("first").alias(f"_f{i}"))
+        out = out.withColumn("_slot", nth(i)).join(known, keys, "left" if i else "inner")
+        out = out.filter(F.col("_slot").isNull() | F.col(f"_f{i}").isNotNull()) if i else out  # an id may have fewer slots
+    firsts_ = [F.col(f"_f{i}") for i in range(n_hashes)]
+    return out.withColumn("rhat", F.greatest(*firsts_) if n_hashes > 1 else firsts_[0]).select(*candidates.columns, "rhat")
 
 
 def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", max_universe: int = 100_000, bits: DataFrame | None = None) -> DataFrame:
@@ -51,9 +56,8 @@ def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_h
         raise ValueError(f"unknown mode {mode}" if mode not in MODES else "adjacency reads edges, not a store")
     firsts = first_ranks(ranked, by, m, n_hashes, seed)
     if mode == "adjacency":
-        near = neighbour_rows(edges, ranked, by)
-        seen = apparent_rank(near.select(*by, "v").distinct(), firsts, by, m, n_hashes, seed)
-        return near.join(seen, [*by, "v"]).filter("rhat < rank").groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
+        seen = apparent_rank(neighbour_rows(edges, ranked, by), firsts, by, m, n_hashes, seed)
+        return seen.filter("rhat < rank").groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
 
     everyone = edges.select(F.explode(F.array("src", "dst")).alias("v")) if bits is None else bits.select(F.col("u").alias("v"))
     bits = long_store(edges.filter("src <> dst"), m, n_hashes, seed) if bits is None else bits

@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from cutwatch import sql
 from cutwatch.functions import filters, hashing, measures
 from cutwatch.operators import alerts, brute, exact, graph, snapshot, triples, windows
 from cutwatch.plans import sqltext as q
@@ -726,6 +727,34 @@ def w8(spark, d):
     return workloads.random_topics(spark, d, 10, 40_000).select(*TW, "method", "n_members", "n_events", r6("phi"), "ops")
 
 
+_DRAWN = f"""tp as (select 'k=' || cast(json_extract(props, '$.k') as varchar) as topic, user_id as u, ts from events),
+dt as (select topic from (select distinct topic from tp where topic is not null) order by md5(topic || '/1'), topic limit 10),
+act as (select tp.* from tp join dt on dt.topic = tp.topic),
+ew as (select topic, u, date_trunc('hour', ts) + (h + 1) * interval 1 hour as window_end from act, range(24) t(h)),
+ne as (select topic, window_end, count(*) as n from ew group by all), hm as (select distinct * from ew),
+sz as (select hm.topic, hm.window_end, count(*) as n_members, sum(coalesce(o, 0)) as o, sum(coalesce(i, 0)) as i from hm left join dg on dg.v = hm.u group by all),
+ho as (select distinct topic, u, cast(floor(epoch(ts) / 3600) as bigint) as h from act),
+fo as (select *, case when h - lag(h) over w <= 24 then 0 else 1 end as fresh from ho window w as (partition by topic, u order by h)),
+isl as (select topic, u, min(h) + 1 as enter, max(h) + 25 as leave from (select topic, u, h, sum(fresh) over (partition by topic, u order by h) as run from fo) group by topic, u, run),
+mv as (select topic, enter as h, u from isl union all select topic, leave, u from isl),
+md as (select mv.topic, make_timestamp(mv.h * 3600 * 1000000) as window_end, sum(coalesce(o + i, 0)) as deg from mv left join dg on dg.v = mv.u group by all)"""
+
+
+@query("w8_op_counts", f"""with {q.G1}, {_DEGS}, {_DRAWN}
+select s.topic, s.window_end, n_members, n as n_events, cast(n + o + i as bigint) as exact_probes, cast(o as bigint) as batch_probes, cast(3 * n + 1250 * n_members as bigint) as filter_probes, cast(coalesce(deg, 0) as bigint) as sliding_probes, cast(3 * coalesce(deg, 0) + 120000 as bigint) as triple_probes
+from sz s join ne on ne.topic = s.topic and ne.window_end = s.window_end left join md on md.topic = s.topic and md.window_end = s.window_end""")
+def w8_ops(spark, d):
+    """Probes of each method in every hourly window of the ten drawn topics."""
+    return workloads.drawn_ops(spark, d, 10, 40_000).select(*TW, "n_members", "n_events", "exact_probes", "batch_probes", "filter_probes", "sliding_probes", "triple_probes")
+
+
+@query("a6_window_time")
+def a6(spark, d):
+    """Seconds of each method for all windows of the drawn topics, and for one; ratios to the exact update per event;
+    events per second."""
+    return spark.createDataFrame(workloads.method_times(spark, d, 10, 40_000), "method string, seconds double, windows long, seconds_per_window double, events_per_second double, speed_up double")
+
+
 @query("w10_pseudo_topics", "select count(distinct topic) as topics, count(distinct topic) * 5000 as vertex_bytes, count(distinct topic) * 30000 as triple_bytes from (select event_type || '/' || cast(json_extract(props, '$.k') as varchar) || '/' || cast(user_id % 10 as varchar) as topic from events)")
 def w10(spark, d):
     return workloads.memory(spark, d, 40_000)
@@ -740,12 +769,12 @@ def w10b(spark, d):
 @query("w11_sample_phi")
 def w11(spark, d):
     sizes = [*range(100, 1000, 100), *range(1000, 10_001, 1000)]
-    return workloads.walk_accuracy(spark, d, sizes=sizes, runs=5, ms=(1024, 4096, 10_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
+    return workloads.walk_accuracy(spark, d, sizes=sizes, runs=5, ms=(1024, 4096, 10_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"), r6("low"), r6("high"))
 
 
 @query("w11_walk_accuracy_40k")
 def w11b(spark, d):
-    return workloads.walk_accuracy(spark, d, sizes=range(1000, 10_001, 1000), runs=5, ms=(10_000, 40_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"))
+    return workloads.walk_accuracy(spark, d, sizes=range(1000, 10_001, 1000), runs=5, ms=(10_000, 40_000)).select("size", "m", "n_runs", r6("phi_exact"), r6("phi_est"), r6("rel_err"), r6("low"), r6("high"))
 
 
 @query("w12_overlap", "with n as (select date_trunc('day', ts) as day, user_id, count(distinct event_type) as n_topics from events group by all) select n_topics, count(*) as n_users from n group by 1")
@@ -817,6 +846,38 @@ def m13(spark, d):
     return _live(spark, d, "rank")
 
 
+# the SQL surface
+
+
+@query("o_sql_phi", f"select topic, window_end, n_members, phi_exact, phi_est from (with {q.G1}, {q.DAILY}, {q.adjacency('g1', 'dr', TW, 256)}, {q.steps('g1', 'dr', TW)} {q.whole(TW, 9)}) where phi_exact < 0.99".replace("n_members, phi_exact, phi_est from (with", "n_members, round(phi_exact, 6) as phi_exact, round(phi_est, 6) as phi_est from (with", 1))
+def o_sql_phi(spark, d):
+    sql.install(spark, d)
+    return spark.sql("select topic, window_end, n_members, round(phi_exact, 6) as phi_exact, round(phi_est, 6) as phi_est from cut_phi where round(phi_exact, 9) < 0.99")
+
+
+_VERTEX_SLOTS = f"with {q.G1} select v, unnest({hashing.slots_sql('v', 256)}) as slot from (select src as v from g1 union select dst from g1)"
+
+
+@query("o_sql_slots", _VERTEX_SLOTS)
+def o_sql_slots(spark, d):
+    sql.install(spark, d)
+    return spark.sql("select v, explode(own) as slot from (select v, cut_slots(v, 256) as own from cut_vertices)")
+
+
+@query("o_udtf_slots", _VERTEX_SLOTS)
+def o_udtf(spark, d):
+    sql.install(spark, d)
+    return spark.sql("select v, slot from cut_vertices, lateral cut_slot_rows(v, 256)")
+
+
+@query("o_udaf_filter_or", f"with {q.DAILY} select topic, window_end, count(distinct slot) as n_bits from (select topic, window_end, unnest({hashing.slots_sql('u', 256)}) as slot from dm) group by all")
+def o_udaf(spark, d):
+    """Filters of a day's members, merged from those of its members alone by an aggregate function."""
+    own = windows.members(types(spark, d), "tumbling").withColumn("f", filters.pack(hashing.slots("user", 256), 256))
+    merged = own.groupBy(*TW).agg(sql.filter_or("f").alias("f"))
+    return merged.select(*TW, F.size(filters.unpack(F.col("f"), 256)).cast("long").alias("n_bits"))
+
+
 # operators around the methods
 
 @query("o_text_topics", r"select word, count(*) as n, count(distinct doc_id) as n_docs from (select doc_id, unnest([x for x in regexp_split_to_array(lower(text), '[^\p{L}]+') if x <> '']) as word from documents) group by word having count(*) >= 50")

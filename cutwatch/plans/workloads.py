@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import time
 from array import array
 from collections.abc import Generator, Iterable, Iterator, Sequence
 
@@ -14,6 +15,7 @@ from pyspark.sql import Window as W
 from cutwatch.functions import filters, measures
 from cutwatch.functions.hashing import pair_id
 from cutwatch.operators import exact, graph, snapshot, triples, windows
+from cutwatch.sources import stores
 from cutwatch.sources import tables as t
 from cutwatch.sources.scratch import Scratch
 
@@ -106,9 +108,9 @@ def vertex_vs_edge(spark: SparkSession, sf_dir: str, ms: Sequence[int], support:
 
 
 def drawn_topics(spark: SparkSession, sf_dir: str, n: int = 10, seed: int = 1) -> DataFrame:
-    """Activations of n topics drawn by seeded hash."""
+    """Activations of n topics drawn by a seeded hash that any engine has."""
     act = t.by_topic(t.activations(spark, sf_dir), "k=")
-    drawn = act.select("topic").distinct().orderBy(F.xxhash64("topic", F.lit(seed)), "topic").limit(n)
+    drawn = act.select("topic").distinct().orderBy(F.md5(F.concat("topic", F.lit(f"/{seed}"))), "topic").limit(n)
     return Scratch(spark, "drawn").save(act.join(F.broadcast(drawn), "topic", "left_semi"), "activations")
 
 
@@ -121,11 +123,7 @@ def random_topics(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000
     """
     edges, act = t.order_succession(spark, sf_dir), drawn_topics(spark, sf_dir, n, seed)
     scratch = Scratch(spark, "random-topics")
-    own, degrees = scratch.save(windows.hop_members(act), "members"), scratch.save(graph.degrees(edges), "degrees")
-    spread = in_windows(act).groupBy(*TW).agg(F.count(F.lit(1)).alias("n_events"))
-    ops = scratch.save(measures.op_counts(own.select(*TW, "user"), degrees, spread, TW, m), "ops")
-    moved = windows.deltas(act).join(degrees, F.col("user") == F.col("v"), "left").groupBy(*TW).agg(F.count(F.lit(1)).alias("moved"), F.sum(F.coalesce(F.col("out_deg") + F.col("in_deg"), F.lit(0))).alias("moved_deg"))
-    ops = ops.join(moved, TW, "left").fillna(0, ["moved", "moved_deg"])
+    own, ops = scratch.save(windows.hop_members(act), "members"), scratch.save(drawn_ops(spark, sf_dir, n, m, seed), "ops")
     last = event_series(spark, sf_dir, n, m, seed).groupBy(*TW).agg(F.max_by(F.struct("phi_exact", "phi_est"), "rank").alias("p")).select(*TW, "p.*")
     last = scratch.save(last, "series")
     batch = exact.conductance(edges, own, TW)
@@ -135,8 +133,8 @@ def random_topics(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000
         ("exact per event", last.select(*TW, F.col("phi_exact").alias("phi")), F.col("exact_probes")),
         ("exact batch", batch.select(*TW, F.col("phi_exact").alias("phi")), F.col("batch_probes")),
         ("vertex filter", last.select(*TW, F.col("phi_est").alias("phi")), F.col("filter_probes")),
-        ("exact sliding", slid, F.col("moved_deg")),
-        ("triple sliding", triple, F.col("moved_deg") * 3 + 3 * m),
+        ("exact sliding", slid, F.col("sliding_probes")),
+        ("triple sliding", triple, F.col("triple_probes")),
     )
     out = None
     for name, phi, work in each:
@@ -145,6 +143,56 @@ def random_topics(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000
     return out
 
 
+def drawn_ops(spark: SparkSession, sf_dir: str, n: int, m: int, seed: int = 1) -> DataFrame:
+    """``measures.op_counts`` of every hourly window of the drawn topics, and the probes of the sliding methods: the
+    degrees of the members that enter or leave, and for the triple three passes over its filters."""
+    act, degrees = drawn_topics(spark, sf_dir, n, seed), graph.degrees(t.order_succession(spark, sf_dir))
+    spread = in_windows(act).groupBy(*TW).agg(F.count(F.lit(1)).alias("n_events"))
+    ops = measures.op_counts(windows.hop_members(act).select(*TW, "user"), degrees, spread, TW, m)
+    moved = windows.deltas(act).join(degrees, F.col("user") == F.col("v"), "left").groupBy(*TW).agg(F.sum(F.coalesce(F.col("out_deg") + F.col("in_deg"), F.lit(0))).alias("sliding_probes"))
+    out = ops.join(moved, TW, "left").fillna(0, ["sliding_probes"])
+    return out.withColumn("triple_probes", F.col("sliding_probes") * 3 + 3 * m)
+
+
+def method_times(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000, seed: int = 1) -> list[tuple]:
+    """(method, seconds, windows, seconds_per_window, events_per_second, speed_up): wall time of each method alone over
+    all hourly windows of the drawn topics. Members, edges and stores are laid down before; events count once for every
+    window that holds them; speed_up is against the exact update per event."""
+    scratch = Scratch(spark, "times")
+    act, edges = drawn_topics(spark, sf_dir, n, seed), scratch.save(t.order_succession(spark, sf_dir), "edges")
+    own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
+    events = scratch.save(in_windows(act).join(own.select(*TW, "user", "rank"), [*TW, "user"]).select(*TW, "event_id", "ts", "rank"), "events")
+    vertices = scratch.save(stores.build_vertex_store(edges, m, loops=False), "vertices")
+    parts = scratch.save(stores.vertex_parts(edges, m), "parts")
+    by_rank = W.partitionBy(*TW).orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
+
+    def per_event(series: DataFrame) -> DataFrame:
+        at = W.partitionBy(*TW).orderBy("ts", "rank", "event_id").rowsBetween(W.unboundedPreceding, 0)
+        return events.withColumn("rank", F.max("rank").over(at)).join(series, [*TW, "rank"])
+
+    def scanned() -> DataFrame:
+        s = snapshot.estimate_steps(edges, own, TW, m)
+        return s.select(*TW, "rank", exact.ratio(F.sum("out").over(by_rank), F.sum("d").over(by_rank)).alias("phi_est"))
+
+    methods = {
+        "exact per event": lambda: per_event(exact.prefix_conductance(edges, own, TW).select(*TW, "rank", "phi_exact")),
+        "vertex filter per event": lambda: per_event(scanned()),
+        "exact batch": lambda: exact.conductance(edges, own, TW),
+        "vertex filter, whole windows": lambda: snapshot.estimate(edges, own, TW, m),
+        "vertex store, whole windows": lambda: snapshot.estimate(None, own, TW, m, mode="fill_log", store=vertices),
+        "exact sliding": lambda: exact.sliding(edges, act),
+        "triple sliding, from the store": lambda: triples.replay(None, act, m, store=parts),
+    }
+    n_windows, n_events = own.select(*TW).distinct().count(), events.count()
+    methods["exact batch"]().write.format("noop").mode("overwrite").save()  # compiles what all share
+    took = {}
+    for name, method in methods.items():
+        began = time.perf_counter()
+        method().write.format("noop").mode("overwrite").save()
+        took[name] = time.perf_counter() - began
+    return [(name, s, n_windows, s / max(n_windows, 1), n_events / s, took["exact per event"] / s) for name, s in took.items()]
+
+
 def in_windows(act: DataFrame) -> DataFrame:
     """(topic, window_end, event_id, user, ts): every event in each of the 24 hourly windows that hold it."""
     spread = act.select("topic", "event_id", "user", "ts", F.explode(F.sequence(F.lit(1), F.lit(24))).alias("k"))
@@ -292,15 +340,17 @@ def walk_steps(edges: DataFrame, starts: DataFrame, n_steps: int, seed: int = 1,
 
 
 def walk_accuracy(spark: SparkSession, sf_dir: str, sizes: Sequence[int], runs: int, ms: Sequence[int]) -> DataFrame:
-    """(size, m, n_runs, phi_exact, phi_est, rel_err): means over walk samples of the basket graph."""
+    """(size, m, n_runs, phi_exact, phi_est, rel_err, low, high): means over walk samples of the basket graph, and the
+    least and largest error of a sample."""
     edges = t.basket(spark, sf_dir)
     own = Scratch(spark, "walk").save(random_walks(edges, sizes, runs), "samples")
     out = None
     for m in ms:
         one = snapshot.rank_filter_conductance(edges, own, ["size", "run"], m).withColumn("m", F.lit(m))
         out = one if out is None else out.unionByName(one)
-    err = measures.relative_error(F.col("phi_exact"), F.col("phi_est"))
-    return out.groupBy("size", "m").agg(F.count(F.lit(1)).alias("n_runs"), F.avg("phi_exact").alias("phi_exact"), F.avg("phi_est").alias("phi_est"), F.avg(err).alias("rel_err"))
+    each = Scratch(spark, "walk").save(out.withColumn("rel_err", measures.relative_error(F.col("phi_exact"), F.col("phi_est"))), "errors")
+    spread = measures.samples(each, ["size", "m"]).withColumnsRenamed({"n": "n_runs", "mean": "rel_err"})
+    return each.groupBy("size", "m").agg(F.avg("phi_exact").alias("phi_exact"), F.avg("phi_est").alias("phi_est")).join(spread, ["size", "m"])
 
 
 def order_ablation(spark: SparkSession, sf_dir: str, orders: Sequence[str], ms: Sequence[int]) -> DataFrame:

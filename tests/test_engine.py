@@ -303,3 +303,62 @@ def test_default_plans_stay_in_the_jvm(spark, sf):
     some = t.table(spark, sf, "events").filter("event_type = 'click'").select("user_id")
     scan = some._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(event_type), EqualTo(event_type,click)]" in scan and "value" not in scan.split("ReadSchema")[1]
+
+
+def test_bucketed_store_joins_without_shuffling_it(spark, sf, tmp_path):
+    e = t.order_succession(spark, sf)
+    stores.write(stores.build_vertex_store(e, 256, loops=False), f"file://{tmp_path}/s", buckets=4, table="kept_store")
+    kept = spark.table("kept_store")
+    own = q.daily(spark, sf).select("user").distinct()
+    plan = kept.join(own.withColumnRenamed("user", "v").hint("merge"), "v")._jdf.queryExecution().executedPlan().toString()
+    scan = plan[plan.index("FileScan") if plan.index("FileScan") < plan.rindex("FileScan") else 0 :]
+    assert "Bucketed: true" in scan
+    a = rows(snapshot.estimate(None, q.daily(spark, sf), q.TW, 256, mode="fill_log", store=kept), *q.TW, "phi_est")
+    b = rows(snapshot.rank_filter_conductance(e, q.daily(spark, sf), q.TW, 256, mode="fill_log"), *q.TW, "phi_est")
+    assert len(a) == len(b) and all(x[:2] == y[:2] and (x[2] is None and y[2] is None or abs(x[2] - y[2]) < 1e-9) for x, y in zip(a, b, strict=True))
+    with pytest.raises(ValueError):
+        snapshot.estimate(e, q.daily(spark, sf), q.TW, 256, store=kept)
+    with pytest.raises(ValueError):
+        stores.read(spark, f"file://{tmp_path}/s", m=512)
+    spark.sql("drop table kept_store")
+
+
+def test_readers_take_every_format(spark, tmp_path):
+    e = edges_of(spark, H1)
+    (tmp_path / "e.tsv").write_text("# comment\n" + "".join(f"{a}\t{b}\n" for a, b in H1))
+    for kind in ("json", "orc", "parquet"):
+        e.write.format(kind).save(f"file://{tmp_path}/{kind}")
+        assert rows(t.read_edges(spark, f"file://{tmp_path}/{kind}", kind), "src", "dst") == sorted(H1)
+    assert rows(t.read_edges(spark, f"file://{tmp_path}/e.tsv"), "src", "dst") == sorted(H1)
+
+
+@pytest.mark.parametrize("counters", [2, 4, 8])
+@pytest.mark.parametrize("kind", ["clamp", "sticky"])
+def test_slots_fold_like_whole_filters(spark, counters, kind):
+    """The fold by slots against ``slide`` on whole arrays, over random sets, loops included."""
+    draw = random.Random(counters)
+    e = list({(draw.randrange(12), draw.randrange(12)) for _ in range(60)})
+    act = [(i, f"2024-01-0{draw.randint(1, 3)} {draw.randint(0, 23):02}:30:00", draw.randrange(12), "x") for i in range(40)]
+    a = spark.createDataFrame(act, "event_id long, ts string, user long, topic string").withColumn("ts", F.to_timestamp("ts"))
+    got = {r.window_end: (r.n_members, r.phi_est) for r in triples.replay(edges_of(spark, e), a, 32, counter_bits=counters, on_saturate=kind).collect()}
+    shape, state, held = triples.Shape(32, counter_bits=counters, on_saturate=kind), None, set()
+    state = triples.empty(shape)
+    pair = lambda x, y: (x + y) * (x + y + 1) // 2 + y
+    ids = {u: (np.array([pair(x, y) for x, y in e if x == u], int), np.array([pair(x, y) for x, y in e if y == u], int)) for u in range(12)}
+    changes = {}
+    for r in windows.deltas(a).collect():
+        changes.setdefault(r.window_end, {1: [], -1: []})[r.change].append(r.user)
+    for at in sorted(changes):
+        leave, enter = sorted(changes[at][-1]), sorted(changes[at][1])
+        state, held = triples.slide(shape, state, [ids[u] for u in leave], [ids[u] for u in enter]), held - set(leave) | set(enter)
+        if held:
+            n, value = got[at]
+            want = triples.phi(shape, state)
+            assert n == len(held) and (value is None and want is None or abs(value - want) < 1e-12)
+
+
+def test_null_activity_takes_no_part(spark):
+    a = spark.createDataFrame([(1, "2024-01-01 01:30:00", 1, "x"), (2, None, 2, "x"), (3, "2024-01-01 01:40:00", None, "x"), (4, "2024-01-01 02:00:00", 3, None)], "event_id long, ts string, user long, topic string").withColumn("ts", F.to_timestamp("ts"))
+    got = triples.replay(edges_of(spark, H1), a, 64).collect()
+    assert {(r.topic, r.n_members) for r in got} == {("x", 1)} and len(got) == 24
+    assert triples.replay(edges_of(spark, H1), a.limit(0), 64).count() == 0

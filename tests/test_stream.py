@@ -54,3 +54,17 @@ def test_unique_and_counts(spark, feed, tmp_path):
     n = _run(spark, tracker.unique(twice.select("event_id", "ts", "user", "topic")), "uniq", f"file://{tmp_path}/u").count()
     assert n == spark.read.parquet(feed).count()
     assert _run(spark, tracker.counts(act), "counts", f"file://{tmp_path}/n").count() > 100
+
+
+def test_streams_join_within_a_day(spark, feed, tmp_path):
+    """Signups meet the same user's purchases of the next day, stream against stream."""
+    act = t.by_topic(t.stream_activations(spark, feed), "").select("ts", "user", "topic")
+    side = lambda kind, at, who: act.filter(F.col("topic") == kind).select(F.col("ts").alias(at), F.col("user").alias(who)).withWatermark(at, "1 hour")
+    a, b = side("signup", "since", "newcomer"), side("purchase", "bought", "buyer")
+    met = a.join(b, F.expr("newcomer = buyer and bought between since and since + interval 24 hours"))
+    s = met.writeStream.format("memory").queryName("met").outputMode("append").option("checkpointLocation", f"file://{tmp_path}/j").trigger(availableNow=True).start()
+    s.awaitTermination(240)
+    e = spark.read.parquet(feed)
+    x, y = e.filter("event_type = 'signup'"), e.filter("event_type = 'purchase'")
+    want = x.alias("x").join(y.alias("y"), F.expr("x.user_id = y.user_id and y.ts between x.ts and x.ts + interval 24 hours")).count()
+    assert spark.table("met").count() == want
