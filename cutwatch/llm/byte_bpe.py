@@ -28,9 +28,11 @@ import regex
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cutwatch.llm.memo import Memo, kept
+from cutwatch.llm.memo import LIMIT, Memo, kept
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
+#: Bytes of each of a worker's two tables, chunks and words: folding a word anew costs far more than looking it up.
+FOLDED = 96 << 20
 #: Words above this many bytes are merged through a heap.
 LONG = 80
 #: The code points with Unicode's property White_Space, as a class body.
@@ -98,8 +100,8 @@ def _fold_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
 class Chunks(Memo):
     """Chunk of text -> its ids as little-endian unsigned 32-bit integers."""
 
-    def __init__(self, of: Callable[[str], list[int]]):
-        super().__init__(lambda chunk: np.array(of(chunk), dtype="<u4").tobytes())
+    def __init__(self, of: Callable[[str], list[int]], limit: int = LIMIT):
+        super().__init__(lambda chunk: np.array(of(chunk), dtype="<u4").tobytes(), limit)
 
     def ids(self, text: str, pattern: re.Pattern = CHUNK) -> bytes:
         self.trim()
@@ -110,16 +112,16 @@ class WordFold:
     """Encodes a chunk: cuts it into words by ``pattern`` and folds each distinct one once."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
-        self.cut, self.known = regex.compile(pattern).findall, Memo(lambda word: fold(word.encode(), ranks))
+        self.cut, self.known = regex.compile(pattern).findall, Memo(lambda word: fold(word.encode(), ranks), FOLDED)
 
     def __call__(self, chunk: str) -> list[int]:
         self.known.trim()
         return [i for word in self.cut(chunk) for i in self.known[word]]
 
 
-def chunks_of(key: tuple, of: Callable[[], Callable[[str], list[int]]]) -> Chunks:
+def chunks_of(key: tuple, of: Callable[[], Callable[[str], list[int]]], limit: int = LIMIT) -> Chunks:
     """The worker's table of chunks under ``key``, kept between its tasks."""
-    return kept("bytes", key, lambda: Chunks(of()))
+    return kept("bytes", key, lambda: Chunks(of(), limit))
 
 
 def texts_of(batch: pa.RecordBatch, column: str = "_text") -> list[str]:
@@ -132,7 +134,7 @@ def _worker_encoder(docs: DataFrame, path: str, pattern: str) -> Callable[[], Ca
     own = pattern == _tokenizer_assets.PATTERN
 
     def make() -> Callable[[str], bytes]:
-        table = chunks_of((path, pattern), lambda: WordFold(ranks.value, pattern))
+        table = chunks_of((path, pattern), lambda: WordFold(ranks.value, pattern), FOLDED)
         words = CHUNK if own else regex.compile(pattern)
         return lambda text: table.ids(text, words)
 
