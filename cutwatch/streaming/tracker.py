@@ -26,18 +26,19 @@ _OUT = "topic string, window_end timestamp, n_members long, phi_est double"
 
 def _rank_phi(shape: Shape, members: list[int], ids: dict) -> float | None:
     """Rank-filter value of ordered members, from their neighbours' ids: apparent ranks over one running filter."""
-    first = np.full(shape.m, np.iinfo(np.int64).max)
-    each = {u: shape.slots(np.array([u])) for u in members}
-    for rank, u in enumerate(members):
-        first[each[u]] = np.minimum(first[each[u]], rank)
-    out = den = 0
-    for rank, u in enumerate(members):
-        tails, heads = ids[u]
-        den += len(tails)
-        out += len(tails) - int((tails == u).sum())
-        for v in np.concatenate([tails[tails != u], heads[heads != u]]):
-            out -= int(first[shape.slots(np.array([v]))].max() < rank)
-    return out / den if den else None
+    if not members:
+        return None
+    first = np.full(shape.m, len(members))
+    ranks = np.arange(len(members))
+    np.minimum.at(first, shape.rows(np.array(members)).ravel(), np.repeat(ranks, shape.n_hashes))
+    tails, heads = [ids[u][0] for u in members], [ids[u][1] for u in members]
+    near = np.concatenate(tails + heads)
+    rank = np.concatenate([np.repeat(ranks, [len(x) for x in side]) for side in (tails, heads)])
+    other = near != np.array(members)[rank]
+    den = sum(len(x) for x in tails)
+    loops = int((~other[:den]).sum())
+    cut = int((first[shape.rows(near[other])].max(axis=1) < rank[other]).sum())
+    return (den - loops - cut) / den if den else None
 
 
 def _advance(topic: str, own: dict, upto: int, shape: Shape, length: int, method: str) -> list[tuple]:
@@ -99,7 +100,8 @@ def track(activations: DataFrame, edges: DataFrame, method: str = "triple", m: i
             state.setTimeoutTimestamp(max(own["next"] * HOUR_MS, mark + 1))
         elif state.exists:
             state.remove()
-        yield pd.DataFrame(rows, columns=["topic", "window_end", "n_members", "phi_est"])
+        if rows:
+            yield pd.DataFrame(rows, columns=["topic", "window_end", "n_members", "phi_est"])
 
     return fed.groupBy("topic").applyInPandasWithState(run, _OUT, "own binary", "update", GroupStateTimeout.EventTimeTimeout)
 
