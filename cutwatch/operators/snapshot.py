@@ -28,18 +28,22 @@ def first_ranks(ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3,
     return each.groupBy(*by, "slot").agg(F.min("rank").alias("first"))
 
 
-def neighbour_rows(edges: DataFrame, ranked: DataFrame, by: Sequence[str]) -> DataFrame:
-    """(by, rank, v): one row for every edge between a member and another vertex, per member end."""
+def neighbour_rows(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
+    """(by, rank, v, _s0, _s1, ...): one row for every edge between a member and another vertex, per member end, with
+    v's slots. They are computed once an edge, not once an edge and set."""
     real = edges.filter("src <> dst")
     ends = real.select(F.col("src").alias("user"), F.col("dst").alias("v")).union(real.select(F.col("dst").alias("user"), F.col("src").alias("v")))
-    return ranked.select(*by, "user", "rank").join(ends, "user").select(*by, "rank", "v")
+    ends = ends.withColumn("_own", slots("v", m, n_hashes, seed)).select("user", "v", *[F.get("_own", F.lit(i)).alias(f"_s{i}") for i in range(n_hashes)])
+    return ranked.select(*by, "user", "rank").join(ends, "user").drop("user")
 
 
 def apparent_rank(candidates: DataFrame, firsts: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42) -> DataFrame:
     """``candidates`` (by, v and any other columns) whose slots all get set, with ``rhat``. Slots are tested one after
-    another: all candidates meet the filters by their first slot, and only those that pass go on to the next."""
+    another: all candidates meet the filters by their first slot, and only those that pass go on to the next. Slots
+    that come with the candidates, as ``neighbour_rows`` gives them, are taken from there."""
     out, keys = candidates, [*by, "_slot"]
-    nth = lambda i: F.get(slots("v", m, n_hashes, seed), F.lit(i))
+    given = "_s0" in candidates.columns
+    nth = lambda i: F.col(f"_s{i}") if given else F.get(slots("v", m, n_hashes, seed), F.lit(i))
     for i in range(n_hashes):
         known = firsts.select(*by, F.col("slot").alias("_slot"), F.col("first").alias(f"_f{i}"))
         out = out.withColumn("_slot", nth(i)).join(known, keys, "left" if i else "inner")
@@ -56,7 +60,7 @@ def overlaps(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, n_h
         raise ValueError(f"unknown mode {mode}" if mode not in MODES else "adjacency reads edges, not a store")
     firsts = first_ranks(ranked, by, m, n_hashes, seed)
     if mode == "adjacency":
-        seen = apparent_rank(neighbour_rows(edges, ranked, by), firsts, by, m, n_hashes, seed)
+        seen = apparent_rank(neighbour_rows(edges, ranked, by, m, n_hashes, seed), firsts, by, m, n_hashes, seed)
         return seen.filter("rhat < rank").groupBy(*by, "rank").agg(F.count(F.lit(1)).cast("double").alias("ahat"))
 
     everyone = edges.select(F.explode(F.array("src", "dst")).alias("v")) if bits is None else bits.select(F.col("u").alias("v"))
@@ -167,9 +171,19 @@ def estimate_steps(edges: DataFrame | None, ranked: DataFrame, by: Sequence[str]
 
 
 def estimate(edges: DataFrame | None, ranked: DataFrame, by: Sequence[str], m: int, n_hashes: int = 3, seed: int = 42, mode: str = "adjacency", store: DataFrame | None = None) -> DataFrame:
-    """(by, n_members, phi_est) of whole sets, as ``rank_filter_conductance`` gives, without the exact value."""
-    s = estimate_steps(edges, ranked, by, m, n_hashes, seed, mode, store)
-    return s.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"), exact.ratio(F.sum("out"), F.sum("d")).alias("phi_est"))
+    """(by, n_members, phi_est) of whole sets, as ``rank_filter_conductance`` gives, without the exact value. Sums go
+    straight to the set; none are kept by step."""
+    bits = bits_of(store) if store is not None else None
+    if mode == "adjacency" and store is None:
+        seen = apparent_rank(neighbour_rows(edges, ranked, by, m, n_hashes, seed), first_ranks(ranked, by, m, n_hashes, seed), by, m, n_hashes, seed)
+        near = seen.filter("rhat < rank").groupBy(*by).agg(F.count(F.lit(1)).alias("ahat"))
+    else:
+        near = overlaps(edges, ranked, by, m, n_hashes, seed, mode, bits=bits).groupBy(*by).agg(F.sum("ahat").alias("ahat"))
+    own = ranked.select(*by, "user").join(_own_degrees(edges, store), "user", "left")
+    zero = lambda c: F.coalesce(F.sum(c), F.lit(0)).alias(c)
+    sums = own.groupBy(*by).agg(F.count(F.lit(1)).alias("n_members"), zero("d"), zero("loop"))
+    out = F.col("d") - F.col("loop") - F.coalesce("ahat", F.lit(0))
+    return sums.join(near, list(by), "left").select(*by, "n_members", exact.ratio(out, F.col("d")).alias("phi_est"))
 
 
 def per_event(edges: DataFrame, act: DataFrame, m: int, length: str = "24 hours", seen: str = "exact", n_hashes: int = 3, seed: int = 42) -> DataFrame:

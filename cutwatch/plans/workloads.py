@@ -75,32 +75,36 @@ def slide_series(spark: SparkSession, sf_dir: str, m: int, counter_bits: int = 2
 def supported(spark: SparkSession, sf_dir: str, support: int = 100) -> DataFrame:
     """Activations of the topics with at least ``support`` events."""
     act = t.by_topic(t.activations(spark, sf_dir), "k=")
-    return act.join(F.broadcast(supported_topics(spark, sf_dir, support).select("topic")), "topic", "left_semi")
+    return act.join(supported_topics(spark, sf_dir, support).select("topic"), "topic", "left_semi")
 
 
 def topic_sweep(spark: SparkSession, sf_dir: str, ms: Sequence[int], support: int = 100) -> DataFrame:
     """(graph, bucket, m, n, avg_rel_err) over all hourly windows of all supported topics; the reply graph has lower
-    values than the order graph, so lower buckets."""
+    values than the order graph, so lower buckets. Exact values are computed once a graph."""
     scratch, out = Scratch(spark, "topic-sweep"), None
     own = scratch.save(windows.rank_members(windows.hop_members(supported(spark, sf_dir, support)), TW), "ranked")
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
+        known = scratch.save(exact.conductance(edges, own, TW).filter("phi_exact <> 0").select(*TW, "phi_exact"), f"{name}-exact")
         for m in ms:  # one at a time: together they would hold all their joins at once
-            one = scratch.save(bucket_sweep(edges, own, TW, (m,)).withColumn("graph", F.lit(name)), f"{name}-{m}")
+            both = known.join(snapshot.estimate(edges, own, TW, m).select(*TW, "phi_est"), TW)
+            one = scratch.save(measures.error_by_bucket(both).withColumns({"m": F.lit(m), "graph": F.lit(name)}), f"{name}-{m}")
             out = one if out is None else out.unionByName(one)
     return out.select("graph", "bucket", "m", "n", "avg_rel_err")
 
 
 def vertex_vs_edge(spark: SparkSession, sf_dir: str, ms: Sequence[int], support: int = 100) -> DataFrame:
     """(bucket, m, n, err_vertex, err_edge): mean relative errors of both methods by filter size, over all hourly
-    windows of all supported topics."""
-    edges, act = t.order_succession(spark, sf_dir), supported(spark, sf_dir, support)
+    windows of all supported topics. Exact values are computed once."""
     scratch, x, out = Scratch(spark, "vertex-edge"), F.col("phi_exact"), None
-    act = scratch.save(act, "activations")
+    edges = scratch.save(t.order_succession(spark, sf_dir), "edges")
+    act = scratch.save(supported(spark, sf_dir, support), "activations")
+    own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
+    known = scratch.save(exact.conductance(edges, own, TW).filter("phi_exact <> 0").select(*TW, "phi_exact"), "exact")
     for m in ms:
-        v = snapshot.hourly(edges, act, m).select(*TW, "phi_exact", F.col("phi_est").alias("v"))
+        v = snapshot.estimate(edges, own, TW, m).select(*TW, F.col("phi_est").alias("v"))
         e = triples.replay(edges, act, m).select(*TW, F.col("phi_est").alias("e"))
-        both = v.join(e, TW).filter("phi_exact <> 0")
+        both = known.join(v, TW).join(e, TW)
         one = both.groupBy(measures.bucket(x).alias("bucket")).agg(F.count(F.lit(1)).alias("n"), F.avg(measures.relative_error(x, F.col("v"))).alias("err_vertex"), F.avg(measures.relative_error(x, F.col("e"))).alias("err_edge")).withColumn("m", F.lit(m))
         one = scratch.save(one, f"errors-{m}")
         out = one if out is None else out.unionByName(one)
