@@ -53,7 +53,7 @@ def rhythms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def rhythm_series(spark: SparkSession, sf_dir: str, m: int) -> DataFrame:
-    return snapshot.hourly(t.order_succession(spark, sf_dir), rhythms(spark, sf_dir), m)
+    return snapshot.hourly(t.order_succession(spark, sf_dir), rhythms(spark, sf_dir), m, mode="scan")
 
 
 def bucket_sweep(edges: DataFrame, ranked: DataFrame, by: Sequence[str], ms: Sequence[int]) -> DataFrame:
@@ -80,15 +80,14 @@ def supported(spark: SparkSession, sf_dir: str, support: int = 100) -> DataFrame
 
 def topic_sweep(spark: SparkSession, sf_dir: str, ms: Sequence[int], support: int = 100) -> DataFrame:
     """(graph, bucket, m, n, avg_rel_err) over all hourly windows of all supported topics; the reply graph has lower
-    values than the order graph, so lower buckets. Exact values are computed once a graph."""
+    values than the order graph, so lower buckets. A graph is scanned once for exact values and all sizes."""
     scratch, out = Scratch(spark, "topic-sweep"), None
     own = scratch.save(windows.rank_members(windows.hop_members(supported(spark, sf_dir, support)), TW), "ranked")
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
-        known = scratch.save(exact.conductance(edges, own, TW).filter("phi_exact <> 0").select(*TW, "phi_exact"), f"{name}-exact")
-        for m in ms:  # one at a time: together they would hold all their joins at once
-            both = known.join(snapshot.estimate(edges, own, TW, m).select(*TW, "phi_est"), TW)
-            one = scratch.save(measures.error_by_bucket(both).withColumns({"m": F.lit(m), "graph": F.lit(name)}), f"{name}-{m}")
+        both = scratch.save(snapshot.over_sizes(edges, own, TW, ms).filter("phi_exact <> 0"), f"{name}-values")
+        for m in ms:
+            one = measures.error_by_bucket(both.filter(F.col("m") == m)).withColumns({"m": F.lit(m), "graph": F.lit(name)})
             out = one if out is None else out.unionByName(one)
     return out.select("graph", "bucket", "m", "n", "avg_rel_err")
 
@@ -100,11 +99,10 @@ def vertex_vs_edge(spark: SparkSession, sf_dir: str, ms: Sequence[int], support:
     edges = scratch.save(t.order_succession(spark, sf_dir), "edges")
     act = scratch.save(supported(spark, sf_dir, support), "activations")
     own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
-    known = scratch.save(exact.conductance(edges, own, TW).filter("phi_exact <> 0").select(*TW, "phi_exact"), "exact")
+    known = scratch.save(snapshot.over_sizes(edges, own, TW, ms).filter("phi_exact <> 0").select(*TW, "m", "phi_exact", F.col("phi_est").alias("v")), "values")
     for m in ms:
-        v = snapshot.estimate(edges, own, TW, m).select(*TW, F.col("phi_est").alias("v"))
         e = triples.replay(edges, act, m).select(*TW, F.col("phi_est").alias("e"))
-        both = known.join(v, TW).join(e, TW)
+        both = known.filter(F.col("m") == m).drop("m").join(e, TW)
         one = both.groupBy(measures.bucket(x).alias("bucket")).agg(F.count(F.lit(1)).alias("n"), F.avg(measures.relative_error(x, F.col("v"))).alias("err_vertex"), F.avg(measures.relative_error(x, F.col("e"))).alias("err_edge")).withColumn("m", F.lit(m))
         one = scratch.save(one, f"errors-{m}")
         out = one if out is None else out.unionByName(one)
@@ -175,14 +173,14 @@ def method_times(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000,
         return events.withColumn("rank", F.max("rank").over(at)).join(series, [*TW, "rank"])
 
     def scanned() -> DataFrame:
-        s = snapshot.estimate_steps(edges, own, TW, m)
+        s = snapshot.estimate_steps(edges, own, TW, m, mode="scan")
         return s.select(*TW, "rank", exact.ratio(F.sum("out").over(by_rank), F.sum("d").over(by_rank)).alias("phi_est"))
 
     methods = {
-        "exact per event": lambda: per_event(exact.prefix_conductance(edges, own, TW).select(*TW, "rank", "phi_exact")),
+        "exact per event": lambda: per_event(exact.prefix_conductance(edges, own, TW, "scan").select(*TW, "rank", "phi_exact")),
         "vertex filter per event": lambda: per_event(scanned()),
         "exact batch": lambda: exact.conductance(edges, own, TW),
-        "vertex filter, whole windows": lambda: snapshot.estimate(edges, own, TW, m),
+        "vertex filter, whole windows": lambda: snapshot.estimate(edges, own, TW, m, mode="scan"),
         "vertex store, whole windows": lambda: snapshot.estimate(None, own, TW, m, mode="fill_log", store=vertices),
         "exact sliding": lambda: exact.sliding(edges, act),
         "triple sliding, from the store": lambda: triples.replay(None, act, m, store=parts),
@@ -210,7 +208,7 @@ def event_series(spark: SparkSession, sf_dir: str, n: int, m: int, seed: int = 1
     edges, act = t.order_succession(spark, sf_dir), drawn_topics(spark, sf_dir, n, seed)
     scratch = Scratch(spark, "event-series")
     own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
-    series = snapshot.prefix_conductance(edges, own, TW, m).select(*TW, "rank", "phi_exact", "phi_est")
+    series = snapshot.prefix_conductance(edges, own, TW, m, mode="scan").select(*TW, "rank", "phi_exact", "phi_est")
     events = in_windows(act).join(own.select(*TW, "user", "rank"), [*TW, "user"])
     w = W.partitionBy(*TW).orderBy("ts", "rank", "event_id").rowsBetween(W.unboundedPreceding, 0)
     return events.withColumn("rank", F.max("rank").over(w)).join(series, [*TW, "rank"]).select(*TW, "event_id", "ts", "rank", "phi_exact", "phi_est")
@@ -348,10 +346,7 @@ def walk_accuracy(spark: SparkSession, sf_dir: str, sizes: Sequence[int], runs:
     least and largest error of a sample."""
     edges = t.basket(spark, sf_dir)
     own = Scratch(spark, "walk").save(random_walks(edges, sizes, runs), "samples")
-    out = None
-    for m in ms:
-        one = snapshot.rank_filter_conductance(edges, own, ["size", "run"], m).withColumn("m", F.lit(m))
-        out = one if out is None else out.unionByName(one)
+    out = snapshot.over_sizes(edges, own, ["size", "run"], ms)
     each = Scratch(spark, "walk").save(out.withColumn("rel_err", measures.relative_error(F.col("phi_exact"), F.col("phi_est"))), "errors")
     spread = measures.samples(each, ["size", "m"]).withColumnsRenamed({"n": "n_runs", "mean": "rel_err"})
     return each.groupBy("size", "m").agg(F.avg("phi_exact").alias("phi_exact"), F.avg("phi_est").alias("phi_est")).join(spread, ["size", "m"])
@@ -394,8 +389,6 @@ def rhythm_sizes(spark: SparkSession, sf_dir: str, ms: Sequence[int]) -> DataFra
     own = scratch.save(windows.rank_members(windows.hop_members(rhythms(spark, sf_dir)), TW), "ranked")
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
-        for m in ms:
-            one = snapshot.rank_filter_conductance(edges, own, TW, m).select(F.lit(name).alias("graph"), F.lit(m).alias("m"), *TW, "n_members", "phi_exact", "phi_est")
-            one = scratch.save(one, f"{name}-{m}")
-            out = one if out is None else out.union(one)
+        one = scratch.save(snapshot.over_sizes(edges, own, TW, ms).select(F.lit(name).alias("graph"), "m", *TW, "n_members", "phi_exact", "phi_est"), f"{name}-values")
+        out = one if out is None else out.union(one)
     return out
