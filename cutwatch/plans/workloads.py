@@ -7,7 +7,10 @@ import time
 from array import array
 from collections.abc import Generator, Iterable, Iterator, Sequence
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -273,10 +276,11 @@ def walk(size: int, run: int, starts: Sequence[int], seed: int = 1) -> Generator
     return seen
 
 
-def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1, max_edges: int = 2_000_000) -> DataFrame:
+def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1, max_edges: int = 12_000_000) -> DataFrame:
     """(size, run, user, rank): connected samples, the first ``size`` distinct vertices of a walk over out-edges.
 
-    Walks run side by side. A graph of up to ``max_edges`` edges is broadcast, and each walk is a task; a larger one
+    Walks run side by side. A graph of up to ``max_edges`` edges is broadcast as arrays of 8 bytes an edge, and each
+    walk is a task; a larger one
     stays where it is: the driver holds eight bytes a vertex and what its walks have met, and a join brings the out-edges
     of the vertices that they stand on, one join for all walks. Both give the same samples.
     """
@@ -285,19 +289,28 @@ def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int =
     adjacency = scratch.save(edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("out")), "adjacency")
     if adjacency.agg(F.sum(F.size("out"))).first()[0] > max_edges:
         return scratch.save(spark.createDataFrame(_far_walks(adjacency, jobs, seed), names), "samples")
-    shared = spark.sparkContext.broadcast({r.src: list(r.out) for r in adjacency.collect()})  # at most max_edges, checked above
+    got = adjacency.orderBy("src").toArrow()  # at most max_edges, checked above
+    out = got.column("out").combine_chunks()
+    out = out if isinstance(out, pa.Array) else pa.concat_arrays(out.chunks)
+    ends = np.append(0, np.cumsum(pc.list_value_length(out).to_numpy(zero_copy_only=False).astype(np.int64)))
+    shared = spark.sparkContext.broadcast((got.column("src").to_numpy(), ends, out.flatten().to_numpy(zero_copy_only=False)))
 
     def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        starts = sorted(shared.value)
+        starts, ends, out = shared.value
+
+        def leads_to(v: int) -> np.ndarray | tuple:
+            k = np.searchsorted(starts, v)
+            return out[ends[k] : ends[k + 1]].tolist() if k < len(starts) and starts[k] == v else ()
+
         for pdf in batches:
             for size, run in zip(pdf["size"].tolist(), pdf["run"].tolist(), strict=True):
                 one = walk(size, run, starts, seed)
-                at = next(one)
+                at = int(next(one))
                 while True:
                     try:
-                        at = one.send(shared.value.get(at, ()))
+                        at = int(one.send(leads_to(at)))
                     except StopIteration as end:
-                        yield pd.DataFrame([(size, run, v, r) for v, r in end.value.items()], columns=["size", "run", "user", "rank"])
+                        yield pd.DataFrame([(size, run, int(v), r) for v, r in end.value.items()], columns=["size", "run", "user", "rank"])
                         break
 
     return spark.createDataFrame(jobs, "size int, run int").repartition(max(1, len(jobs))).mapInPandas(near, names)
