@@ -55,3 +55,18 @@ def test_members_of_windows_are_not_broadcast_by_an_estimate(spark, sf):
 def test_types_are_the_labels_without_keys(spark):
     e = spark.createDataFrame([(1, 1, "a", '{"k": 3}'), (2, 2, None, None), (3, 3, "k=9", None), (4, None, "", "{}")], "event_id long, user_id long, event_type string, props string").withColumn("ts", F.lit("2024-01-01").cast("timestamp_ntz"))
     _same(t.by_type(e), t.by_topic(t.as_activations(e), ""), "event_id", "ts", "user", "topic")
+
+
+def test_positives_equal_the_probes(spark):
+    """Pairs of a filter and a vertex filled the disk at six times sf0.1."""
+    edges, own = _odd(spark, 6)
+    v = own.select(F.col("user").alias("v")).distinct()
+    for m in (7, 64):
+        bits = snapshot.long_store(edges, m)
+        found = snapshot.probe(bits, v, m).groupBy("u", "dir").agg(F.count(F.lit(1)).alias("n_positive"))
+        _same(scan.positives(bits, v, m), found, "u", "dir", "n_positive")
+
+
+def test_bytes_and_rates_follow_the_events(spark, sf):
+    for name in ("a8_bytes", "f8_fp_rates"):
+        assert "FileScan parquet" in q.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
