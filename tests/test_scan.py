@@ -49,7 +49,7 @@ def test_members_of_windows_are_not_broadcast_by_an_estimate(spark, sf):
     """The optimizer took 24 copies of each member for one, and broadcast them (driver memory at six times sf0.1)."""
     own = windows.hop_members(q.types(spark, sf))
     a, b = (x._jdf.queryExecution().optimizedPlan().stats().sizeInBytes() for x in (own, q.types(spark, sf)))
-    assert int(a.toString()) >= 24 * int(b.toString()) / 2
+    assert int(str(a)) >= 12 * int(str(b))
 
 
 def test_types_are_the_labels_without_keys(spark):
