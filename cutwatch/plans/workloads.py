@@ -199,8 +199,9 @@ def method_times(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000,
 
 
 def in_windows(act: DataFrame) -> DataFrame:
-    """(topic, window_end, event_id, user, ts): every event in each of the 24 hourly windows that hold it."""
-    spread = act.select("topic", "event_id", "user", "ts", F.explode(F.sequence(F.lit(1), F.lit(24))).alias("k"))
+    """(topic, window_end, event_id, user, ts): every event in each of the 24 hourly windows that hold it. The copies are
+    made by a join, as those of ``windows.hop_members``, so that no plan takes them for as many as the events."""
+    spread = act.select("topic", "event_id", "user", "ts").crossJoin(F.broadcast(act.sparkSession.range(1, 25, 1, 1).toDF("k")))
     end = (F.unix_seconds(F.date_trunc("hour", "ts")) + 3600 * F.col("k")).cast("timestamp").cast("timestamp_ntz")
     return spread.select("topic", end.alias("window_end"), "event_id", "user", F.col("ts").cast("timestamp_ntz").alias("ts"))
 
