@@ -4,10 +4,13 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
 from pyspark.sql import functions as F
 
-from cutwatch.operators import exact, scan, snapshot, windows
+from cutwatch.operators import exact, scan, snapshot, triples, windows
 from cutwatch.plans import queries as q
+from cutwatch.plans import workloads
+from cutwatch.sources import stores
 from cutwatch.sources import tables as t
 
 
@@ -70,3 +73,42 @@ def test_positives_equal_the_probes(spark):
 def test_bytes_and_rates_follow_the_events(spark, sf):
     for name in ("a8_bytes", "f8_fp_rates"):
         assert "FileScan parquet" in q.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_universe_and_members_by_pairs_of_slots_equal_the_joins(spark, monkeypatch):
+    """A row for every filter and vertex did not end at six times sf0.1 (universe) and sixty times (members)."""
+    for seed, m, n_hashes, most in ((1, 64, 3, 1 << 21), (2, 7, 3, 50), (3, 100, 2, 1 << 21), (4, 30, 1, 90), (5, 129, 4, 1 << 21)):
+        edges, own = _odd(spark, seed)
+        store = stores.build_vertex_store(edges, m, n_hashes, loops=False)
+        for mode in ("universe", "members"):
+            for bits in (None, snapshot.bits_of(store)):
+                monkeypatch.setattr(scan, "LONGEST", 1024)
+                pairs = snapshot.overlaps(edges, own, ["topic"], m, n_hashes, mode=mode, bits=bits)
+                assert "MapInArrow" in pairs._jdf.queryExecution().executedPlan().toString()
+                monkeypatch.setattr(scan, "LONGEST", 0)
+                _same(pairs, snapshot.overlaps(edges, own, ["topic"], m, n_hashes, mode=mode, bits=bits), "topic", "rank", "ahat")
+
+
+def test_copies_of_events_are_not_taken_for_the_events(spark, sf):
+    """As above, for the 24 windows that hold an event."""
+    act = q.types(spark, sf)
+    a, b = (x._jdf.queryExecution().optimizedPlan().stats().sizeInBytes() for x in (workloads.in_windows(act), act))
+    assert int(str(a)) >= 12 * int(str(b))
+
+
+def test_a_slot_with_many_rows_folds_in_few_steps(monkeypatch):
+    """A step for every row of a slot did not end at sixty times sf0.1, where a slot has 140,000."""
+    taken = []
+    monkeypatch.setattr(triples, "union", lambda *a, _of=triples.union: taken.append(1) or _of(*a))
+    n = 3000
+    h, ones = np.arange(n) // 50, np.ones(n, np.int64)
+    fresh = np.zeros(n, bool)
+    fresh[0] = True
+    first, added = triples._folded(triples.Shape(8), fresh, {"h": h, "change": ones, "inner": 0 * ones, "into": 0 * ones, "outof": ones})
+    assert len(first) == 60 and added[1].tolist() == [3] + [0] * 59 and len(taken) == 110
+
+
+def test_changes_of_epochs_are_not_broadcast_by_an_estimate(spark, sf):
+    """All members of a window enter where an epoch starts; they were taken for one and broadcast."""
+    plan = q.QUERIES["d10_triple_slide_refreshed"](spark, sf)._jdf.queryExecution().sparkPlan().toString()
+    assert any("SortMergeJoin [user" in x for x in plan.splitlines())
