@@ -112,3 +112,14 @@ def test_changes_of_epochs_are_not_broadcast_by_an_estimate(spark, sf):
     """All members of a window enter where an epoch starts; they were taken for one and broadcast."""
     plan = q.QUERIES["d10_triple_slide_refreshed"](spark, sf)._jdf.queryExecution().sparkPlan().toString()
     assert any("SortMergeJoin [user" in x for x in plan.splitlines())
+
+
+def test_kinds_of_loops_in_one_scan(spark, sf):
+    """Three scans laid down the neighbours three times (disk at sixty times sf0.1)."""
+    edges, own = _odd(spark, 8)
+    got = snapshot.over_loops(edges, own, ["topic"], 64)
+    for kind, option in (("internal", "internal"), ("dropped", "drop"), ("literal", "literal")):
+        want = snapshot.rank_filter_conductance(edges, own, ["topic"], 64, self_loops=option)
+        _same(got.select("topic", "n_members", F.col(f"phi_{kind}").alias("phi_exact"), F.col(f"est_{kind}").alias("phi_est")), want, "topic", "n_members", "phi_exact", "phi_est")
+    plan = q.QUERIES["m8_self_loops"](spark, sf)._jdf.queryExecution().sparkPlan().toString()
+    assert plan.count("MapInArrow") == 1
