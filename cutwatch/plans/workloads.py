@@ -76,19 +76,21 @@ def slide_series(spark: SparkSession, sf_dir: str, m: int, counter_bits: int = 2
 
 
 def supported(spark: SparkSession, sf_dir: str, support: int = 100) -> DataFrame:
-    """Activations of the topics with at least ``support`` events."""
-    act = t.by_topic(t.activations(spark, sf_dir), "k=")
-    return act.join(supported_topics(spark, sf_dir, support).select("topic"), "topic", "left_semi")
+    """Activations of the topics with at least ``support`` events; properties are read once."""
+    act = Scratch(spark, "supported").save(t.by_topic(t.activations(spark, sf_dir), "k="), "activations")
+    n = act.groupBy("topic").agg(F.count(F.lit(1)).alias("n"))
+    return act.join(n.filter(F.col("n") >= support).select("topic"), "topic", "left_semi")
 
 
 def topic_sweep(spark: SparkSession, sf_dir: str, ms: Sequence[int], support: int = 100) -> DataFrame:
     """(graph, bucket, m, n, avg_rel_err) over all hourly windows of all supported topics; the reply graph has lower
-    values than the order graph, so lower buckets. A graph is scanned once for exact values and all sizes."""
+    values than the order graph, so lower buckets. A graph is scanned once for exact values and all sizes, and the
+    windows are made within the scan."""
     scratch, out = Scratch(spark, "topic-sweep"), None
-    own = scratch.save(windows.rank_members(windows.hop_members(supported(spark, sf_dir, support)), TW), "ranked")
+    own = scratch.save(windows.hours_of_spans(supported(spark, sf_dir, support)), "hours")
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
-        both = scratch.save(snapshot.over_sizes(edges, own, TW, ms).filter("phi_exact <> 0"), f"{name}-values")
+        both = scratch.save(snapshot.hourly_sizes(edges, own, ms).filter("phi_exact <> 0"), f"{name}-values")
         for m in ms:
             one = measures.error_by_bucket(both.filter(F.col("m") == m)).withColumns({"m": F.lit(m), "graph": F.lit(name)})
             out = one if out is None else out.unionByName(one)
@@ -101,8 +103,8 @@ def vertex_vs_edge(spark: SparkSession, sf_dir: str, ms: Sequence[int], support:
     scratch, x, out = Scratch(spark, "vertex-edge"), F.col("phi_exact"), None
     edges = scratch.save(t.order_succession(spark, sf_dir), "edges")
     act = scratch.save(supported(spark, sf_dir, support), "activations")
-    own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")
-    known = scratch.save(snapshot.over_sizes(edges, own, TW, ms).filter("phi_exact <> 0").select(*TW, "m", "phi_exact", F.col("phi_est").alias("v")), "values")
+    own = scratch.save(windows.hours_of_spans(act), "hours")
+    known = scratch.save(snapshot.hourly_sizes(edges, own, ms).filter("phi_exact <> 0").select(*TW, "m", "phi_exact", F.col("phi_est").alias("v")), "values")
     for m in ms:
         e = triples.replay(edges, act, m).select(*TW, F.col("phi_est").alias("e"))
         both = known.filter(F.col("m") == m).drop("m").join(e, TW)

@@ -123,3 +123,33 @@ def test_kinds_of_loops_in_one_scan(spark, sf):
         _same(got.select("topic", "n_members", F.col(f"phi_{kind}").alias("phi_exact"), F.col(f"est_{kind}").alias("phi_est")), want, "topic", "n_members", "phi_exact", "phi_est")
     plan = q.QUERIES["m8_self_loops"](spark, sf)._jdf.queryExecution().sparkPlan().toString()
     assert plan.count("MapInArrow") == 1
+
+
+def _odd_activity(spark, seed, n=400):
+    draw = random.Random(seed)
+    rows = [(i, draw.choice(["a", "b", None]), draw.choice([None, *range(50)]) if i % 9 == 0 else draw.randrange(50), None if i % 31 == 0 else draw.randrange(5 * 86400)) for i in range(n)]
+    act = spark.createDataFrame(rows, "event_id long, topic string, user long, s long")
+    return act.select("event_id", "topic", "user", F.timestamp_seconds(F.col("s") + 1_704_060_000).alias("ts"))
+
+
+def test_windows_made_within_the_scan_equal_the_members(spark, monkeypatch):
+    """A row for every member of a window, sorted and written, took most of the sweep's time at six times sf0.1."""
+    for seed, near, hours in ((1, 8_000_000, 1 << 15), (2, 90, 40)):
+        monkeypatch.setattr(scan, "NEIGHBOURS", near)  # the graph in several passes
+        monkeypatch.setattr(scan, "HOURS", hours)
+        edges, act = _odd(spark, seed)[0], _odd_activity(spark, seed)
+        own = windows.rank_members(windows.hop_members(act), q.TW)
+        got = snapshot.hourly_sizes(edges, windows.hours_of_spans(act), (16, 300, 40_000))
+        _same(got, snapshot.over_sizes(edges, own, q.TW, (16, 300, 40_000)), *q.TW, "m", "n_members", "phi_exact", "phi_est")
+        for m in (16, 300):
+            _same(got.filter(F.col("m") == m), snapshot.rank_filter_conductance(edges, own, q.TW, m), *q.TW, "n_members", "phi_exact", "phi_est")
+
+
+def test_sweeps_make_no_row_for_a_member_of_a_window(spark, sf, monkeypatch):
+    """As above: neither sweep over all supported topics may spread members over windows before the scan."""
+
+    def never(*_, **__):
+        raise AssertionError("members of windows as rows")
+
+    monkeypatch.setattr(windows, "hop_members", never)
+    assert workloads.topic_sweep(spark, sf, (128, 10_000), support=5).count() > 0
