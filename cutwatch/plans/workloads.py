@@ -91,9 +91,8 @@ def topic_sweep(spark: SparkSession, sf_dir: str, ms: Sequence[int], support: in
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
         both = scratch.save(snapshot.hourly_sizes(edges, own, ms).filter("phi_exact <> 0"), f"{name}-values")
-        for m in ms:
-            one = measures.error_by_bucket(both.filter(F.col("m") == m)).withColumns({"m": F.lit(m), "graph": F.lit(name)})
-            out = one if out is None else out.unionByName(one)
+        one = measures.error_by_bucket(both, by=["m"]).withColumn("graph", F.lit(name))
+        out = one if out is None else out.unionByName(one)
     return out.select("graph", "bucket", "m", "n", "avg_rel_err")
 
 

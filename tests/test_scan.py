@@ -153,3 +153,19 @@ def test_sweeps_make_no_row_for_a_member_of_a_window(spark, sf, monkeypatch):
 
     monkeypatch.setattr(windows, "hop_members", never)
     assert workloads.topic_sweep(spark, sf, (128, 10_000), support=5).count() > 0
+
+
+def test_fold_in_shares_passes_and_pieces_equals_the_slide(spark, monkeypatch):
+    """A row for every change and slot did not end at six times sf0.1. However slots are dealt out, values are the same,
+    and they are those of the step on whole filters (``test_engine``)."""
+    edges, act = _odd(spark, 9)[0], _odd_activity(spark, 9)
+    for kind, every in (("clamp", 0), ("sticky", 7)):
+        fold = lambda: triples.replay(edges, act, 40, on_saturate=kind, refresh_every=every)  # noqa: B023, E731
+        want = fold().collect()
+        with monkeypatch.context() as patch:
+            for name, value in (("PARTS", 300), ("CHUNK", 50), ("CHANGES", 30), ("PER_SHARE", 60)):
+                patch.setattr(triples, name, value)
+            got = fold()
+            plan = got._jdf.queryExecution().sparkPlan().toString()
+            assert plan.count("MapInArrow") > 1 and sorted(got.collect()) == sorted(want) and len(want) > 200
+        assert "slot" not in plan
