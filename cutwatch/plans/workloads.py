@@ -104,8 +104,9 @@ def vertex_vs_edge(spark: SparkSession, sf_dir: str, ms: Sequence[int], support:
     act = scratch.save(supported(spark, sf_dir, support), "activations")
     own = scratch.save(windows.hours_of_spans(act), "hours")
     known = scratch.save(snapshot.hourly_sizes(edges, own, ms).filter("phi_exact <> 0").select(*TW, "m", "phi_exact", F.col("phi_est").alias("v")), "values")
+    moved = scratch.save(triples.changes(act), "changes")
     for m in ms:
-        e = triples.replay(edges, act, m).select(*TW, F.col("phi_est").alias("e"))
+        e = triples.replay(edges, act, m, moved=moved).select(*TW, F.col("phi_est").alias("e"))
         both = known.filter(F.col("m") == m).drop("m").join(e, TW)
         one = both.groupBy(measures.bucket(x).alias("bucket")).agg(F.count(F.lit(1)).alias("n"), F.avg(measures.relative_error(x, F.col("v"))).alias("err_vertex"), F.avg(measures.relative_error(x, F.col("e"))).alias("err_edge")).withColumn("m", F.lit(m))
         one = scratch.save(one, f"errors-{m}")
