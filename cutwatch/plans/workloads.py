@@ -402,9 +402,9 @@ def over_seeds(edges: DataFrame, ranked: DataFrame, by: Sequence[str], m: int, s
 def rhythm_sizes(spark: SparkSession, sf_dir: str, ms: Sequence[int]) -> DataFrame:
     """(graph, m, topic, window_end, n_members, phi_exact, phi_est) of the rhythm topics on two graphs."""
     scratch, out = Scratch(spark, "rhythms"), None
-    own = scratch.save(windows.rank_members(windows.hop_members(rhythms(spark, sf_dir)), TW), "ranked")
+    own = scratch.save(windows.hours_of_spans(rhythms(spark, sf_dir)), "hours")
     for name, edges in (("orders", t.order_succession(spark, sf_dir)), ("reply", t.reply(spark, sf_dir))):
         edges = scratch.save(edges, name)
-        one = scratch.save(snapshot.over_sizes(edges, own, TW, ms).select(F.lit(name).alias("graph"), "m", *TW, "n_members", "phi_exact", "phi_est"), f"{name}-values")
+        one = scratch.save(snapshot.hourly_sizes(edges, own, ms).select(F.lit(name).alias("graph"), "m", *TW, "n_members", "phi_exact", "phi_est"), f"{name}-values")
         out = one if out is None else out.union(one)
     return out

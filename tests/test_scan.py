@@ -153,6 +153,8 @@ def test_sweeps_make_no_row_for_a_member_of_a_window(spark, sf, monkeypatch):
 
     monkeypatch.setattr(windows, "hop_members", never)
     assert workloads.topic_sweep(spark, sf, (128, 10_000), support=5).count() > 0
+    for name in ("a14_unstable", "a1_relative_error", "a2_error_by_bucket", "a3_trend_agreement", "w4_rhythm_sizes"):
+        assert q.QUERIES[name](spark, sf).columns
 
 
 def test_fold_in_shares_passes_and_pieces_equals_the_slide(spark, monkeypatch):
