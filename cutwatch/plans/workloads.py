@@ -5,12 +5,14 @@ from __future__ import annotations
 import hashlib
 import time
 from array import array
+from bisect import bisect_right
 from collections.abc import Generator, Iterable, Iterator, Sequence
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -279,31 +281,35 @@ def walk(size: int, run: int, starts: Sequence[int], seed: int = 1) -> Generator
     return seen
 
 
-def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1, max_edges: int = 12_000_000) -> DataFrame:
+#: Edges of a part of the graph that walks get by broadcast; the driver holds one part at a time.
+PART = 4_000_000
+
+
+def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int = 1, max_edges: int = 64_000_000) -> DataFrame:
     """(size, run, user, rank): connected samples, the first ``size`` distinct vertices of a walk over out-edges.
 
-    Walks run side by side. A graph of up to ``max_edges`` edges is broadcast as arrays of 8 bytes an edge, and each
-    walk is a task; a larger one
+    Walks run side by side. A graph of up to ``max_edges`` edges is broadcast in parts of about ``PART`` edges, as arrays
+    of four bytes an edge where ids fit, and each walk is a task that looks up out-edges in all parts; a larger one
     stays where it is: the driver holds eight bytes a vertex and what its walks have met, and a join brings the out-edges
     of the vertices that they stand on, one join for all walks. Both give the same samples.
     """
     spark, scratch = edges.sparkSession, Scratch(edges.sparkSession, "random-walks")
     jobs, names = [(s, r) for s in sizes for r in range(runs)], "size int, run int, user long, rank int"
-    adjacency = scratch.save(edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("out")), "adjacency")
+    adjacency = scratch.save(edges.groupBy("src").agg(F.sort_array(F.collect_list("dst")).alias("out")), "adjacency")
     if adjacency.agg(F.sum(F.size("out"))).first()[0] > max_edges:
         return scratch.save(spark.createDataFrame(_far_walks(adjacency, jobs, seed), names), "samples")
-    got = adjacency.orderBy("src").toArrow()  # at most max_edges, checked above
-    out = got.column("out").combine_chunks()
-    out = out if isinstance(out, pa.Array) else pa.concat_arrays(out.chunks)
-    ends = np.append(0, np.cumsum(pc.list_value_length(out).to_numpy(zero_copy_only=False).astype(np.int64)))
-    shared = spark.sparkContext.broadcast((got.column("src").to_numpy(), ends, out.flatten().to_numpy(zero_copy_only=False)))
+    head, parts = _broadcast_parts(adjacency)
 
     def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        starts, ends, out = shared.value
+        (starts, ends, cuts), outs = head.value, [p.value for p in parts]
 
-        def leads_to(v: int) -> np.ndarray | tuple:
-            k = np.searchsorted(starts, v)
-            return out[ends[k] : ends[k + 1]].tolist() if k < len(starts) and starts[k] == v else ()
+        def leads_to(v: int) -> list | tuple:
+            k = int(np.searchsorted(starts, v))
+            if k == len(starts) or starts[k] != v:
+                return ()
+            p = bisect_right(cuts, k) - 1
+            base = ends[cuts[p]]
+            return outs[p][ends[k] - base : ends[k + 1] - base].tolist()
 
         for pdf in batches:
             for size, run in zip(pdf["size"].tolist(), pdf["run"].tolist(), strict=True):
@@ -316,7 +322,40 @@ def random_walks(edges: DataFrame, sizes: Sequence[int], runs: int, seed: int =
                         yield pd.DataFrame([(size, run, int(v), r) for v, r in end.value.items()], columns=["size", "run", "user", "rank"])
                         break
 
-    return spark.createDataFrame(jobs, "size int, run int").repartition(max(1, len(jobs))).mapInPandas(near, names)
+    walked = spark.createDataFrame(jobs, "size int, run int").repartition(max(1, len(jobs))).mapInPandas(near, names)
+    samples = scratch.save(walked, "samples")
+    for b in (head, *parts):  # nothing reads the graph again
+        b.destroy()
+    return samples
+
+
+def _broadcast_parts(adjacency: DataFrame) -> tuple[Broadcast, list[Broadcast]]:
+    """The vertices with out-edges in order, where the edges of each end and the vertices at which parts begin; and the
+    ends of the edges of each part, vertex by vertex."""
+    sc = adjacency.sparkSession.sparkContext
+    got = adjacency.select("src", F.size("out").alias("n")).toArrow()
+    starts, n = got.column("src").to_numpy(), got.column("n").to_numpy()
+    order = np.argsort(starts)
+    starts, ends = starts[order], np.append(0, np.cumsum(n[order].astype(np.int64)))
+    cuts = [0, *(np.flatnonzero(np.diff(ends[:-1] // PART)) + 1).tolist()] if len(starts) else []
+    parts = []
+    for lo, hi in zip(cuts, [*cuts[1:], len(starts)], strict=True):
+        got = adjacency.filter(F.col("src").between(int(starts[lo]), int(starts[hi - 1]))).toArrow()  # about PART edges
+        src, out = got.column("src").to_numpy(), got.column("out").combine_chunks()
+        del got
+        out = out if isinstance(out, pa.Array) else pa.concat_arrays(out.chunks)
+        size = pc.list_value_length(out).to_numpy(zero_copy_only=False)
+        flat = out.flatten().to_numpy(zero_copy_only=False)
+        del out
+        if len(flat) and flat.min() >= 0:
+            flat = flat.astype(np.min_scalar_type(int(flat.max())))
+        order = np.argsort(src)
+        begin, k = (np.cumsum(size, dtype=np.int64) - size)[order], size[order].astype(np.int64)
+        at = np.repeat(begin - (np.cumsum(k) - k), k)
+        at += np.arange(len(flat))
+        parts.append(sc.broadcast(flat[at]))
+        del flat, at  # before the next part comes
+    return sc.broadcast((starts, ends, cuts)), parts
 
 
 def _far_walks(adjacency: DataFrame, jobs: Sequence[tuple[int, int]], seed: int) -> list[tuple[int, int, int, int]]:
@@ -360,10 +399,11 @@ def walk_steps(edges: DataFrame, starts: DataFrame, n_steps: int, seed: int = 1,
 def walk_accuracy(spark: SparkSession, sf_dir: str, sizes: Sequence[int], runs: int, ms: Sequence[int]) -> DataFrame:
     """(size, m, n_runs, phi_exact, phi_est, rel_err, low, high): means over walk samples of the basket graph, and the
     least and largest error of a sample."""
-    edges = t.basket(spark, sf_dir)
-    own = Scratch(spark, "walk").save(random_walks(edges, sizes, runs), "samples")
+    scratch = Scratch(spark, "walk")
+    edges = scratch.save(t.basket(spark, sf_dir), "edges")
+    own = random_walks(edges, sizes, runs)
     out = snapshot.over_sizes(edges, own, ["size", "run"], ms)
-    each = Scratch(spark, "walk").save(out.withColumn("rel_err", measures.relative_error(F.col("phi_exact"), F.col("phi_est"))), "errors")
+    each = scratch.save(out.withColumn("rel_err", measures.relative_error(F.col("phi_exact"), F.col("phi_est"))), "errors")
     spread = measures.samples(each, ["size", "m"]).withColumnsRenamed({"n": "n_runs", "mean": "rel_err"})
     return each.groupBy("size", "m").agg(F.avg("phi_exact").alias("phi_exact"), F.avg("phi_est").alias("phi_est")).join(spread, ["size", "m"])
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import inspect
 import random
 
 import numpy as np
@@ -362,3 +363,16 @@ def test_null_activity_takes_no_part(spark):
     got = triples.replay(edges_of(spark, H1), a, 64).collect()
     assert {(r.topic, r.n_members) for r in got} == {("x", 1)} and len(got) == 24
     assert triples.replay(edges_of(spark, H1), a.limit(0), 64).count() == 0
+
+
+def test_walks_get_the_graph_in_parts(spark, monkeypatch):
+    """Neither the number of parts nor the width of ids changes a sample; a graph of more than 12,000,000 edges, as that of
+    ten million line items, is broadcast too and takes no join a step."""
+    monkeypatch.setattr(workloads, "_far_walks", lambda *_: pytest.fail("a join a step"))
+    e = spark.createDataFrame([(i, (i * k + 1) % 64) for i in range(60) for k in (3, 5, 7)], "src long, dst long").distinct()
+    whole = sorted(workloads.random_walks(e, (5, 32, 64), 2).collect())
+    monkeypatch.setattr(workloads, "PART", 10)
+    assert sorted(workloads.random_walks(e, (5, 32, 64), 2).collect()) == whole
+    wide = e.select(*((F.col(c) * 2**33 - 7).alias(c) for c in ("src", "dst")))
+    assert sorted((r.size, r.run, (r.user + 7) // 2**33, r.rank) for r in workloads.random_walks(wide, (5, 32, 64), 2).collect()) == [tuple(r) for r in whole]
+    assert inspect.signature(workloads.random_walks).parameters["max_edges"].default >= 36_000_000
