@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import random
+from types import SimpleNamespace
 
 import numpy as np
+import pyarrow as pa
+import pytest
 from pyspark.sql import functions as F
 
 from cutwatch.operators import exact, scan, snapshot, triples, windows
@@ -171,3 +174,44 @@ def test_fold_in_shares_passes_and_pieces_equals_the_slide(spark, monkeypatch):
             plan = got._jdf.queryExecution().sparkPlan().toString()
             assert plan.count("MapInArrow") > 1 and sorted(got.collect()) == sorted(want) and len(want) > 200
         assert "slot" not in plan
+
+
+def test_a_row_is_tested_once_for_all_windows(monkeypatch):
+    """The hours of a span give every window's sums without a scan of each window's members, and slots are kept once a
+    neighbour, not once an edge."""
+    monkeypatch.setattr(scan, "_scan", lambda *_: pytest.fail("a scan of the members of each window"))
+    monkeypatch.setattr(scan, "NEAR", 7)
+    rng = random.Random(5)
+    users, length, m = list(range(12)), 24, 16
+    lists = [[rng.randrange(20) for _ in range(rng.randrange(9))] for _ in users]
+    lists = [[v for v in vs if v != u] for u, vs in zip(users, lists, strict=True)]
+    d, loop = np.array([rng.randrange(4) for _ in users]), np.array([u % 2 for u in users])
+    near = scan._Near(np.array(users), d, loop, np.cumsum([0, *map(len, lists)]), np.array([v for vs in lists for v in vs], np.uint8))
+    assert near.of(m, 3, 42).shape == (3, len({v for vs in lists for v in vs}))
+    hours = sorted({(rng.choice("ab"), rng.randrange(14), rng.randrange(-23, 24)) for _ in range(60)})
+    rows = [(t, u, h, h * 3600 * 10**6 + rng.randrange(3)) for t, u, h in hours]
+    batch = pa.record_batch({"topic": [r[0] for r in rows], "span": [0] * len(rows), "user": [r[1] for r in rows], "start": [r[2] * 3600 for r in rows], "first": [r[3] for r in rows], "_pass": pa.array([0] * len(rows), pa.int32())})
+    got = {(r["topic"], r["end"] // 3600): r for b in scan._run_hours(SimpleNamespace(value=near), 0, (m,), length, 3, 42)([batch]) for r in b.to_pylist()}
+    slots = {v: set(scan.slot_rows(np.array([v]), m, 3, 42)[:, 0].tolist()) for v in range(20)}
+    n = 0
+    for topic in "ab":
+        for end in range(length):
+            came = {}
+            for t, u, h, at in rows:
+                if t == topic and end - length <= h < end:
+                    came[u] = min(came.get(u, at), at)
+            before, held, want = set(), set(), {"n_members": 0, "den": 0, "n": 0, "e_0": 0}
+            for u in sorted(came, key=lambda u: (came[u], u)):
+                mine = lists[u] if u < len(users) else []
+                own = (int(d[u]), int(loop[u])) if u < len(users) else (0, 0)
+                want["n_members"] += 1
+                want["den"] += own[0]
+                want["n"] += own[0] - own[1] - sum(v in before for v in mine)
+                want["e_0"] += own[0] - own[1] - sum(slots[v] <= held for v in mine)
+                before.add(u)
+                held |= slots[u]
+            assert bool(came) == ((topic, end) in got)
+            if came:
+                assert {k: got[topic, end][k] for k in want} == want
+                n += 1
+    assert n > 40
