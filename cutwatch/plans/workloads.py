@@ -7,6 +7,7 @@ import time
 from array import array
 from bisect import bisect_right
 from collections.abc import Generator, Iterable, Iterator, Sequence
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
@@ -25,6 +26,8 @@ from cutwatch.sources import tables as t
 from cutwatch.sources.scratch import Scratch
 
 TW = ["topic", "window_end"]
+#: Whether a query's shuffle files go as soon as it ends.
+FREED = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def profile(spark: SparkSession, sf_dir: str, support: int = 100) -> DataFrame:
@@ -167,6 +170,23 @@ def method_times(spark: SparkSession, sf_dir: str, n: int = 10, m: int = 40_000,
     """(method, seconds, windows, seconds_per_window, events_per_second, speed_up): wall time of each method alone over
     all hourly windows of the drawn topics. Members, edges and stores are laid down before; events count once for every
     window that holds them; speed_up is against the exact update per event."""
+    with freed_shuffles(spark):
+        return _method_times(spark, sf_dir, n, m, seed)
+
+
+@contextmanager
+def freed_shuffles(spark: SparkSession) -> Iterator[None]:
+    """Within, each query's shuffle files go when it ends; else they stay till the driver happens to collect its garbage,
+    and the disk holds those of all methods that ran one after another."""
+    before = spark.conf.get(FREED)
+    spark.conf.set(FREED, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(FREED, before)
+
+
+def _method_times(spark: SparkSession, sf_dir: str, n: int, m: int, seed: int) -> list[tuple]:
     scratch = Scratch(spark, "times")
     act, edges = drawn_topics(spark, sf_dir, n, seed), scratch.save(t.order_succession(spark, sf_dir), "edges")
     own = scratch.save(windows.rank_members(windows.hop_members(act), TW), "ranked")

@@ -215,3 +215,28 @@ def test_a_row_is_tested_once_for_all_windows(monkeypatch):
                 assert {k: got[topic, end][k] for k in want} == want
                 n += 1
     assert n > 40
+
+
+def test_filters_of_a_store_meet_sets_without_a_row_for_a_bit(spark, monkeypatch):
+    """A row for every bit of every member of every window filled the disk at sixty times sf0.1."""
+    edges, own = _odd(spark, 3)
+    own = own.filter("topic is not null")
+    store = stores.build_vertex_store(edges, 50, loops=False)
+    bits, firsts = snapshot.bits_of(store), snapshot.first_ranks(own, ["topic"], 50)
+    met = own.withColumnRenamed("user", "u").join(bits, "u").join(firsts, ["topic", "slot"], "left").groupBy("topic", "rank")
+    x = lambda d: F.count_if((F.col("dir") == d) & (F.col("first") < F.col("rank")))
+    held = own.select("topic", "rank").join(firsts, "topic").filter("first < rank").groupBy("topic", "rank").agg(F.count(F.lit(1)).alias("held"))
+    want = met.agg(*(c for d in ("out", "in") for c in (F.count_if(F.col("dir") == d).alias(f"{d}_own"), x(d).alias(f"{d}_x")))).join(held, ["topic", "rank"], "left").fillna(0)
+    for n_bits, near in ((16_000_000, 1 << 20), (200, 9)):
+        monkeypatch.setattr(scan, "BITS", n_bits)
+        monkeypatch.setattr(scan, "NEAR", near)
+        _same(scan.common(bits, own, ["topic"], 50), want, "topic", "rank", "held", "out_own", "out_x", "in_own", "in_x")
+    plan = snapshot.estimate(None, own, ["topic"], 50, mode="fill_log", store=store)._jdf.queryExecution().sparkPlan().toString()
+    assert "MapInArrow" in plan and "slot" not in plan
+
+
+def test_shuffle_files_of_timed_methods_go_with_their_query(spark, sf, monkeypatch):
+    before, seen = spark.conf.get(workloads.FREED), []
+    monkeypatch.setattr(workloads, "_method_times", lambda *_: seen.append(spark.conf.get(workloads.FREED)))
+    workloads.method_times(spark, sf)
+    assert seen == ["true"] and spark.conf.get(workloads.FREED) == before
