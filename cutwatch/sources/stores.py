@@ -16,9 +16,11 @@ def build_vertex_store(edges: DataFrame, m: int, n_hashes: int = 3, seed: int =
     """(v, in_f, out_f, in_deg, out_deg, loop, meta): a sparse in- and out-filter of each vertex; empty ones are empty.
     ``loop`` is 1 for a vertex with an edge to itself; ``loops=False`` keeps such edges out of the filters, as the
     estimators want them, while the degrees count them."""
-    bits = long_store(edges if loops else edges.filter("src <> dst"), m, n_hashes, seed)
-    side = lambda d: F.array_sort(F.collect_list(F.when(F.col("dir") == d, F.col("slot")))).alias(f"{d}_f")
-    by = bits.groupBy(F.col("u").alias("v")).agg(side("in"), side("out"))
+    near = edges if loops else edges.filter("src <> dst")
+    end = lambda v, e, o: near.select(F.col(v).alias("v"), F.lit(o).alias("o"), slots(e, m, n_hashes, seed).alias("s"))
+    side = lambda c, n: F.sort_array(F.array_distinct(F.flatten(F.collect_list(F.when(c, F.col("s")))))).alias(n)
+    # a row an edge is dealt out, not one a slot
+    by = end("src", "dst", True).union(end("dst", "src", False)).groupBy("v").agg(side(~F.col("o"), "in_f"), side(F.col("o"), "out_f"))
     own = edges.filter("src = dst").select(F.col("src").alias("v"), F.lit(1).alias("loop")).distinct()
     meta = F.struct(F.lit(m).alias("m"), F.lit(n_hashes).alias("n_hashes"), F.lit(seed).alias("seed"), F.lit("affine").alias("family"))
     none = F.array().cast("array<int>")
@@ -47,9 +49,9 @@ def vertex_parts(edges: DataFrame, m: int, n_hashes: int = 3, seed: int = 42, co
     the edge store, the one that the window fold joins."""
     loop = F.col("src") == F.col("dst")
     e = edges.select("src", "dst", loop.alias("loop"), F.explode(slots(pair_id("src", "dst"), m, n_hashes, seed)).alias("slot"))
-    out = e.select(F.col("src").alias("user"), "slot", F.when(F.col("loop"), "inner").otherwise("outof").alias("part"))
-    into = e.filter(~F.col("loop")).select(F.col("dst").alias("user"), "slot", F.lit("into").alias("part"))
-    each = lambda p: F.least(F.count_if(F.col("part") == p), F.lit(filters.cap(counter_bits))).cast("int").alias(p)
+    out = e.select(F.col("src").alias("user"), "slot", F.col("loop").cast("int").alias("inner"), F.lit(0).alias("into"), (~F.col("loop")).cast("int").alias("outof"))
+    into = e.filter(~F.col("loop")).select(F.col("dst").alias("user"), "slot", F.lit(0).alias("inner"), F.lit(1).alias("into"), F.lit(0).alias("outof"))
+    each = lambda p: F.least(F.sum(p), F.lit(filters.cap(counter_bits))).cast("int").alias(p)
     return out.union(into).groupBy("user", "slot").agg(each("inner"), each("into"), each("outof"))
 
 
